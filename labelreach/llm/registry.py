@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, licences, packing, quality, sharding, warc
+from . import bpe, chat, licences, packing, quality, sharding, simhash, topk, warc
 from .common import table
 
 
@@ -22,6 +22,10 @@ def op1_quality_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_rules(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op2_block_pruned_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.exact_topk(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, k=20, scale=64.0)
+
+
 def op3_sampled_splitters(spark: SparkSession, sf_dir: str) -> DataFrame:
     text = F.coalesce("text", F.lit(""))
     docs = table(spark, sf_dir, "documents").select("doc_id", (F.octet_length(text) + 16).cast("long").alias("size"), F.crc32(text).alias("text_crc32"), F.xxhash64(text).alias("key"))
@@ -33,6 +37,11 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.license_scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op5_simhash_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
 def op7_online_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
 
@@ -65,8 +74,10 @@ def op10_warc_zstd(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_divergence": op1_quality_divergence,
+        "op2_block_pruned_topk": op2_block_pruned_topk,
         "op3_sampled_splitters": op3_sampled_splitters,
         "op4_license_scan": op4_license_scan,
+        "op5_simhash_trie": op5_simhash_trie,
         "op7_online_packing": op7_online_packing,
         "op8_reply_trees": op8_reply_trees,
         "op9_pair_index_bpe": op9_pair_index_bpe,
@@ -75,4 +86,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_quality_divergence": quality.oracle(), "op4_license_scan": licences.oracle(), "op8_reply_trees": chat.oracle()}
+    return {"op1_quality_divergence": quality.oracle(), "op2_block_pruned_topk": topk.oracle(), "op4_license_scan": licences.oracle(), "op8_reply_trees": chat.oracle()}
