@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, licences, packing, quality, sharding, simhash, topk, warc
+from . import bpe, chat, licences, packing, quality, sharding, simhash, topk, toxicity, warc
 from .common import table
 
 
@@ -42,6 +42,11 @@ def op5_simhash_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op6_toxicity_automata(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
 def op7_online_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
 
@@ -78,6 +83,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_sampled_splitters": op3_sampled_splitters,
         "op4_license_scan": op4_license_scan,
         "op5_simhash_trie": op5_simhash_trie,
+        "op6_toxicity_automata": op6_toxicity_automata,
         "op7_online_packing": op7_online_packing,
         "op8_reply_trees": op8_reply_trees,
         "op9_pair_index_bpe": op9_pair_index_bpe,
