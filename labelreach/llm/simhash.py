@@ -28,12 +28,25 @@ from .common import settle
 BUDGET, SHINGLE, SEED = 2, 3, 42
 #: A run value with more fingerprints than this is cut again, and so many times at most.
 SUBTRIE, CUTS = 4096, 3
-PAIRS_AT_ONCE = 400_000
+#: Node pairs walked at once, and most member pairs of a leaf.
+PAIRS_AT_ONCE, LEAF = 400_000, 256
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits set in more than half of some unsigned hashes."""
+    counts = np.zeros(64, np.int64)
+    for i in range(0, len(hashes), 65536):
+        counts += np.unpackbits(hashes[i : i + 65536].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * counts > len(hashes)).tobytes(), "big")
+
+
+def words_of(text: str) -> list[bytes]:
+    return text.encode("utf-8", "surrogatepass").lower().split()  # both know ASCII alone
 
 
 def simhash(text: str, shingle: int = SHINGLE) -> int:
     """Fingerprint as an unsigned integer."""
-    words = text.encode("utf-8", "surrogatepass").lower().split()  # both know ASCII alone
+    words = words_of(text)
     if not words:
         return 0
     joined = b" ".join(words)
@@ -42,11 +55,23 @@ def simhash(text: str, shingle: int = SHINGLE) -> int:
     n = max(1, len(words) - shingle + 1)
     last = end[min(shingle, len(words)) - 1 :]
     digest = xxhash.xxh64_intdigest
-    counts = np.zeros(64, np.int64)
-    for i in range(0, n, 65536):
-        hashes = np.array([digest(joined[a:b], SEED) for a, b in zip(start[i : i + 65536].tolist(), last[i : i + 65536].tolist(), strict=False)], ">u8")
-        counts += np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big")
+    return majority(np.fromiter((digest(joined[a:b], SEED) for a, b in zip(start[:n].tolist(), last.tolist(), strict=True)), np.uint64, n))
+
+
+def mixed(hashes: np.ndarray, turn: int) -> np.ndarray:
+    """Another hash of hashes, one for each turn."""
+    x = hashes + np.uint64((0x9E3779B97F4A7C15 * (turn + 1)) % 2**64)
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def copy_prints(text: str, turns: int) -> list[int]:
+    """The five-word fingerprint of a text, then fingerprints of its set of words under several hashes."""
+    words = set(words_of(text))
+    hashes = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in words), np.uint64, len(words))
+    with np.errstate(over="ignore"):
+        return [simhash(text, 5), *(majority(mixed(hashes, t)) if len(words) else 0 for t in range(turns))]
 
 
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -60,26 +85,39 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id"
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, "doc_id long, fp long")
 
 
+def _crossed(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """All (i, j) of node pairs given as ranges, i < j where a node meets itself."""
+    wide = at[:, 3] - at[:, 2]
+    cells = (at[:, 1] - at[:, 0]) * wide
+    which = np.repeat(np.arange(len(at)), cells)
+    nth = np.arange(len(which)) - np.repeat(np.cumsum(cells) - cells, cells)
+    i, j = at[which, 0] + nth // wide[which], at[which, 2] + nth % wide[which]
+    fresh = (at[which, 0] != at[which, 2]) | (i < j)
+    return i[fresh], j[fresh]
+
+
 def trie_pairs(values: np.ndarray, budget: int):
-    """Pairs of indices into sorted distinct unsigned values that differ in at most ``budget`` bits, in arrays. Node pairs
-    are ranges of the values; those of one level are walked together, a bounded number at once."""
+    """Pairs of indices into sorted unsigned values that differ in at most ``budget`` bits, in arrays. Node pairs are
+    ranges of the values; those of one level are walked together, a bounded number at once. Node pairs with few members
+    are leaves, whose members are compared."""
     n = len(values)
     shifts = [s for s in range(63, -1, -1) if 0 < int(((values >> np.uint64(s)) & np.uint64(1)).sum()) < n]
     ones = {s: np.concatenate([[0], np.cumsum((values >> np.uint64(s)) & np.uint64(1)).astype(np.int64)]) for s in shifts}
     stack = [(0, np.array([[0, n, 0, n, 0]], np.int64))]
     while stack:
         depth, at = stack.pop()
-        if len(at) > PAIRS_AT_ONCE:
+        cells = (at[:, 1] - at[:, 0]) * (at[:, 3] - at[:, 2])
+        leaf = cells <= LEAF if depth < len(shifts) else np.ones(len(at), bool)
+        if len(at) > 1 and (len(at) > PAIRS_AT_ONCE or cells[leaf].sum() > 4 * PAIRS_AT_ONCE):
             stack += [(depth, half) for half in np.array_split(at, 2)]
             continue
-        single = (at[:, 1] - at[:, 0] == 1) & (at[:, 3] - at[:, 2] == 1)
-        if single.any():
-            i, j = at[single, 0], at[single, 2]
-            near = (i != j) & (np.bitwise_count(values[i] ^ values[j]) <= budget)
+        if leaf.any():
+            i, j = _crossed(at[leaf])
+            near = np.bitwise_count(values[i] ^ values[j]) <= budget
             if near.any():
                 yield i[near], j[near]
-            at = at[~single]
-        if not len(at) or depth >= len(shifts):
+            at = at[~leaf]
+        if not len(at):
             continue
         c = ones[shifts[depth]]
         a0, a1, b0, b1, d = at.T
@@ -120,10 +158,11 @@ def _signed(mask: int) -> int:
     return mask - (1 << 64) if mask >> 63 else mask
 
 
-def links(fps: DataFrame, budget: int = BUDGET) -> DataFrame:
-    """(a, b), a < b: a spanning forest of the links within every subtrie. ``fps`` has distinct values in ``fp``."""
+def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64) -> DataFrame:
+    """(a, b), a < b: a spanning forest, over nodes, of the links within every subtrie. ``prints`` has fp, check and node;
+    two rows link when their fps differ in at most ``budget`` bits and their checks in at most ``check_budget``."""
     masks = {0}
-    rows = fps.select("fp", F.lit(0).cast("long").alias("mask"))
+    rows = prints.select("fp", "check", "node", F.lit(0).cast("long").alias("mask"))
     ready = []
     for cut in range(CUTS + 1):
         options = {m: _runs(m, budget) for m in masks}
@@ -131,27 +170,29 @@ def links(fps: DataFrame, budget: int = BUDGET) -> DataFrame:
         choice: Column = F.array().cast("array<bigint>")
         for m, xs in options.items():
             choice = F.when(F.col("mask") == _signed(m), F.array(*[F.lit(_signed(x)) for x in xs])).otherwise(choice)
-        rows = rows.select("fp", F.explode(choice).alias("mask")).withColumn("value", F.col("fp").bitwiseAND(F.col("mask")))
+        rows = rows.select("fp", "check", "node", F.explode(choice).alias("mask")).withColumn("value", F.col("fp").bitwiseAND(F.col("mask")))
         sizes = settle(rows.groupBy("mask", "value").agg(F.count("*").alias("n")).filter("n > 1"), "subtries")
-        crowded = sizes.filter(F.col("n") > SUBTRIE)
         rows = rows.join(sizes, ["mask", "value"])
-        if cut == CUTS or crowded.isEmpty():
-            ready.append(rows.select("mask", "value", "fp"))
+        if cut == CUTS or sizes.filter(F.col("n") > SUBTRIE).isEmpty():
+            ready.append(rows.select("mask", "value", "fp", "check", "node"))
             break
         rows = settle(rows, "crowded")
-        ready.append(rows.filter(F.col("n") <= SUBTRIE).select("mask", "value", "fp"))
-        rows = rows.filter(F.col("n") > SUBTRIE).select("fp", "mask")
+        ready.append(rows.filter(F.col("n") <= SUBTRIE).select("mask", "value", "fp", "check", "node"))
+        rows = rows.filter(F.col("n") > SUBTRIE).select("fp", "check", "node", "mask")
     together = ready[0]
     for r in ready[1:]:
         together = together.union(r)
 
+    def ends(table: np.ndarray) -> np.ndarray:
+        return np.flatnonzero((np.diff(table[0]) != 0) | (np.diff(table[1]) != 0)) + 1
+
     def walk(batches):
-        held: list[np.ndarray] = [np.zeros((3, 0), np.int64)]
+        held: list[np.ndarray] = [np.zeros((5, 0), np.int64)]
         for b in batches:
-            held.append(np.stack([b.column(i).to_numpy() for i in range(3)]))
+            held.append(np.stack([b.column(i).to_numpy() for i in range(5)]))
             table = np.concatenate(held, 1)
-            change = np.flatnonzero((np.diff(table[0]) != 0) | (np.diff(table[1]) != 0)) + 1
-            last = change[-1] if len(change) else 0
+            cuts = ends(table)
+            last = cuts[-1] if len(cuts) else 0
             held = [table[:, last:]]
             yield from found(table[:, :last])
         yield from found(np.concatenate(held, 1))
@@ -160,21 +201,21 @@ def links(fps: DataFrame, budget: int = BUDGET) -> DataFrame:
         """Links of whole subtries that lie one after the other."""
         if not table.shape[1]:
             return
-        cuts = np.flatnonzero((np.diff(table[0]) != 0) | (np.diff(table[1]) != 0)) + 1
+        bits = lambda x, y: np.bitwise_count(x.view(np.uint64) ^ y.view(np.uint64))
+        cuts = ends(table)
         start, end = np.concatenate([[0], cuts]), np.concatenate([cuts, [table.shape[1]]])
-        out = []
         two = start[end - start == 2]
-        x, y = table[2, two], table[2, two + 1]
-        near = np.bitwise_count(x.view(np.uint64) ^ y.view(np.uint64)) <= budget if len(two) else np.zeros(0, bool)
-        out.append(np.stack([np.minimum(x, y)[near], np.maximum(x, y)[near]]))
+        near = (bits(table[2, two], table[2, two + 1]) <= budget) & (bits(table[3, two], table[3, two + 1]) <= check_budget)
+        out = [np.stack([table[4, two], table[4, two + 1]])[:, near]]
         for i, j in zip(start[end - start > 2], end[end - start > 2], strict=True):
-            values = np.unique(table[2, i:j].view(np.uint64))
-            label = forest(len(values), trie_pairs(values, budget))
-            own = np.flatnonzero(label != np.arange(len(values)))
-            p, q = values[own].view(np.int64), values[label[own]].view(np.int64)
-            out.append(np.stack([np.minimum(p, q), np.maximum(p, q)]))
+            part = table[2:, i:j]
+            part = part[:, np.argsort(part[0].view(np.uint64), kind="stable")]
+            pairs = ((p[ok], q[ok]) for p, q in trie_pairs(part[0].view(np.uint64), budget) for ok in [bits(part[1, p], part[1, q]) <= check_budget])
+            label = forest(part.shape[1], pairs)
+            own = np.flatnonzero(label != np.arange(len(label)))
+            out.append(np.stack([part[2, own], part[2, label[own]]]))
         got = np.concatenate(out, 1)
-        yield pa.RecordBatch.from_arrays([pa.array(got[0]), pa.array(got[1])], names=["a", "b"])
+        yield pa.RecordBatch.from_arrays([pa.array(got.min(0)), pa.array(got.max(0))], names=["a", "b"])
 
     return together.repartition("mask", "value").sortWithinPartitions("mask", "value").mapInArrow(walk, "a long, b long")
 
@@ -203,8 +244,47 @@ def near_duplicates(docs: DataFrame, budget: int = BUDGET, shingle: int = SHINGL
     """(doc_id, fp, component_id): the smallest doc_id that a document reaches over links of fingerprints."""
     marked = settle(fingerprints(docs, shingle, id_col, text), "fingerprints")
     reps = settle(marked.groupBy("fp").agg(F.min("doc_id").alias("first")), "distinct")
-    roots = components(links(reps.select("fp"), budget))
+    roots = components(links(reps.select("fp", F.lit(0).cast("long").alias("check"), F.col("fp").alias("node")), budget))
     rooted = reps.join(roots, reps["fp"] == roots["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     named = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
     where = rooted.join(named, "root").select("fp", "component_id")
     return marked.join(where, "fp").select("doc_id", "fp", "component_id")
+
+
+#: Of the copy search: fingerprints of the word set, most differing bits of each, and of the five-word fingerprint, where
+#: texts of five-word similarity 0.8 differ in 10 of 64 bits on average.
+TURNS, WORD_BUDGET, FIVE_BUDGET = 3, 5, 14
+
+
+def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, component_id) of texts whose five-word shingles are similar by 0.8 or more, as their fingerprints have it.
+
+    The five-word fingerprints of such texts differ in too many bits for a trie join, so the join runs over fingerprints
+    of the word set, which differ in about half as many, under ``TURNS`` hashes, and a link must hold for the five-word
+    fingerprint as well. Links are near certain to be true: unrelated texts meet both budgets with a chance under 1e-11."""
+
+    def work(batches):
+        for b in batches:
+            table = np.array([copy_prints(t or "", TURNS) for t in b.column(1).to_pylist()], np.uint64).reshape(-1, TURNS + 1).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c) for c in table.T.copy()]], names=["doc_id", *names])
+
+    names = ["check", *[f"fp{t}" for t in range(TURNS)]]
+    marked = settle(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, "doc_id long, " + ", ".join(f"{n} long" for n in names)), "prints")
+    reps = settle(marked.filter("doc_id IS NOT NULL").groupBy(*names).agg(F.min("doc_id").alias("node")), "distinct")
+    edges = [links(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"), WORD_BUDGET, FIVE_BUDGET) for t in range(TURNS)]
+    for e in edges[1:]:
+        edges[0] = edges[0].union(e)
+    roots = components(edges[0])
+    rooted = reps.join(roots, "node", "left").select(*names, F.coalesce("root", "node").alias("component_id"))
+    return marked.join(rooted, names).select("doc_id", "component_id")
+
+
+def drop_copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """One row of each group of copies, that of the smallest id, with all columns; rows without an id stay."""
+    found = settle(copies(docs, id_col, text), "copies")
+    extra = found.filter("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct()
+    kept = docs.join(extra, id_col, "left_anti")
+    twice = found.filter("doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias(id_col))
+    if twice.isEmpty():
+        return kept.select(*docs.columns)
+    return kept.join(twice, id_col, "left_anti").unionByName(kept.join(twice, id_col, "left_semi").dropDuplicates([id_col])).select(*docs.columns)
