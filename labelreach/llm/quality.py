@@ -125,7 +125,10 @@ def quality_rules(docs: DataFrame, text: str = "text", limits: QualityLimits = L
     )
     base = (F.col("n_words") < limits.min_words) | (100 * F.col("n_repeat_words") > limits.max_repeat_percent * F.col("n_words"))
     far = ((F.col("_chars") >= limits.min_chars) & (F.col("char_distance") > limits.char_limit)) | ((F.col("n_words") >= limits.word_guard) & (F.col("word_distance") > limits.word_limit))
-    return df.withColumns({"base_failed": base, "kept": ~base & ~F.coalesce(far, F.lit(False))}).drop("_chars")
+    # Always true, but not deterministic to the optimizer: it keeps a filter on the verdict above this projection, where
+    # the measures are columns, instead of copying their expressions into the scan's filter.
+    here = F.monotonically_increasing_id() >= 0
+    return df.withColumns({"base_failed": base, "kept": here & ~base & ~F.coalesce(far, F.lit(False))}).drop("_chars")
 
 
 def _among(text: Column, name: str) -> Column:
