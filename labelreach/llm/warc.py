@@ -43,7 +43,9 @@ HTTP = "HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Len
 
 def train_dictionary(pages: DataFrame, html: str = "html") -> bytes:
     """A dictionary from a bounded sample; empty where there is too little to train on."""
-    rows = pages.select(F.xxhash64(html).alias("h"), F.substring(html, 1, SAMPLE_BYTES).alias("t")).filter(F.length("t") > 0).orderBy("h").limit(SAMPLE_PAGES).collect()
+    order = F.xxhash64("page_id")
+    last = pages.select(order.alias("h")).orderBy("h").limit(SAMPLE_PAGES).agg(F.max("h")).first()[0]
+    rows = pages.filter(order <= F.lit(last)).select(F.substring(html, 1, SAMPLE_BYTES).alias("t")).filter(F.length("t") > 0).limit(SAMPLE_PAGES).collect() if last is not None else []
     try:
         return zstandard.train_dictionary(DICTIONARY_BYTES, [r["t"].encode() for r in rows]).as_bytes()
     except zstandard.ZstdError:
