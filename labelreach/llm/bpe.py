@@ -17,6 +17,7 @@ import hashlib
 import heapq
 import json
 from functools import lru_cache
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -28,8 +29,8 @@ from pyspark.sql.types import StructType
 
 # Fixed value: the piece pattern of byte-level tokenizers.
 BYTE_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Distinct pieces kept with their ids, and characters of text worked on at once.
-CACHE, CHARS = 400_000, 4_000_000
+#: Distinct pieces kept with their ids; characters of text cut into pieces at once, and encoded at once.
+CACHE, CHARS, GROUP = 400_000, 4_000_000, 16_000_000
 
 
 def byte_alphabet() -> list[str]:
@@ -49,8 +50,8 @@ class PairIndex:
         vocab, tail = model["vocab"], model.get("end_of_word_suffix") or ""
         self.added = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.width = max([*vocab.values(), *self.added.values()]) + 1
-        self.byte_ids = np.array([vocab.get(c, -1) for c in alphabet], np.int64)
-        self.tail_ids = np.array([vocab.get(c + tail, -1) for c in alphabet], np.int64)
+        self.byte_ids = np.array([vocab.get(c, -1) for c in alphabet], np.int32)
+        self.tail_ids = np.array([vocab.get(c + tail, -1) for c in alphabet], np.int32)
         merges = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
         self.left = np.array([vocab[a] for a, _ in merges], np.int64)
         self.right = np.array([vocab[b] for _, b in merges], np.int64)
@@ -70,6 +71,9 @@ class PairIndex:
         self.byte_at = np.concatenate([[0], np.cumsum(self.byte_len)])
         self.byte_flat = np.frombuffer(b"".join(self.bytes_of), np.uint8)
 
+    def key(self, a, b):
+        return np.int64(self.width) * a + b
+
     def ranks(self, keys: np.ndarray) -> np.ndarray:
         at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
         return np.where(self.keys[at] == keys, self.order[at], -1)
@@ -84,7 +88,7 @@ class PairIndex:
         sym = self.byte_ids[raw]
         sym[end - 1] = self.tail_ids[raw[end - 1]]
         n = len(sym)
-        after, before = np.arange(1, n + 1), np.arange(-1, n - 1)
+        after, before = np.arange(1, n + 1, dtype=np.int32), np.arange(-1, n - 1, dtype=np.int32)
         after[end - 1] = -1
         before[end - size] = -1
         waiting: dict[int, list[np.ndarray]] = {}
@@ -113,13 +117,16 @@ class PairIndex:
                     heapq.heappush(active, r)
                 waiting[r].append(part)
 
-        start = np.flatnonzero(after >= 0)
-        note(start, sym[start] * self.width + sym[start + 1])
+        start = np.flatnonzero(after >= 0).astype(np.int32)
+        note(start, self.key(sym[start], sym[start + 1]))
         while active:
             r = heapq.heappop(active)
             parts = waiting.pop(r)
-            at = np.unique(parts[0] if len(parts) == 1 else np.concatenate(parts)) if len(parts) > 1 or len(parts[0]) > 1 else parts[0]
             a, b, new = self.left[r], self.right[r], self.made[r]
+            at = parts[0]
+            if len(parts) > 1 or a == b:
+                at = np.sort(np.concatenate(parts))
+                at = at[np.concatenate([[True], at[1:] != at[:-1]])]
             follow = after[at]
             good = (sym[at] == a) & (follow >= 0) & (sym[follow] == b)
             at = at[good]
@@ -138,7 +145,7 @@ class PairIndex:
             has = prior >= 0
             prior = prior[has]
             right_at, right_of = at[on], beyond[on]
-            note(np.concatenate([prior, right_at]), np.concatenate([sym[prior] * self.width + new, new * self.width + sym[right_of]]))
+            note(np.concatenate([prior, right_at]), np.concatenate([self.key(sym[prior], new), self.key(new, sym[right_of])]))
         alive = sym >= 0
         counts = np.add.reduceat(alive, end - size)
         return sym[alive], counts
@@ -161,6 +168,14 @@ def spread(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
     return flat[np.cumsum(step)]
 
 
+class Places(dict):
+    """Numbers keys from 0 as they are first met."""
+
+    def __missing__(self, key) -> int:
+        self[key] = place = len(self)
+        return place
+
+
 class PieceCache:
     """Ids of pieces, encoded once for all texts of a partition."""
 
@@ -169,23 +184,50 @@ class PieceCache:
         self.clear()
 
     def clear(self) -> None:
-        self.index: dict = {}
-        self.flat, self.size, self.start = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.index = Places()
+        self.flat, self.size, self.start = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def note(self, texts: list[list]) -> tuple[np.ndarray, np.ndarray]:
+        """texts: the pieces of each text. Gives the index of every piece, end to end, and how many each text has; pieces
+        not met before are encoded with the next ``ids``."""
+        counts = np.fromiter(map(len, texts), np.int64, len(texts))
+        return np.fromiter(map(self.index.__getitem__, chain.from_iterable(texts)), np.int32, int(counts.sum())), counts
+
+    def ids(self, at: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of noted texts end to end, and how many each text has."""
+        if len(self.index) > len(self.size):
+            ids, size = self.encode(list(islice(self.index, len(self.size), None)))
+            self.start = np.concatenate([self.start, len(self.flat) + np.cumsum(size) - size])
+            self.flat, self.size = np.concatenate([self.flat, ids.astype(np.int32)]), np.concatenate([self.size, size])
+        upto = np.concatenate([[0], np.cumsum(self.size[at])])
+        return spread(self.flat, self.start[at], self.size[at]), np.diff(upto[np.concatenate([[0], np.cumsum(counts)])])
 
-    def ids(self, texts: list[list]) -> list[np.ndarray]:
-        """texts: the pieces of each text. Gives the ids of each."""
+    def trim(self) -> None:
+        """Begins a cache that has grown large anew; for when no noted text waits."""
         if len(self.index) > CACHE:
             self.clear()
-        index, known = self.index, len(self.index)
-        at = np.fromiter((index.setdefault(p, len(index)) for pieces in texts for p in pieces), np.int64)
-        if len(index) > known:
-            ids, size = self.encode(list(index)[known:])
-            self.start = np.concatenate([self.start, len(self.flat) + np.cumsum(size) - size])
-            self.flat, self.size = np.concatenate([self.flat, ids]), np.concatenate([self.size, size])
-        flat = spread(self.flat, self.start[at], self.size[at])
-        piece_ends = np.concatenate([[0], np.cumsum(self.size[at])])
-        text_ends = np.cumsum([len(p) for p in texts])
-        return np.split(flat, piece_ends[text_ends[:-1]]) if texts else []
+
+
+def grouped_ids(batches, cut, cache: PieceCache, group: int = GROUP):
+    """(key, ids) of each row of (keys, texts) batches. Pieces are noted a few million characters of text at a time, and
+    encoded together for ``group`` characters, since a pass over the active ranks costs the same for few pieces."""
+    waiting, held = [], 0
+
+    def flush():
+        for keys, at, counts in waiting:
+            flat, size = cache.ids(at, counts)
+            yield from zip(keys, np.split(flat, np.cumsum(size)[:-1]), strict=True)
+        waiting.clear()
+        cache.trim()
+
+    for keys, texts in batches:
+        for i, j in portions(texts):
+            waiting.append((keys[i:j], *cache.note([cut(t) for t in texts[i:j]])))
+            held += sum(map(len, texts[i:j]))
+            if held >= group:
+                yield from flush()
+                held = 0
+    yield from flush()
 
 
 @lru_cache(maxsize=4)
@@ -221,7 +263,7 @@ class ByteEncoder:
         return out
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        return self.cache.ids([self.pieces(t) for t in texts])
+        return [ids for _, ids in grouped_ids([(texts, texts)], self.pieces, self.cache)]
 
     def decode(self, ids: np.ndarray) -> str:
         return self.model.decode(ids).decode("utf-8", "replace")
@@ -253,13 +295,21 @@ def encode_digests(df: DataFrame, path: str, id_col: str = "doc_id", text: str =
 def _mapped(df: DataFrame, path: str, id_col: str, text: str, schema: str, make) -> DataFrame:
     def work(batches):
         encoder = ByteEncoder(path)
-        for b in batches:
-            keys, texts = b.column(0), [t or "" for t in b.column(1).to_pylist()]
-            for i, j in portions(texts):
-                rows = [make(ids, encoder.decode(ids)) for ids in encoder.encode(texts[i:j])]
-                yield pa.RecordBatch.from_arrays([keys.slice(i, j - i), *[pa.array(c, type=f.type) for c, f in zip(zip(*rows, strict=True), fields, strict=True)]], names=[id_col, *[f.name for f in fields]])
+        keyed = ((b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]) for b in batches)
+        rows: list = []
+        for key, ids in grouped_ids(keyed, encoder.pieces, encoder.cache):
+            rows.append((key, *make(ids, encoder.decode(ids))))
+            if len(rows) >= 1000:
+                yield batch(rows)
+                rows = []
+        if rows:
+            yield batch(rows)
+
+    def batch(rows: list) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*rows, strict=True), fields, strict=True)], names=[f.name for f in fields])
 
     made = StructType.fromDDL(schema)
-    fields = list(to_arrow_schema(made))
     slim = df.select(F.col(id_col), F.col(text).cast("string"))
-    return slim.mapInArrow(work, StructType([slim.schema[0], *made.fields]))
+    schema = StructType([slim.schema[0], *made.fields])
+    fields = list(to_arrow_schema(schema))
+    return slim.mapInArrow(work, schema)

@@ -19,16 +19,22 @@ from dataclasses import dataclass, field
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .bpe import PieceCache, portions
+from .bpe import GROUP, PairIndex, PieceCache, grouped_ids, spread
 from .common import settle
 
 LENGTH, OPEN_WINDOWS, FAN, CLOSING_ID = 4096, 64, 32, 2
-SPACES = re.compile(r"[\x20\x09-\x0D]+")
+#: Words cut into pieces at once.
+WORDS = 50_000
+# Fixed value: the piece pattern of the word tokenizer, and the line feed that stands between words.
+PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+|\n").findall
+#: Words for the library: with characters from U+0250 on, or what may begin an added token.
+ODD = re.compile(rb"[\xca-\xff]|\xc9[\x90-\xbf]|<\|")
 
 
 @dataclass(eq=False)
@@ -65,27 +71,56 @@ class OnlinePacker:
         return done
 
 
-def library_words(path: str):
-    """Encoder of white-space-free words by the tokenizers library. Texts are cut at ASCII white space, which the
-    tokenizer drops, so the ids of the words end to end are those of the text."""
-    from tokenizers import Tokenizer
-
-    tokenizer = Tokenizer.from_file(path)
-    tokenizer.no_truncation()
-    tokenizer.no_padding()
-
-    def encode(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        ids = [e.ids for e in tokenizer.encode_batch_fast(words, add_special_tokens=False)]
-        return np.array([i for x in ids for i in x], np.int64), np.array([len(x) for x in ids], np.int64)
-
-    return encode
+class WordEncoder:
+    """Ids of words that are free of ASCII white space, as the tokenizers library gives them. Texts are cut at ASCII white
+    space, which the tokenizer drops, so the ids of the words end to end are those of the text. Words of characters below
+    U+0250 are NFC already and are lowered and cut here, their distinct pieces encoded through a pair index; all other
+    words, and those that may hold an added token, go through the library itself."""
+
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        self.tokenizer = Tokenizer.from_file(path)
+        self.tokenizer.no_truncation()
+        self.tokenizer.no_padding()
+        self.model = PairIndex(path)
+        self.pieces = PieceCache(lambda pieces: self.model.encode([p.encode() for p in pieces]))
+
+    def __call__(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Words are lowered and cut as one text, with line feeds between, some at a time; the pieces of all are encoded
+        together."""
+        noted, counts, others, odd = [], [], [], np.zeros(len(words), bool)
+        for i in range(0, len(words), WORDS):
+            some = words[i : i + WORDS]
+            joined = b"\n".join(some)
+            if ODD.search(joined):
+                far = np.fromiter((ODD.search(w) is not None for w in some), bool, len(some))
+                odd[i : i + WORDS] = far
+                others += [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w, o in zip(some, far, strict=True) if o], add_special_tokens=False)]
+                some = [w for w, o in zip(some, far, strict=True) if not o]
+                joined = b"\n".join(some)
+            if some:
+                at, _ = self.pieces.note([["\n"], PIECE(joined.decode().lower()), ["\n"]])
+                ends = np.flatnonzero(at == self.pieces.index["\n"])
+                counts.append(np.diff(ends) - 1)
+                noted.append(np.delete(at, ends))
+        flat, size = self.pieces.ids(np.concatenate(noted), np.concatenate(counts)) if noted else (np.zeros(0, np.int32), np.zeros(0, np.int64))
+        self.pieces.trim()
+        if not others:
+            return flat, size
+        flat = np.concatenate([flat, np.array([i for x in others for i in x], np.int32)])
+        sizes = np.concatenate([size, np.fromiter(map(len, others), np.int64, len(others))])
+        start = np.cumsum(sizes) - sizes
+        order = np.argsort(np.concatenate([np.flatnonzero(~odd), np.flatnonzero(odd)]), kind="stable")
+        return spread(flat, start[order], sizes[order]), sizes[order]
 
 
 ROW = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, task long, sequence_id long, offset long, closed boolean"
 
 
-def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_WINDOWS, fan: int = FAN, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """A row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
+def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_WINDOWS, fan: int = FAN, id_col: str = "doc_id", text: str = "text", group: int = GROUP) -> DataFrame:
+    """A row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset. ``group``: characters of
+    text encoded together; fewer take less memory and more time."""
     schema = T.StructType.fromDDL(ROW)
     names = schema.fieldNames()
 
@@ -93,13 +128,9 @@ def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_W
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        cache = PieceCache(library_words(path))
-        for b in batches:
-            keys, texts = b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]
-            for i, j in portions(texts):
-                words = [[w for w in SPACES.split(t) if w] for t in texts[i:j]]
-                for key, ids in zip(keys[i:j], cache.ids(words), strict=True):
-                    yield key, np.append(ids, CLOSING_ID).astype("<u4")
+        keyed = ((b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]) for b in batches)
+        for key, ids in grouped_ids(keyed, lambda t: t.encode().split(), PieceCache(WordEncoder(path)), group):
+            yield key, np.append(ids, CLOSING_ID).astype("<u4")
 
     def first(batches):
         task = TaskContext.get().partitionId()
