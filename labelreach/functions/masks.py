@@ -94,4 +94,5 @@ def wide_covers(a: Column, b: Column) -> Column:
 
 def wide_of(bits: Column, words: int) -> Column:
     """Wide mask of bit numbers, 62 to a word."""
-    return F.array(*[mask_of(F.transform(F.filter(bits, lambda b, w=w: F.floor(b / 62) == w), lambda b: b % 62)) for w in range(words)])
+    within = lambda w: F.filter(bits, lambda b: F.floor(b / 62) == w)
+    return F.array(*[mask_of(F.transform(within(w), lambda b: b % 62)) for w in range(words)])
