@@ -96,6 +96,15 @@ def _crossed(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return i[fresh], j[fresh]
 
 
+def _halves(pair: np.ndarray) -> list[np.ndarray]:
+    """A node pair as smaller ones, its first range cut in two; a node with itself gives three."""
+    a0, a1, b0, b1, d = pair.tolist()
+    m = (a0 + a1) // 2
+    if a0 == b0:
+        return [np.array([x], np.int64) for x in ((a0, m, a0, m, d), (m, a1, m, a1, d), (a0, m, m, a1, d))]
+    return [np.array([x], np.int64) for x in ((a0, m, b0, b1, d), (m, a1, b0, b1, d))]
+
+
 def trie_pairs(values: np.ndarray, budget: int):
     """Pairs of indices into sorted unsigned values that differ in at most ``budget`` bits, in arrays. Node pairs are
     ranges of the values; those of one level are walked together, a bounded number at once. Node pairs with few members
@@ -108,8 +117,8 @@ def trie_pairs(values: np.ndarray, budget: int):
         depth, at = stack.pop()
         cells = (at[:, 1] - at[:, 0]) * (at[:, 3] - at[:, 2])
         leaf = cells <= LEAF if depth < len(shifts) else np.ones(len(at), bool)
-        if len(at) > 1 and (len(at) > PAIRS_AT_ONCE or cells[leaf].sum() > 4 * PAIRS_AT_ONCE):
-            stack += [(depth, half) for half in np.array_split(at, 2)]
+        if len(at) > PAIRS_AT_ONCE or cells[leaf].sum() > 4 * PAIRS_AT_ONCE:
+            stack += [(depth, half) for half in (np.array_split(at, 2) if len(at) > 1 else _halves(at[0]))]
             continue
         if leaf.any():
             i, j = _crossed(at[leaf])
@@ -256,6 +265,28 @@ def near_duplicates(docs: DataFrame, budget: int = BUDGET, shingle: int = SHINGL
 TURNS, WORD_BUDGET, FIVE_BUDGET = 3, 5, 14
 
 
+def same_prints(rows: DataFrame, check_budget: int) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) within equal fps, and the rows that still stand for them. In each round the smallest node of an fp is
+    a centre; rows whose checks are near the centre's are linked to it and done. So a third of all rows under one fp
+    gives a link for each, not all pairs, and no task gathers them. Rounds go on while an fp has many rows left."""
+    stars, centres = [], []
+    while True:
+        first = rows.groupBy("fp").agg(F.min(F.struct("node", "check")).alias("c"), F.count("*").alias("n"))
+        paired = rows.join(first, "fp").withColumn("near", F.bit_count(F.col("check").bitwiseXOR(F.col("c.check"))) <= check_budget)
+        paired = settle(paired.select("fp", "check", "node", F.col("c.node").alias("centre"), "near", "n"), "same")
+        stars.append(paired.filter("near AND node <> centre").select(F.col("centre").alias("a"), F.col("node").alias("b")))
+        centres.append(paired.filter("node = centre").select("fp", "check", "node"))
+        rows = paired.filter("NOT near").select("fp", "check", "node")
+        if paired.filter(~F.col("near") & (F.col("n") > SUBTRIE // 4)).isEmpty():
+            break
+    links_, rest = stars[0], rows
+    for x in stars[1:]:
+        links_ = links_.union(x)
+    for x in centres:
+        rest = rest.union(x)
+    return links_, rest
+
+
 def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, component_id) of texts whose five-word shingles are similar by 0.8 or more, as their fingerprints have it.
 
@@ -271,10 +302,12 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
     names = ["check", *[f"fp{t}" for t in range(TURNS)]]
     marked = settle(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, "doc_id long, " + ", ".join(f"{n} long" for n in names)), "prints")
     reps = settle(marked.filter("doc_id IS NOT NULL").groupBy(*names).agg(F.min("doc_id").alias("node")), "distinct")
-    edges = [links(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"), WORD_BUDGET, FIVE_BUDGET) for t in range(TURNS)]
-    for e in edges[1:]:
-        edges[0] = edges[0].union(e)
-    roots = components(edges[0])
+    edges = None
+    for t in range(TURNS):
+        stars, rest = same_prints(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"), FIVE_BUDGET)
+        both = stars.union(links(rest, WORD_BUDGET, FIVE_BUDGET))
+        edges = both if edges is None else edges.union(both)
+    roots = components(edges)
     rooted = reps.join(roots, "node", "left").select(*names, F.coalesce("root", "node").alias("component_id"))
     return marked.join(rooted, names).select("doc_id", "component_id")
 
@@ -283,7 +316,8 @@ def drop_copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
     """One row of each group of copies, that of the smallest id, with all columns; rows without an id stay."""
     found = settle(copies(docs, id_col, text), "copies")
     extra = found.filter("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct()
-    kept = docs.join(extra, id_col, "left_anti")
+    # The ids to drop have no bound, so they are never broadcast.
+    kept = docs.join(extra.hint("merge"), id_col, "left_anti")
     twice = found.filter("doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias(id_col))
     if twice.isEmpty():
         return kept.select(*docs.columns)
