@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from .common import settle
 
 SAMPLE_ROWS, MOST_TERMS = 12_000, 5_000
-WINDOW, MOST_WORDS, MOST_STATES = 8, 500_000, 100_000
+WINDOW, MOST_WORDS, MOST_STATES, COUNTS_AT_ONCE = 8, 300_000, 100_000, 150_000
 STEMS = (4, 5, 6, 7)
 EDGE = re.compile(r"^[^\w]+|[^\w]+$")
 # Marks of quotation, and verbs of saying.
@@ -251,6 +251,10 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
         for f in frames:
             yield f.assign(signature=[_signature(t.lower().split()) for t in f["text"]])
 
+    def counted(seen: Counter) -> pd.DataFrame:
+        pairs = sorted({(t, s) for t, s, _ in seen})
+        return pd.DataFrame({"term": [t for t, _ in pairs], "stem": [s for _, s in pairs], "toxic": [seen[t, s, 1] for t, s in pairs], "clean": [seen[t, s, 0] for t, s in pairs]})
+
     def count(frames):
         seen: Counter = Counter()
         for f in frames:
@@ -258,8 +262,10 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
                 words = {bare(w) for w in text.lower().split()}
                 terms = {(w, False) for w in words if 3 <= len(w) <= 40} | {(w[:k], True) for w in words for k in STEMS if len(w) > k}
                 seen.update((t, s, int(bool(toxic))) for t, s in terms)
-        pairs = sorted({(t, s) for t, s, _ in seen})
-        yield pd.DataFrame({"term": [t for t, _ in pairs], "stem": [s for _, s in pairs], "toxic": [seen[t, s, 1] for t, s in pairs], "clean": [seen[t, s, 0] for t, s in pairs]})
+                if len(seen) > COUNTS_AT_ONCE:
+                    yield counted(seen)
+                    seen.clear()
+        yield counted(seen)
 
     once = settle(sample.mapInPandas(sign, "text string, toxic int, signature long").dropDuplicates(["signature", "toxic"]).select("text", "toxic"), "distinct-labelled")
     n, bad = once.agg(F.count("*"), F.coalesce(F.sum(F.col("toxic").cast("int")), F.lit(0))).first()
