@@ -33,7 +33,7 @@ def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of the packed sequences."""
-    return packing.pack(docs, tokenizer_path("word_bpe_49k.json"))
+    return packing.pack(docs, tokenizer_path("word_bpe_49k.json"), group=4_000_000, cache=100_000)
 
 
 STAGES = [("quality rules", quality_stage), ("toxicity", toxicity_stage), ("SimHash near-dedup", dedup_stage), ("packing", packing_stage)]

@@ -30,7 +30,7 @@ from pyspark.sql.types import StructType
 # Fixed value: the piece pattern of byte-level tokenizers.
 BYTE_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Distinct pieces kept with their ids; characters of text cut into pieces at once, and encoded at once.
-CACHE, CHARS, GROUP = 400_000, 4_000_000, 16_000_000
+CACHE, CHARS, GROUP = 400_000, 1_000_000, 16_000_000
 
 
 def byte_alphabet() -> list[str]:
@@ -179,8 +179,8 @@ class Places(dict):
 class PieceCache:
     """Ids of pieces, encoded once for all texts of a partition."""
 
-    def __init__(self, encode):
-        self.encode = encode
+    def __init__(self, encode, limit: int = CACHE):
+        self.encode, self.limit = encode, limit
         self.clear()
 
     def clear(self) -> None:
@@ -204,7 +204,7 @@ class PieceCache:
 
     def trim(self) -> None:
         """Begins a cache that has grown large anew; for when no noted text waits."""
-        if len(self.index) > CACHE:
+        if len(self.index) > self.limit:
             self.clear()
 
 
@@ -231,7 +231,7 @@ def grouped_ids(batches, cut, cache: PieceCache, group: int = GROUP):
 
 
 @lru_cache(maxsize=4)
-def _pair_index(path: str) -> PairIndex:
+def pair_index(path: str) -> PairIndex:
     return PairIndex(path)
 
 
@@ -239,7 +239,7 @@ class ByteEncoder:
     """Texts to ids and back with a byte-level tokenizer file."""
 
     def __init__(self, path: str):
-        self.model = _pair_index(path)
+        self.model = pair_index(path)
         self.find = regex.compile(BYTE_PATTERN).findall
         self.special = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.model.added, key=len, reverse=True)) + ")") if self.model.added else None
         self.cache = PieceCache(self._encode)
@@ -269,6 +269,14 @@ class ByteEncoder:
         return self.model.decode(ids).decode("utf-8", "replace")
 
 
+def keyed_texts(batches, rows: int = 512):
+    """(keys, texts) of Arrow batches of two columns, some rows at a time, null texts as empty ones."""
+    for b in batches:
+        for i in range(0, b.num_rows, rows):
+            part = b.slice(i, rows)
+            yield part.column(0).to_pylist(), [t or "" for t in part.column(1).to_pylist()]
+
+
 def portions(texts: list, chars: int = CHARS):
     """Slices of a list of texts of some total length each."""
     begin, held = 0, 0
@@ -295,9 +303,8 @@ def encode_digests(df: DataFrame, path: str, id_col: str = "doc_id", text: str =
 def _mapped(df: DataFrame, path: str, id_col: str, text: str, schema: str, make) -> DataFrame:
     def work(batches):
         encoder = ByteEncoder(path)
-        keyed = ((b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]) for b in batches)
         rows: list = []
-        for key, ids in grouped_ids(keyed, encoder.pieces, encoder.cache):
+        for key, ids in grouped_ids(keyed_texts(batches), encoder.pieces, encoder.cache):
             rows.append((key, *make(ids, encoder.decode(ids))))
             if len(rows) >= 1000:
                 yield batch(rows)

@@ -15,6 +15,7 @@ from __future__ import annotations
 import re
 import zlib
 from dataclasses import dataclass, field
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .bpe import GROUP, PairIndex, PieceCache, grouped_ids, spread
+from .bpe import CACHE, GROUP, PieceCache, grouped_ids, keyed_texts, pair_index, spread
 from .common import settle
 
 LENGTH, OPEN_WINDOWS, FAN, CLOSING_ID = 4096, 64, 32, 2
@@ -71,20 +72,27 @@ class OnlinePacker:
         return done
 
 
+@lru_cache(maxsize=4)
+def library(path: str):
+    """The tokenizers library's tokenizer, once for a worker."""
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(path)
+    tokenizer.no_truncation()
+    tokenizer.no_padding()
+    return tokenizer
+
+
 class WordEncoder:
     """Ids of words that are free of ASCII white space, as the tokenizers library gives them. Texts are cut at ASCII white
     space, which the tokenizer drops, so the ids of the words end to end are those of the text. Words of characters below
     U+0250 are NFC already and are lowered and cut here, their distinct pieces encoded through a pair index; all other
     words, and those that may hold an added token, go through the library itself."""
 
-    def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.no_truncation()
-        self.tokenizer.no_padding()
-        self.model = PairIndex(path)
-        self.pieces = PieceCache(lambda pieces: self.model.encode([p.encode() for p in pieces]))
+    def __init__(self, path: str, limit: int = CACHE):
+        self.tokenizer = library(path)
+        model = pair_index(path)
+        self.pieces = PieceCache(lambda pieces: model.encode([p.encode() for p in pieces]), limit)
 
     def __call__(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Words are lowered and cut as one text, with line feeds between, some at a time; the pieces of all are encoded
@@ -118,9 +126,9 @@ class WordEncoder:
 ROW = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, task long, sequence_id long, offset long, closed boolean"
 
 
-def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_WINDOWS, fan: int = FAN, id_col: str = "doc_id", text: str = "text", group: int = GROUP) -> DataFrame:
+def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_WINDOWS, fan: int = FAN, id_col: str = "doc_id", text: str = "text", group: int = GROUP, cache: int = CACHE) -> DataFrame:
     """A row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset. ``group``: characters of
-    text encoded together; fewer take less memory and more time."""
+    text encoded together; ``cache``: words kept with their ids. Fewer of either take less memory and more time."""
     schema = T.StructType.fromDDL(ROW)
     names = schema.fieldNames()
 
@@ -128,8 +136,7 @@ def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_W
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        keyed = ((b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]) for b in batches)
-        for key, ids in grouped_ids(keyed, lambda t: t.encode().split(), PieceCache(WordEncoder(path)), group):
+        for key, ids in grouped_ids(keyed_texts(batches), lambda t: t.encode().split(), PieceCache(WordEncoder(path, cache), cache), group):
             yield key, np.append(ids, CLOSING_ID).astype("<u4")
 
     def first(batches):
