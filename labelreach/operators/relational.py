@@ -11,7 +11,7 @@ def range_pairs(events: DataFrame, minutes: int) -> DataFrame:
     """(a, b): events of one user at most ``minutes`` apart, a first. Time is cut into buckets of that length, so the join
     is an equi-join on user and bucket, and only neighbouring buckets meet."""
     width = minutes * 60
-    at = F.unix_micros("ts")
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
     base = events.select("user_id", "event_id", at.alias("at"), F.floor(at / (width * 1_000_000)).alias("bucket"))
     later = base.select("user_id", F.col("event_id").alias("b"), F.col("at").alias("bt"), F.explode(F.array("bucket", F.col("bucket") - 1)).alias("bucket"))
     near = base.join(later, ["user_id", "bucket"])

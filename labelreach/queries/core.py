@@ -24,7 +24,7 @@ SQL: dict = {}
 #: Array columns of queries, which both engines give as text so that values compare alike.
 ARRAYS = {
     "r": ("mask_minimal", "mask_cross", "mask_merge", "mask_merge_agg"),
-    "both": ("mask_wide",),
+    "joined": ("mask_wide",),
     "nbrs": ("neighbours", "neighbours_in", "neighbours_out"),
     "phi": ("ego_subgraph", "induced_subgraph", "restrict_delta", "path_label", "merge_agg_sorted", "merge_agg_two_phase", "contract_set", "contract_up", "contract_down", "contract_incident", "contract_each", "contract_one", "prune_one", "prune_each", "closure_pairs", "frontier"),
     "two": ("fn_array",),
@@ -81,12 +81,12 @@ register("mask_merge_agg", lambda spark, d: mask_rows(spark, d).groupBy("delta")
 def mask_wide(spark, d):
     bits = F.array((F.col("id") % 100).cast("int"), (F.col("id") * 7 % 100).cast("int"))
     rows = mask_rows(spark, d).select("id", M.wide_of(bits, 2).alias("x"), M.wide_of(F.slice(bits, 1, 1), 2).alias("y"))
-    return rows.select("id", F.size(M.wide_minimal(F.array("x", "y"))).cast("bigint").alias("kept"), M.wide_subset(F.col("y"), F.col("x")).alias("inside"), M.wide_or(F.col("x"), F.col("y")).alias("both"))
+    return rows.select("id", F.size(M.wide_minimal(F.array("x", "y"))).cast("bigint").alias("kept"), M.wide_subset(F.col("y"), F.col("x")).alias("inside"), M.wide_or(F.col("x"), F.col("y")).alias("joined"))
 
 
 register("mask_wide", mask_wide, """SELECT event_id AS id, 1::BIGINT AS kept, true AS inside,
   [CASE WHEN a < 62 THEN 1::BIGINT << a::INT ELSE 0 END | CASE WHEN b < 62 THEN 1::BIGINT << b::INT ELSE 0 END,
-   CASE WHEN a >= 62 THEN 1::BIGINT << (a - 62)::INT ELSE 0 END | CASE WHEN b >= 62 THEN 1::BIGINT << (b - 62)::INT ELSE 0 END] AS both
+   CASE WHEN a >= 62 THEN 1::BIGINT << (a - 62)::INT ELSE 0 END | CASE WHEN b >= 62 THEN 1::BIGINT << (b - 62)::INT ELSE 0 END] AS joined
   FROM (SELECT event_id, event_id % 100 AS a, event_id * 7 % 100 AS b FROM events)""")
 
 # Graphs.

@@ -75,20 +75,21 @@ register("approx_vertices", lambda spark, d: flat(spark, d).agg((F.abs(F.approx_
 for _name, _fn, _group in (("label_by_kind_cube", "cube", "CUBE"), ("label_rollup", "rollup", "ROLLUP")):
     register(_name, lambda spark, d, fn=_fn: getattr(load(spark, d, "events").withColumn("odd", F.col("user_id") % 2), fn)("event_type", "odd").agg(F.count("*").alias("n")), f"SELECT event_type, odd, count(*) AS n FROM (SELECT event_type, user_id % 2 AS odd FROM events) GROUP BY {_group} (event_type, odd)")
 register("label_gsets", lambda spark, d: (load(spark, d, "events").createOrReplaceTempView("lr_events"), spark.sql("SELECT event_type, user_id % 2 AS odd, count(*) AS n FROM lr_events GROUP BY GROUPING SETS ((event_type), (user_id % 2), ())"))[1], "SELECT event_type, odd, count(*) AS n FROM (SELECT event_type, user_id % 2 AS odd FROM events) GROUP BY GROUPING SETS ((event_type), (odd), ())")
-on_table("label_pivot", "events", lambda e: e.groupBy((F.col("user_id") % 10).alias("u")).pivot("event_type", ["click", "view"]).agg(F.count("*")).na.fill(0), "SELECT user_id % 10 AS u, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1")
+on_table("label_pivot", "events", lambda e: e.groupBy((F.col("user_id") % 10).alias("u")).pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT user_id % 10 AS u, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1")
 
 # Windows.
-W = Window.partitionBy("mask").orderBy(F.desc("n"), "src")
-on_flat("top_hub_per_label", lambda e: e.groupBy("mask", "src").agg(F.count("*").alias("n")).withColumn("r", F.row_number().over(W)).filter("r <= 3"), "SELECT * FROM (SELECT mask, src, n, row_number() OVER (PARTITION BY mask ORDER BY n DESC, src)::INT AS r FROM (SELECT mask, src, count(*) AS n FROM e GROUP BY ALL)) WHERE r <= 3")
-BY = Window.partitionBy(F.col("v") % 7).orderBy("deg", "v")
-on_degrees("ntile_degree", lambda x: x.select("v", F.ntile(4).over(BY).alias("q"), F.rank().over(Window.partitionBy(F.col("v") % 7).orderBy("deg")).alias("r")), "SELECT v, ntile(4) OVER (PARTITION BY v % 7 ORDER BY deg, v)::INT AS q, rank() OVER (PARTITION BY v % 7 ORDER BY deg)::INT AS r FROM degs")
-on_degrees("dense_rank_deg", lambda x: x.select("v", F.dense_rank().over(Window.partitionBy(F.col("v") % 7).orderBy("deg")).alias("r"), F.round(F.percent_rank().over(BY), 6).alias("p"), F.round(F.cume_dist().over(BY), 6).alias("c")), "SELECT v, dense_rank() OVER (PARTITION BY v % 7 ORDER BY deg)::INT AS r, round(percent_rank() OVER (PARTITION BY v % 7 ORDER BY deg, v), 6) AS p, round(cume_dist() OVER (PARTITION BY v % 7 ORDER BY deg, v), 6) AS c FROM degs")
-U = Window.partitionBy("user_id").orderBy("ts", "event_id")
-on_table("part_chain_lead", "events", lambda e: e.select("event_id", F.lead("event_id").over(U).alias("nxt")), "SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nxt FROM events")
-on_table("event_gap_lag", "events", lambda e: e.select("event_id", (F.unix_micros("ts") - F.lag(F.unix_micros("ts")).over(U)).alias("gap")), "SELECT event_id, epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS gap FROM events")
-on_table("first_last_event", "events", lambda e: e.select("event_id", F.first("event_id").over(U).alias("f"), F.last("event_id").over(U.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("l"), F.nth_value("event_id", 2).over(U.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("s")), "SELECT event_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, nth_value(event_id, 2) OVER w AS s FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+W = lambda: Window.partitionBy("mask").orderBy(F.desc("n"), "src")
+on_flat("top_hub_per_label", lambda e: e.groupBy("mask", "src").agg(F.count("*").alias("n")).withColumn("r", F.row_number().over(W())).filter("r <= 3"), "SELECT * FROM (SELECT mask, src, n, row_number() OVER (PARTITION BY mask ORDER BY n DESC, src)::INT AS r FROM (SELECT mask, src, count(*) AS n FROM e GROUP BY ALL)) WHERE r <= 3")
+BY = lambda: Window.partitionBy(F.col("v") % 7).orderBy("deg", "v")
+on_degrees("ntile_degree", lambda x: x.select("v", F.ntile(4).over(BY()).alias("q"), F.rank().over(Window.partitionBy(F.col("v") % 7).orderBy("deg")).alias("r")), "SELECT v, ntile(4) OVER (PARTITION BY v % 7 ORDER BY deg, v)::INT AS q, rank() OVER (PARTITION BY v % 7 ORDER BY deg)::INT AS r FROM degs")
+on_degrees("dense_rank_deg", lambda x: x.select("v", F.dense_rank().over(Window.partitionBy(F.col("v") % 7).orderBy("deg")).alias("r"), F.round(F.percent_rank().over(BY()), 6).alias("p"), F.round(F.cume_dist().over(BY()), 6).alias("c")), "SELECT v, dense_rank() OVER (PARTITION BY v % 7 ORDER BY deg)::INT AS r, round(percent_rank() OVER (PARTITION BY v % 7 ORDER BY deg, v), 6) AS p, round(cume_dist() OVER (PARTITION BY v % 7 ORDER BY deg, v), 6) AS c FROM degs")
+MICROS = lambda: F.unix_micros(F.col("ts").cast("timestamp"))
+U = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+on_table("part_chain_lead", "events", lambda e: e.select("event_id", F.lead("event_id").over(U()).alias("nxt")), "SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nxt FROM events")
+on_table("event_gap_lag", "events", lambda e: e.select("event_id", (MICROS() - F.lag(MICROS()).over(U())).alias("gap")), "SELECT event_id, epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS gap FROM events")
+on_table("first_last_event", "events", lambda e: e.select("event_id", F.first("event_id").over(U()).alias("f"), F.last("event_id").over(U().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("l"), F.nth_value("event_id", 2).over(U().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("s")), "SELECT event_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, nth_value(event_id, 2) OVER w AS s FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 on_degrees("running_degree", lambda x: x.select("v", F.sum("deg").over(Window.partitionBy(F.col("v") % 5).orderBy("v").rowsBetween(Window.unboundedPreceding, 0)).alias("run")), "SELECT v, sum(deg) OVER (PARTITION BY v % 5 ORDER BY v ROWS UNBOUNDED PRECEDING)::BIGINT AS run FROM degs")
-on_table("rolling_events_range", "events", lambda e: e.select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-86_400_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS n FROM events")
+on_table("rolling_events_range", "events", lambda e: e.select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(MICROS()).rangeBetween(-86_400_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS n FROM events")
 
 # Order, sets, subqueries, generators, samples.
 on_degrees("top_degree", lambda x: x.orderBy(F.desc("deg"), "v").limit(20).select("v", "deg"), "SELECT v, deg FROM degs ORDER BY deg DESC, v LIMIT 20")
@@ -121,16 +122,16 @@ register("sample_vertices_random", lambda spark, d: graph(spark, d, V).vertices.
 
 # Functions.
 register("fn_bit", lambda spark, d: load(spark, d, "events").groupBy("event_type").agg(F.bit_or(F.col("user_id")).alias("o"), F.bit_and("user_id").alias("a"), F.max(F.bit_count("user_id")).alias("c")), "SELECT event_type, bit_or(user_id) AS o, bit_and(user_id) AS a, max(bit_count(user_id))::INT AS c FROM events GROUP BY 1")
-A = F.array("event_id", "user_id", F.col("event_id") % 5)
-register("fn_array", lambda spark, d: load(spark, d, "events").select("event_id", F.size(F.array_distinct(A)).alias("n"), F.array_contains(A, F.col("user_id")).alias("has"), F.aggregate(F.filter(A, lambda x: x % 2 == 0), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("even"), F.exists(A, lambda x: x == 3).alias("three"), F.slice(F.array_sort(A), 1, 2).alias("two"), F.size(F.array_intersect(A, F.array(F.lit(1).cast("bigint"), F.lit(2).cast("bigint")))).alias("both")),
+A = lambda: F.array("event_id", "user_id", F.col("event_id") % 5)
+register("fn_array", lambda spark, d: load(spark, d, "events").select("event_id", F.size(F.array_distinct(A())).alias("n"), F.array_contains(A(), F.col("user_id")).alias("has"), F.aggregate(F.filter(A(), lambda x: x % 2 == 0), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("even"), F.exists(A(), lambda x: x == 3).alias("three"), F.slice(F.array_sort(A()), 1, 2).alias("two"), F.size(F.array_intersect(A(), F.array(F.lit(1).cast("bigint"), F.lit(2).cast("bigint")))).alias("both")),
          "SELECT event_id, len(list_distinct(l))::INT AS n, true AS has, coalesce(list_sum(list_filter(l, lambda x: x % 2 = 0)), 0)::BIGINT AS even, list_contains(l, 3) AS three, list_sort(l)[1:2] AS two, len(list_intersect(l, [1, 2]))::INT AS both FROM (SELECT event_id, [event_id, user_id, event_id % 5] AS l FROM events)")
 register("fn_map", lambda spark, d: load(spark, d, "events").groupBy("user_id").agg(F.map_from_entries(F.array_sort(F.collect_set(F.struct("event_type", F.length("event_type").alias("n"))))).alias("m")).select("user_id", F.size("m").alias("n"), F.array_sort(F.map_keys(F.map_filter("m", lambda k, v: v > 5))).alias("k"), F.aggregate(F.map_values(F.transform_values("m", lambda k, v: v * 2)), F.lit(0), lambda a, x: a + x).alias("s")),
          "SELECT user_id, count(DISTINCT event_type)::INT AS n, coalesce(list_sort(list(DISTINCT event_type) FILTER (length(event_type) > 5)), []) AS k, (2 * sum(DISTINCT_LEN))::INT AS s FROM (SELECT DISTINCT user_id, event_type, length(event_type) AS DISTINCT_LEN FROM events) GROUP BY user_id")
 register("fn_json", lambda spark, d: load(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k"), F.from_json("props", "k int")["k"].alias("k2")), "SELECT event_id, CAST(props->>'$.k' AS INT) AS k, CAST(props->>'$.k' AS INT) AS k2 FROM events")
 register("fn_string", lambda spark, d: load(spark, d, "pages").select("page_id", F.regexp_extract("url", "://([^/]+)/", 1).alias("host"), F.parse_url("url", F.lit("HOST")).alias("host2"), F.element_at(F.split("url", "/"), 4).alias("lang"), F.length(F.replace(F.lower("url"), F.lit("e"), F.lit(""))).alias("n"), F.concat_ws("-", F.substring("url", 1, 4), F.trim(F.lit(" x "))).alias("t")),
          "SELECT page_id, regexp_extract(url, '://([^/]+)/', 1) AS host, regexp_extract(url, '://([^/:]+)', 1) AS host2, split_part(url, '/', 4) AS lang, length(replace(lower(url), 'e', ''))::INT AS n, concat_ws('-', substring(url, 1, 4), 'x') AS t FROM pages")
-register("fn_date", lambda spark, d: load(spark, d, "events").select("event_id", F.year("ts").alias("y"), F.month("ts").alias("m"), F.date_trunc("day", "ts").alias("t"), F.datediff(F.col("ts"), F.lit("2020-01-01").cast("date")).alias("n"), F.date_add(F.col("ts").cast("date"), 3).alias("later")),
-         "SELECT event_id, year(ts)::INT AS y, month(ts)::INT AS m, date_trunc('day', ts) AS t, date_diff('day', DATE '2020-01-01', ts::DATE)::INT AS n, (ts::DATE + 3) AS later FROM events")
+register("fn_date", lambda spark, d: load(spark, d, "events").select("event_id", F.year("ts").alias("y"), F.month("ts").alias("m"), F.date_trunc("day", "ts").alias("t"), F.datediff(F.col("ts"), F.lit("2020-01-01").cast("date")).alias("n"), F.date_add(F.col("ts").cast("date"), 3).cast("string").alias("later")),
+         "SELECT event_id, year(ts)::INT AS y, month(ts)::INT AS m, date_trunc('day', ts) AS t, date_diff('day', DATE '2020-01-01', ts::DATE)::INT AS n, CAST((ts::DATE + 3)::DATE AS VARCHAR) AS later FROM events")
 register("fn_math", lambda spark, d: load(spark, d, "events").select("event_id", F.pmod(F.col("user_id") - 50, F.lit(7)).alias("p"), F.floor(F.col("value")).alias("f"), F.ceil("value").alias("c"), F.round(F.sqrt(F.abs("value")), 4).alias("s"), F.greatest("event_id", "user_id").alias("g"), F.least("event_id", "user_id").alias("l")),
          "SELECT event_id, (((user_id - 50) % 7) + 7) % 7 AS p, floor(value)::BIGINT AS f, ceil(value)::BIGINT AS c, round(sqrt(abs(value)), 4) AS s, greatest(event_id, user_id) AS g, least(event_id, user_id) AS l FROM events")
 register("fn_conditional", lambda spark, d: load(spark, d, "events").select("event_id", F.when(F.col("value") > 50, "high").when(F.col("value") > 10, "mid").otherwise("low").alias("c"), F.coalesce(F.nullif(F.col("user_id") % 3, F.lit(0)), F.lit(-1)).cast("bigint").alias("n")), "SELECT event_id, CASE WHEN value > 50 THEN 'high' WHEN value > 10 THEN 'mid' ELSE 'low' END AS c, coalesce(nullif(user_id % 3, 0), -1)::BIGINT AS n FROM events")
