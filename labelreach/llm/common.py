@@ -1,55 +1,19 @@
-"""Shared pieces of the training-data operators: table access, text expressions, durable intermediate tables."""
+"""Shared pieces of the training-data operators: table access, a text expression, durable intermediate tables."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: ASCII white space: space, tab, line feed, vertical tab, form feed, carriage return.
-SPACES = " \t\n\x0b\f\r"
+from ..storage import settle
+
+__all__ = ["lower_ascii", "settle", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder of this session; a temporary one only where the cluster names none (tests)."""
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    if not shared:
-        known = spark.sparkContext.getCheckpointDir()
-        if not known:
-            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="labelreach-"))
-            known = spark.sparkContext.getCheckpointDir()
-        shared = known
-    return shared.rstrip("/")
-
-
-def settle(df: DataFrame, label: str = "part") -> DataFrame:
-    """Writes a frame as a table in the shared folder and reads it back: later steps neither recompute it nor lose it
-    with an executor. The folder goes when the application ends."""
-    spark = df.sparkSession
-    path = f"{scratch_dir(spark)}/tables/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    jvm_path = spark._jvm.org.apache.hadoop.fs.Path(path)
-    jvm_path.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(jvm_path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def spaced(text: Column) -> Column:
-    """Runs of ASCII white space become one space; none at either end."""
-    return F.trim(F.regexp_replace(text, "[ \\x09-\\x0D]+", " "))
-
-
 def lower_ascii(text: Column) -> Column:
     """Lower case for A-Z alone."""
     return F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-
-
-def words_of(text: Column) -> Column:
-    """Array of the runs of characters that are not ASCII white space; null gives an empty array."""
-    clean = spaced(F.coalesce(text, F.lit("")))
-    return F.filter(F.split(clean, " "), lambda w: w != "")

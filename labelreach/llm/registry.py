@@ -92,4 +92,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_quality_divergence": quality.oracle(), "op2_block_pruned_topk": topk.oracle(), "op4_license_scan": licences.oracle(), "op8_reply_trees": chat.oracle()}
+    return {"op1_quality_divergence": quality.oracle(), "op2_block_pruned_topk": topk.oracle(), "op4_license_scan": licences.oracle(), "op8_reply_trees": chat.oracle(), "op10_warc_zstd": warc.oracle()}

@@ -210,3 +210,14 @@ def archive_and_read(pages: DataFrame, with_payload: bool = True) -> DataFrame:
     """Writes all pages to archives in the shared folder and reads them back."""
     archives = settle(write_archives(choose_records(pages.select("page_id", "url", "html")), train_dictionary(pages)), "archives")
     return read_archives(archives, with_payload=with_payload)
+
+
+def oracle() -> str:
+    """DuckDB SQL of the query's columns; base32 is made of five bits at a time."""
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+    five = f"substr('{letters}', ((('0x' || substr(h, 5 * (i // 4) + 1, 5))::INT >> (15 - 5 * (i % 4))::INT) & 31) + 1, 1)"
+    return f"""
+WITH p AS (SELECT page_id, coalesce(html, '') AS t, sha1(coalesce(html, '')) AS h FROM pages),
+k AS (SELECT *, max(page_id) OVER (PARTITION BY h) AS keep FROM p)
+SELECT page_id, octet_length(encode(t))::BIGINT AS payload_bytes, array_to_string(list_transform(range(32), lambda i: {five}), '') AS payload_digest,
+  CASE WHEN page_id < keep THEN 'revisit' ELSE 'response' END AS record_type, CASE WHEN page_id < keep THEN keep END AS refers_to FROM k"""
