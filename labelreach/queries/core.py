@@ -35,7 +35,7 @@ ARRAYS = {
 
 
 def register(name: str, run, sql: str | None = None) -> None:
-    arrays = ["phi"] if name.startswith("graph_") and name not in ("graph_stats", "graph_at_reach") else [c for c, names in ARRAYS.items() if name in names]
+    arrays = ["phi"] if name.startswith("graph_") and not name.startswith("graph_stats") and name != "graph_at_reach" else [c for c, names in ARRAYS.items() if name in names]
 
     def shown(spark, d):
         df = run(spark, d)
@@ -109,6 +109,11 @@ register("graph_stats", lambda spark, d: G.stats(graph(spark, d, "part_chain")),
  SELECT n, m, d_max, round(m / n, 6) AS m_per_n, masks, (16 * m + 8 * masks)::BIGINT AS bytes FROM (SELECT count(*)::BIGINT AS n, max(deg) AS d_max FROM degs), (SELECT count(*)::BIGINT AS m, sum(len(phi))::BIGINT AS masks FROM m)""")
 
 
+for _v in ("page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin"):
+    register(f"graph_stats_{_v}", lambda spark, d, v=_v: G.stats(graph(spark, d, v)), f"""WITH {phi_sql(_v)}, {DEG}
+ SELECT n, m, d_max, round(m / n, 6) AS m_per_n, masks, (16 * m + 8 * masks)::BIGINT AS bytes FROM (SELECT count(*)::BIGINT AS n, max(deg) AS d_max FROM degs), (SELECT count(*)::BIGINT AS m, sum(len(phi))::BIGINT AS masks FROM m)""")
+
+
 def path_label(spark, d):
     paths = spark.createDataFrame([(0, [0, 1, 2]), (1, [6, 7, 11, 9]), (2, [0, 2]), (3, [10, 7, 8])], "pid bigint, path array<bigint>")
     return G.path_label(graph(spark, d, "paper12"), paths)
@@ -214,6 +219,26 @@ for _how in ("id", "hash", "batched", "touched", "pooled"):
 register("prune_residue", lambda spark, d: P.prune_residue(P.prune(thin(spark, d))[0].settled("pruned")), "SELECT 0::BIGINT AS dominated")
 register("ego_estimate", lambda spark, d: P.ego_estimate(graph(spark, d, "part_chain"), graph(spark, d, "part_chain").vertices.filter("v % 50 = 0")), f"WITH {edges_sql('part_chain')}, {DEG} SELECT count(*) FILTER (v % 50 = 0)::BIGINT AS seeds, round(avg(deg) * count(*) FILTER (v % 50 = 0) / 2, 6) AS edges FROM degs")
 
+register("prune_batches", lambda spark, d: _batches(spark, d))
+
+
+def _batches(spark, d):
+    """Seed batches and deletions of the sequential form."""
+    g = graph(spark, d, "page_links")
+    _, batches, gone = P.prune_batched(g, 24 * g.edges.count())
+    return gone.agg(F.lit(batches).alias("batches"), F.count("*").alias("deleted"))
+
+
+def _reduced(spark, d):
+    """Any reduction until the graph fits: contraction alone, to under half the vertices."""
+    g = graph(spark, d, "page_links")
+    half = g.vertices.count() // 2
+    small = hierarchy.reduce_until(g, lambda x: C.contract(x, I.greedy_mis(x, tie="hash")).graph, lambda x: x.vertices.count() <= half)
+    return small.vertices.agg((F.count("*") <= half).alias("fits"))
+
+
+register("reduce_until", _reduced, "SELECT true AS fits")
+
 # Index.
 
 register("index_layer0", lambda spark, d: index(spark, d, "part_chain", tie="id", fill_cap=None).layers.filter("layer = 0").select("v"), f"WITH RECURSIVE {mis_sql('part_chain')} SELECT v FROM mis")
@@ -230,6 +255,8 @@ def graph_at_reach(spark, d):
 
 
 register("graph_at_reach", graph_at_reach, reach_sql("page_links"))
+for _v in ("page_links", "part_chain", "doc_kin"):
+    register(f"index_size_{_v}", lambda spark, d, v=_v: spark.createDataFrame([(index(spark, d, v).k, index(spark, d, v).size_bytes(), cost.sweep_blocks(index(spark, d, v)))], "layers int, bytes bigint, blocks bigint"))
 register("index_reference_sets", lambda spark, d: _reference(spark, d), "SELECT * FROM (VALUES (0, 0::BIGINT), (0, 2), (0, 3), (0, 8), (0, 9), (1, 1), (1, 6), (1, 10)) x(layer, v)")
 
 
@@ -345,23 +372,35 @@ register("io_by_distance", io_by_distance, "SELECT * FROM (VALUES (4, true, true
 
 # Workloads.
 
-for _v in ("part_chain", "event_flow", "doc_kin", "vector_knn"):
-    register(f"exp1_{_v}", lambda spark, d, v=_v: _by_distance(spark, d, v))
-    register(f"exp2_{_v}", lambda spark, d, v=_v: _by_labels(spark, d, v))
+GROUPS, WIDTHS = (2, 4, 6, 8, 10), (2, 4, 6, 8)
 
 
 def _by_distance(spark, d, v):
-    """Groups by distance, answered by the sweep; the plain distance is found again by search."""
+    """Groups by distance: pairs whose distance a search finds different, and answers of the sweep that a search denies."""
     q = kept(spark, ("dist", d, v), lambda: settle(W.by_distance(graph(spark, d, v), LABELS[v], count=10), "by-distance"))
-    got = sweep.reach_batch(index(spark, d, v), q)
     far = B.hops(graph(spark, d, v), q.withColumn("delta", F.lit((1 << 62) - 1)))
-    return got.join(far, "qid").join(q.select("qid", "distance"), "qid").groupBy("distance").agg(F.count("*").alias("queries"), F.sum(F.col("reachable").cast("int")).cast("bigint").alias("positives"), F.sum((F.col("hops") != F.col("distance")).cast("int")).cast("bigint").alias("off"))
+    return _groups(spark, q, "distance", GROUPS, sweep.reach_batch(index(spark, d, v), q), B.memory_bfs(graph(spark, d, v), q), far.join(q.select("qid", "distance"), "qid").select("qid", (F.col("hops") != F.col("distance")).alias("bad")))
 
 
 def _by_labels(spark, d, v):
-    """Positive queries by size of delta: every one of them is answered yes."""
+    """Groups by size of delta: queries that aren't positive, and answers of the sweep that a search denies."""
     q = kept(spark, ("size", d, v), lambda: settle(W.by_labels(graph(spark, d, v), LABELS[v], count=10), "by-labels"))
-    return sweep.reach_batch(index(spark, d, v), q).join(q.select("qid", "size"), "qid").groupBy("size").agg(F.count("*").alias("queries"), F.sum(F.col("reachable").cast("int")).cast("bigint").alias("positives"))
+    got = sweep.reach_batch(index(spark, d, v), q)
+    return _groups(spark, q, "size", WIDTHS, got, B.memory_bfs(graph(spark, d, v), q), got.select("qid", (~F.col("reachable")).alias("bad")))
+
+
+def _groups(spark, q, by, groups, got, truth, bad):
+    wrong = got.select("qid", F.col("reachable").alias("x")).join(truth.select("qid", F.col("reachable").alias("y")), "qid").select("qid", (F.col("x") != F.col("y")).alias("wrong"))
+    n = lambda c: F.coalesce(F.sum(F.col(c).cast("int")), F.lit(0)).cast("bigint").alias(c)
+    counted = q.select("qid", by).join(wrong, "qid").join(bad, "qid").groupBy(by).agg(n("bad"), n("wrong"))
+    return spark.createDataFrame([(g,) for g in groups], f"{by} int").join(counted, by, "left").select(by, "bad", "wrong")
+
+
+_none = lambda by, groups: "SELECT * FROM (VALUES " + ", ".join(f"({g}, 0::BIGINT, 0::BIGINT)" for g in groups) + f") x({by}, bad, wrong)"
+for _v in ("part_chain", "event_flow", "doc_kin", "vector_knn"):
+    register(f"exp1_{_v}", lambda spark, d, v=_v: _by_distance(spark, d, v), _none("distance", GROUPS))
+for _v in ("part_chain", "event_flow", "doc_kin"):
+    register(f"exp2_{_v}", lambda spark, d, v=_v: _by_labels(spark, d, v), _none("size", WIDTHS))
 
 
 for _v in ("page_links", "part_chain"):
@@ -378,7 +417,8 @@ def _case(spark, d):
     return spark.createDataFrame([(0, 1, 2, kin), (1, 1, 5, kin), (2, 1, 5, every)], "qid bigint, s bigint, t bigint, delta bigint")
 
 
-register("exp5_trade_case", lambda spark, d: _trade(spark, d), None)
+register("exp5_trade_case", lambda spark, d: _trade(spark, d), reach_sql("trade_net", select="SELECT * FROM (SELECT q.qid, q.s, q.t, q.delta, EXISTS (SELECT 1 FROM r WHERE r.qid = q.qid AND r.v = q.t) AS reachable FROM q)").replace(
+    "r AS (SELECT qid, s AS v", "q0 AS (SELECT * FROM q), r AS (SELECT qid, s AS v").replace("q AS (SELECT x AS qid", "qm AS (SELECT x AS qid").replace("q0 AS (SELECT * FROM q)", "q AS (SELECT qid, s, t, 194::BIGINT AS delta FROM qm UNION ALL SELECT qid + 1000, s, t, 255 FROM qm)"))
 
 
 def _trade(spark, d):
