@@ -1,6 +1,6 @@
 """License scans by an exact set-similarity join of text blocks with license templates.
 
-A block is a line of a text. Tokens are ordered by how many blocks of the corpus have them, rarest first. A template of
+A block is a line of a text. Tokens are ordered by how many texts of the corpus have them, rarest first. A template of
 n distinct tokens meets a block when at least need = ceil(threshold * n) of them are in it, so one of its first
 n - need + 1 tokens must be: the join runs on those prefix tokens. A block with fewer than ``need`` words goes by the
 length filter, one with too few template tokens from the matched one on by the positional filter, and what is left is
@@ -47,21 +47,22 @@ def tokens(text: str) -> list[str]:
     return sorted(set("".join(c if not c.isascii() or c.isdigit() or "a" <= c <= "z" else " " for c in low).split(" ")) - {""})
 
 
-def normal(text: Column) -> Column:
-    """Words joined by single spaces."""
-    return F.trim(F.regexp_replace(lower_ascii(F.coalesce(text, F.lit(""))), NOT_WORD, " "))
+def normal(lowered: Column) -> Column:
+    """Words of a lowered text joined by single spaces."""
+    return F.trim(F.regexp_replace(lowered, NOT_WORD, " "))
 
 
-def containment_join(blocks: DataFrame, keys: list[str], templates: list[tuple[str, str]], threshold: float = THRESHOLD) -> DataFrame:
+def containment_join(blocks: DataFrame, keys: list[str], templates: list[tuple[str, str]], threshold: float = THRESHOLD, corpus: DataFrame | None = None) -> DataFrame:
     """(keys, label, containment) of every block and template that meet. ``blocks`` has keys and ``words``, an array of
-    distinct words."""
+    distinct words. Frequencies are counted over the rows of ``corpus`` (words), the blocks themselves by default."""
     spark = blocks.sparkSession
     sets = [(label, tokens(text)) for label, text in templates]
     vocabulary = sorted({w for _, ws in sets for w in ws})
     literal = lambda ws: F.array(*[F.lit(w) for w in ws])
     known = blocks.withColumn("_known", F.array_intersect("words", literal(vocabulary)))
+    counted = (blocks if corpus is None else corpus).select(F.explode(F.array_intersect("words", literal(vocabulary))).alias("w"))
     # One row for each token of the templates comes back.
-    frequency = {r["w"]: r["n"] for r in known.select(F.explode("_known").alias("w")).groupBy("w").agg(F.count("*").alias("n")).collect()}
+    frequency = {r["w"]: r["n"] for r in counted.groupBy("w").agg(F.count("*").alias("n")).collect()}
     order = sorted(vocabulary, key=lambda w: (frequency.get(w, 0), w))
     rank = {w: i for i, w in enumerate(order)}
     rows = []
@@ -86,7 +87,8 @@ def license_scan(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
     """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score (best containment; 1 for a base phrase)."""
     t = F.coalesce(F.col(text), F.lit(""))
     key = [F.col(id_col), F.xxhash64(t).alias("_text")]
-    padded = docs.select(*key, F.concat(F.lit(" "), normal(t), F.lit(" ")).alias("_t"))
+    lowered = docs.select(*key, lower_ascii(t).alias("_low"))
+    padded = lowered.select(id_col, "_text", F.concat(F.lit(" "), normal(F.col("_low")), F.lit(" ")).alias("_t"))
     spaces = lambda c: F.length(c) - F.length(F.replace(c, F.lit(" "), F.lit("")))
     padded = padded.withColumn("n_words", F.when(F.col("_t") == "  ", 0).otherwise(spaces(F.col("_t")) - 1).cast("long"))
     places, firsts, lasts, labels = [], [], [], []
@@ -98,9 +100,10 @@ def license_scan(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
         labels.append(F.when(has, F.lit(label)))
     joined = lambda c: F.array_join(F.array_sort(F.array_distinct(c)), ",")
     base = padded.select(id_col, "_text", "n_words", sum(places[1:], places[0]).cast("long").alias("n_base"), F.least(*firsts).cast("long").alias("first_word"), F.greatest(*lasts).cast("long").alias("last_word"), F.array_compact(F.array(*labels)).alias("_base"))
-    lines = docs.select(*key, F.explode(F.split(t, "\n")).alias("_line"))
+    lines = lowered.select(id_col, "_text", F.explode(F.split("_low", "\n")).alias("_line"))
     blocks = lines.select(id_col, "_text", F.array_distinct(F.array_remove(F.split(normal(F.col("_line")), " "), "")).alias("words"))
-    found = containment_join(blocks, [id_col, "_text"], TEMPLATES).groupBy(id_col, "_text").agg(F.collect_set("label").alias("_found"), F.max("containment").alias("_best"))
+    corpus = lowered.select(F.split(normal(F.col("_low")), " ").alias("words"))
+    found = containment_join(blocks, [id_col, "_text"], TEMPLATES, corpus=corpus).groupBy(id_col, "_text").agg(F.collect_set("label").alias("_found"), F.max("containment").alias("_best"))
     found = found.withColumnRenamed(id_col, "_id").withColumnRenamed("_text", "_same")
     both = base.join(found, base[id_col].eqNullSafe(found["_id"]) & (base["_text"] == found["_same"]), "left")
     none = F.array().cast("array<string>")
