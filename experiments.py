@@ -13,7 +13,7 @@ from labelreach.plans.hierarchy import Options
 from labelreach.queries.base import LABELS, graph
 
 #: Views of each experiment, and the part of the graph's bytes that the core may have.
-VIEWS = {"distance": ("event_flow", "part_chain"), "labels": ("part_chain",), "memory": ("page_links", "part_chain"), "build": ("page_links", "doc_kin", "part_chain32")}
+VIEWS = {"distance": ("part_chain", "event_flow"), "labels": ("part_chain",), "memory": ("page_links", "part_chain"), "build": ("page_links", "doc_kin", "part_chain32")}
 
 
 def main(sf_dir: str, chosen: list[str]) -> None:

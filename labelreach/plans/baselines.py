@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 import time
 from dataclasses import dataclass
 
@@ -139,10 +140,9 @@ class HubLabels:
                 side[hub].setdefault(hub, []).append(0)
             for forward, step in ((True, out), (False, into)):
                 side = sides[1 if forward else 0]
-                todo = [(0, hub)]
+                todo = [(0, 0, hub)]
                 while todo:
-                    todo.sort(key=lambda x: -bin(x[0]).count("1"))
-                    mask, v = todo.pop()
+                    _, mask, v = heapq.heappop(todo)  # fewest labels first, so that most entries are minimal when made
                     for w, m in step.get(v, ()):
                         both = mask | m
                         if w == hub or (answered(hub, w, both) if forward else answered(w, hub, both)):
@@ -152,7 +152,7 @@ class HubLabels:
                         entries += 1
                         if 24 * entries > memory_bytes:
                             raise OutOfBudget(f"over {memory_bytes} bytes of labels")
-                        todo.append((both, w))
+                        heapq.heappush(todo, (bin(both).count("1"), both, w))
         rows = [(v, h, name, m) for name, side in (("out", sides[0]), ("in", sides[1])) for v, hs in side.items() for h, ms in hs.items() for m in ms]
         return cls(pd.DataFrame(rows, columns=["v", "hub", "side", "mask"]), g.edges.sparkSession)
 
