@@ -24,6 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import settle
+from .overlap import similar_links, text_key
 
 BUDGET, SHINGLE, SEED = 2, 3, 42
 #: A run value with more fingerprints than this is cut again, and so many times at most.
@@ -67,11 +68,12 @@ def mixed(hashes: np.ndarray, turn: int) -> np.ndarray:
 
 
 def copy_prints(text: str, turns: int) -> list[int]:
-    """The five-word fingerprint of a text, then fingerprints of its set of words under several hashes."""
-    words = set(words_of(text))
+    """A text's key, its five-word fingerprint, then fingerprints of its set of words under several hashes."""
+    every = words_of(text)
+    words = set(every)
     hashes = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in words), np.uint64, len(words))
     with np.errstate(over="ignore"):
-        return [simhash(text, 5), *(majority(mixed(hashes, t)) if len(words) else 0 for t in range(turns))]
+        return [text_key(every) % 2**64, simhash(text, 5), *(majority(mixed(hashes, t)) if len(words) else 0 for t in range(turns))]
 
 
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -288,28 +290,34 @@ def same_prints(rows: DataFrame, check_budget: int) -> tuple[DataFrame, DataFram
 
 
 def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, component_id) of texts whose five-word shingles are similar by 0.8 or more, as their fingerprints have it.
+    """(doc_id, component_id): components of all texts whose five-word shingles are similar by 0.8 or more, which
+    ``overlap`` finds exactly, and of those whose fingerprints are near.
 
     The five-word fingerprints of such texts differ in too many bits for a trie join, so the join runs over fingerprints
-    of the word set, which differ in about half as many, under ``TURNS`` hashes, and a link must hold for the five-word
-    fingerprint as well. Links are near certain to be true: unrelated texts meet both budgets with a chance under 1e-11."""
+    of the word set, which few changed words alter about half as much, under ``TURNS`` hashes, and a link must hold for
+    the five-word fingerprint as well. Unrelated texts meet both budgets with a chance under 1e-11. These links go first;
+    the exact ones add copies with cut or added passages, whose word sets differ nearly as much as their shingles."""
 
     def work(batches):
         for b in batches:
-            table = np.array([copy_prints(t or "", TURNS) for t in b.column(1).to_pylist()], np.uint64).reshape(-1, TURNS + 1).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c) for c in table.T.copy()]], names=["doc_id", *names])
+            table = np.array([copy_prints(t or "", TURNS) for t in b.column(1).to_pylist()], np.uint64).reshape(-1, TURNS + 2).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c) for c in table.T.copy()]], names=["doc_id", "key", *names])
 
     names = ["check", *[f"fp{t}" for t in range(TURNS)]]
-    marked = settle(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, "doc_id long, " + ", ".join(f"{n} long" for n in names)), "prints")
-    reps = settle(marked.filter("doc_id IS NOT NULL").groupBy(*names).agg(F.min("doc_id").alias("node")), "distinct")
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
+    marked = settle(texts.mapInArrow(work, "doc_id long, key long, " + ", ".join(f"{n} long" for n in names)), "prints")
+    named = marked.filter("doc_id IS NOT NULL")
+    reps = settle(named.groupBy("key", *names).agg(F.min("doc_id").alias("first")).withColumnRenamed("key", "node"), "distinct")
     edges = None
     for t in range(TURNS):
         stars, rest = same_prints(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"), FIVE_BUDGET)
         both = stars.union(links(rest, WORD_BUDGET, FIVE_BUDGET))
         edges = both if edges is None else edges.union(both)
-    roots = components(edges)
-    rooted = reps.join(roots, "node", "left").select(*names, F.coalesce("root", "node").alias("component_id"))
-    return marked.join(rooted, names).select("doc_id", "component_id")
+    edges = settle(edges, "near")
+    roots = components(edges.union(similar_links(texts.filter("doc_id IS NOT NULL"), components, edges)))
+    rooted = reps.join(roots, "node", "left").select("node", "first", F.coalesce("root", "node").alias("root"))
+    where = rooted.join(rooted.groupBy("root").agg(F.min("first").alias("component_id")), "root").select(F.col("node").alias("key"), "component_id")
+    return marked.join(where, "key").select("doc_id", "component_id")
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:

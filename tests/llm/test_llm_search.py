@@ -10,7 +10,7 @@ import pytest
 pytest.importorskip("labelreach.llm")
 from pyspark.sql import functions as F  # noqa: E402
 
-from labelreach.llm import registry, sharding, simhash, topk, toxicity, warc  # noqa: E402
+from labelreach.llm import overlap, registry, sharding, simhash, topk, toxicity, warc  # noqa: E402
 
 
 def brute_topk(vectors, k, every):
@@ -143,6 +143,44 @@ def test_drop_copies(spark):
     assert kept == [-1, *range(20)]
 
 
+def shingles_of(text):
+    words = text.lower().split()
+    return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))}
+
+
+def test_cut_and_extended_copies_equal_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(overlap, "FEW", 2)  # so that small groups take the second turn
+    rng = np.random.default_rng(8)
+    words = [f"w{i}" for i in range(5000)]
+    shared = list(rng.choice(words, 60))
+    texts = []
+    for n in (100, 300, 600):
+        for _ in range(12):
+            base = list(rng.choice(words, n)) + (shared if n == 100 else [])
+            cut = int(len(base) * rng.uniform(0.1, 0.3))
+            texts += [base, base[cut:], base + list(rng.choice(words, cut)), base[: len(base) // 2] + base[len(base) // 2 + cut :]]
+    texts = [" ".join(t) for t in texts] + ["", "a b", "a b", "a b c d e f g"]
+    sets = [shingles_of(t) for t in texts]
+    root = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if 9 * len(sets[i] & sets[j]) >= 4 * (len(sets[i]) + len(sets[j])):
+                low, high = sorted((root[i], root[j]))
+                root = [low if r == high else r for r in root]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").repartition(5)
+    keys = {overlap.text_key(simhash.words_of(t)): i for i, t in reversed(list(enumerate(texts)))}
+    near = list(range(len(texts)))
+    for a, b in overlap.similar_links(frame, simhash.components).collect():
+        low, high = sorted((near[keys[a]], near[keys[b]]))
+        near = [low if r == high else r for r in near]
+    firsts = sorted(keys.values())
+    assert [near[i] for i in firsts] == [root[i] for i in firsts]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.copies(frame).collect()}
+    for i, r in enumerate(root):
+        assert got[i] == got[r]
+    assert simhash.copies(frame.limit(0)).count() == 0
+
+
 def levenshtein(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
