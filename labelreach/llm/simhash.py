@@ -22,6 +22,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import settle
 from .overlap import similar_links, text_key
@@ -31,6 +32,8 @@ BUDGET, SHINGLE, SEED = 2, 3, 42
 SUBTRIE, CUTS = 4096, 3
 #: Node pairs walked at once, and most member pairs of a leaf.
 PAIRS_AT_ONCE, LEAF = 400_000, 256
+#: Rows of two equal fingerprints that are compared at once.
+BLOCK = 512
 
 
 def majority(hashes: np.ndarray) -> int:
@@ -141,21 +144,60 @@ def trie_pairs(values: np.ndarray, budget: int):
         stack.append((depth + 1, down[keep]))
 
 
+def link(label: np.ndarray, i: np.ndarray, j: np.ndarray) -> None:
+    """Gives linked indices the same label, the smallest of their groups, in place."""
+    while True:
+        a, b = label[i], label[j]
+        low, high = np.minimum(a, b), np.maximum(a, b)
+        if (low == high).all():
+            break
+        np.minimum.at(label, high, low)
+        while True:
+            up = label[label]
+            if (up == label).all():
+                break
+            label[:] = up
+
+
 def forest(n: int, pairs) -> np.ndarray:
     """The smallest index that each of n is linked to, over batches of pairs."""
     label = np.arange(n)
     for i, j in pairs:
-        while True:
-            a, b = label[i], label[j]
-            low, high = np.minimum(a, b), np.maximum(a, b)
-            if (low == high).all():
-                break
-            np.minimum.at(label, high, low)
-            while True:
-                up = label[label]
-                if (up == label).all():
-                    break
-                label = up
+        link(label, i, j)
+    return label
+
+
+def _link_blocks(label: np.ndarray, checks: np.ndarray, a: tuple[int, int], b: tuple[int, int], budget: int) -> None:
+    """Links rows of two ranges, or of a range with itself, whose checks differ in at most ``budget`` bits. Blocks that
+    lie in one component already can join nothing and are passed over."""
+    for i in range(*a, BLOCK):
+        x = np.arange(i, min(i + BLOCK, a[1]))
+        for j in range(i if a == b else b[0], b[1], BLOCK):
+            y = np.arange(j, min(j + BLOCK, b[1]))
+            root = label[x[0]]
+            if (label[x] == root).all() and (label[y] == root).all():
+                continue
+            p, q = np.nonzero(np.bitwise_count(checks[x][:, None] ^ checks[y][None, :]) <= budget)
+            link(label, x[p], y[q])
+
+
+def row_forest(fps: np.ndarray, checks: np.ndarray, budget: int, check_budget: int) -> np.ndarray:
+    """The smallest index that each row is linked to; rows are sorted by fp, and many may have the same one."""
+    label = np.arange(len(fps))
+    start = np.concatenate([[0], np.flatnonzero(np.diff(fps)) + 1])
+    end = np.concatenate([start[1:], [len(fps)]])
+    one = end - start == 1
+    for s, e in zip(start[~one].tolist(), end[~one].tolist(), strict=True):
+        near = np.flatnonzero(np.bitwise_count(checks[s:e] ^ checks[s]) <= check_budget) + s
+        link(label, np.full(len(near), s), near)
+        _link_blocks(label, checks, (s, e), (s, e), check_budget)
+    for i, j in trie_pairs(fps[start], budget):
+        single = one[i] & one[j]
+        p, q = start[i[single]], start[j[single]]
+        ok = np.bitwise_count(checks[p] ^ checks[q]) <= check_budget
+        link(label, p[ok], q[ok])
+        for x, y in zip(i[~single].tolist(), j[~single].tolist(), strict=True):
+            _link_blocks(label, checks, (int(start[x]), int(end[x])), (int(start[y]), int(end[y])), check_budget)
     return label
 
 
@@ -173,7 +215,9 @@ def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64) -> Da
     """(a, b), a < b: a spanning forest, over nodes, of the links within every subtrie. ``prints`` has fp, check and node;
     two rows link when their fps differ in at most ``budget`` bits and their checks in at most ``check_budget``."""
     masks = {0}
-    rows = prints.select("fp", "check", "node", F.lit(0).cast("long").alias("mask"))
+    # Rows of one fp are never parted by a cut, so subtries are cut by their distinct fps: one row of each counts.
+    first = F.row_number().over(Window.partitionBy("fp").orderBy("node")) == 1
+    rows = prints.select("fp", "check", "node", F.lit(0).cast("long").alias("mask"), first.cast("int").alias("first"))
     ready = []
     for cut in range(CUTS + 1):
         options = {m: _runs(m, budget) for m in masks}
@@ -181,15 +225,15 @@ def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64) -> Da
         choice: Column = F.array().cast("array<bigint>")
         for m, xs in options.items():
             choice = F.when(F.col("mask") == _signed(m), F.array(*[F.lit(_signed(x)) for x in xs])).otherwise(choice)
-        rows = rows.select("fp", "check", "node", F.explode(choice).alias("mask")).withColumn("value", F.col("fp").bitwiseAND(F.col("mask")))
-        sizes = settle(rows.groupBy("mask", "value").agg(F.count("*").alias("n")).filter("n > 1"), "subtries")
+        rows = rows.select("fp", "check", "node", "first", F.explode(choice).alias("mask")).withColumn("value", F.col("fp").bitwiseAND(F.col("mask")))
+        sizes = settle(rows.groupBy("mask", "value").agg(F.count("*").alias("rows"), F.sum("first").alias("n")).filter("rows > 1").drop("rows"), "subtries")
         rows = rows.join(sizes, ["mask", "value"])
         if cut == CUTS or sizes.filter(F.col("n") > SUBTRIE).isEmpty():
             ready.append(rows.select("mask", "value", "fp", "check", "node"))
             break
         rows = settle(rows, "crowded")
         ready.append(rows.filter(F.col("n") <= SUBTRIE).select("mask", "value", "fp", "check", "node"))
-        rows = rows.filter(F.col("n") > SUBTRIE).select("fp", "check", "node", "mask")
+        rows = rows.filter(F.col("n") > SUBTRIE).select("fp", "check", "node", "mask", "first")
     together = ready[0]
     for r in ready[1:]:
         together = together.union(r)
@@ -221,8 +265,7 @@ def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64) -> Da
         for i, j in zip(start[end - start > 2], end[end - start > 2], strict=True):
             part = table[2:, i:j]
             part = part[:, np.argsort(part[0].view(np.uint64), kind="stable")]
-            pairs = ((p[ok], q[ok]) for p, q in trie_pairs(part[0].view(np.uint64), budget) for ok in [bits(part[1, p], part[1, q]) <= check_budget])
-            label = forest(part.shape[1], pairs)
+            label = row_forest(part[0].view(np.uint64), part[1].view(np.uint64), budget, check_budget)
             own = np.flatnonzero(label != np.arange(len(label)))
             out.append(np.stack([part[2, own], part[2, label[own]]]))
         got = np.concatenate(out, 1)
@@ -267,26 +310,12 @@ def near_duplicates(docs: DataFrame, budget: int = BUDGET, shingle: int = SHINGL
 TURNS, WORD_BUDGET, FIVE_BUDGET = 3, 5, 14
 
 
-def same_prints(rows: DataFrame, check_budget: int) -> tuple[DataFrame, DataFrame]:
-    """Links (a, b) within equal fps, and the rows that still stand for them. In each round the smallest node of an fp is
-    a centre; rows whose checks are near the centre's are linked to it and done. So a third of all rows under one fp
-    gives a link for each, not all pairs, and no task gathers them. Rounds go on while an fp has many rows left."""
-    stars, centres = [], []
-    while True:
-        first = rows.groupBy("fp").agg(F.min(F.struct("node", "check")).alias("c"), F.count("*").alias("n"))
-        paired = rows.join(first, "fp").withColumn("near", F.bit_count(F.col("check").bitwiseXOR(F.col("c.check"))) <= check_budget)
-        paired = settle(paired.select("fp", "check", "node", F.col("c.node").alias("centre"), "near", "n"), "same")
-        stars.append(paired.filter("near AND node <> centre").select(F.col("centre").alias("a"), F.col("node").alias("b")))
-        centres.append(paired.filter("node = centre").select("fp", "check", "node"))
-        rows = paired.filter("NOT near").select("fp", "check", "node")
-        if paired.filter(~F.col("near") & (F.col("n") > SUBTRIE // 4)).isEmpty():
-            break
-    links_, rest = stars[0], rows
-    for x in stars[1:]:
-        links_ = links_.union(x)
-    for x in centres:
-        rest = rest.union(x)
-    return links_, rest
+def same_prints(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) of rows equal in fp and check to the smallest node of these, and that row, whose other links are
+    those of all of them."""
+    first = settle(rows.groupBy("fp", "check").agg(F.min("node").alias("centre"), F.count("*").alias("n")), "same")
+    several = rows.join(first.filter("n > 1"), ["fp", "check"]).filter("node <> centre")
+    return several.select(F.col("centre").alias("a"), F.col("node").alias("b")), first.select("fp", "check", F.col("centre").alias("node"))
 
 
 def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -310,7 +339,7 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
     reps = settle(named.groupBy("key", *names).agg(F.min("doc_id").alias("first")).withColumnRenamed("key", "node"), "distinct")
     edges = None
     for t in range(TURNS):
-        stars, rest = same_prints(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"), FIVE_BUDGET)
+        stars, rest = same_prints(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"))
         both = stars.union(links(rest, WORD_BUDGET, FIVE_BUDGET))
         edges = both if edges is None else edges.union(both)
     edges = settle(edges, "near")

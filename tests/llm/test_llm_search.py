@@ -181,6 +181,31 @@ def test_cut_and_extended_copies_equal_brute_force(spark, monkeypatch):
     assert simhash.copies(frame.limit(0)).count() == 0
 
 
+def test_equal_fingerprints_keep_all_links(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "SUBTRIE", 8)
+    monkeypatch.setattr(simhash, "BLOCK", 4)
+    low = lambda n: (1 << n) - 1
+    # (fp, check): a near b near c of one fp, a far from c; d of a neighbouring fp is near c's like alone.
+    rows = [(7, 0), (7, low(14)), (7, low(28)), (15, low(42)), (7, low(14))]
+    rng = np.random.default_rng(6)
+    for fp in (1 << 40, (1 << 40) + 3, 5 << 50):
+        check = 0
+        for _ in range(40):
+            for bit in rng.integers(0, 63, rng.integers(3, 12)):
+                check ^= 1 << int(bit)
+            rows.append((fp, check))
+    root = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if (rows[i][0] ^ rows[j][0]).bit_count() <= 5 and (rows[i][1] ^ rows[j][1]).bit_count() <= 14:
+                a, b = sorted((root[i], root[j]))
+                root = [a if r == b else r for r in root]
+    frame = spark.createDataFrame([(f, c, i) for i, (f, c) in enumerate(rows)], "fp bigint, check bigint, node bigint").repartition(3)
+    stars, rest = simhash.same_prints(frame)
+    got = {r["node"]: r["root"] for r in simhash.components(stars.union(simhash.links(rest, 5, 14))).collect()}
+    assert [got.get(i, i) for i in range(len(rows))] == root
+
+
 def levenshtein(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
