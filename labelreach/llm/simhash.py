@@ -319,7 +319,8 @@ def same_prints(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, component_id): components of all texts whose five-word shingles are similar by 0.8 or more, which
+    """(doc_id, same, component_id, root), ``same`` being Spark's hash of the text and ``root`` the component's own name,
+    as different texts may have one id: components of all texts whose five-word shingles are similar by 0.8 or more, which
     ``overlap`` finds exactly, and of those whose fingerprints are near.
 
     The five-word fingerprints of such texts differ in too many bits for a trie join, so the join runs over fingerprints
@@ -329,12 +330,13 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
 
     def work(batches):
         for b in batches:
-            table = np.array([copy_prints(t or "", TURNS) for t in b.column(1).to_pylist()], np.uint64).reshape(-1, TURNS + 2).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c) for c in table.T.copy()]], names=["doc_id", "key", *names])
+            table = np.array([copy_prints(t or "", TURNS) for t in b.column(2).to_pylist()], np.uint64).reshape(-1, TURNS + 2).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), *[pa.array(c) for c in table.T.copy()]], names=["doc_id", "same", "key", *names])
 
     names = ["check", *[f"fp{t}" for t in range(TURNS)]]
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    marked = settle(texts.mapInArrow(work, "doc_id long, key long, " + ", ".join(f"{n} long" for n in names)), "prints")
+    hashed = texts.select("doc_id", F.xxhash64("text").alias("same"), "text")
+    marked = settle(hashed.mapInArrow(work, "doc_id long, same long, key long, " + ", ".join(f"{n} long" for n in names)), "prints")
     named = marked.filter("doc_id IS NOT NULL")
     reps = settle(named.groupBy("key", *names).agg(F.min("doc_id").alias("first")).withColumnRenamed("key", "node"), "distinct")
     edges = None
@@ -345,17 +347,25 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
     edges = settle(edges, "near")
     roots = components(edges.union(similar_links(texts.filter("doc_id IS NOT NULL"), components, edges)))
     rooted = reps.join(roots, "node", "left").select("node", "first", F.coalesce("root", "node").alias("root"))
-    where = rooted.join(rooted.groupBy("root").agg(F.min("first").alias("component_id")), "root").select(F.col("node").alias("key"), "component_id")
-    return marked.join(where, "key").select("doc_id", "component_id")
+    where = rooted.join(rooted.groupBy("root").agg(F.min("first").alias("component_id")), "root").select(F.col("node").alias("key"), "component_id", "root")
+    return marked.join(where, "key").select("doc_id", "same", "component_id", "root")
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row of each group of copies, that of the smallest id, with all columns; rows without an id stay."""
+    """One row of each group of copies, that of the smallest id, with all columns; rows without an id stay. Rows of one
+    id and different texts are told apart by their text."""
     found = settle(copies(docs, id_col, text), "copies")
-    extra = found.filter("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct()
-    # The ids to drop have no bound, so they are never broadcast.
-    kept = docs.join(extra.hint("merge"), id_col, "left_anti")
-    twice = found.filter("doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias(id_col))
+    firsts = found.filter("doc_id = component_id")
+    # Of several texts of the smallest id in one group, the one of the smallest hash stays.
+    several = firsts.groupBy("root").agg(F.min("same").alias("one"), F.max("same").alias("other")).filter("one <> other")
+    beside = firsts.join(several, "root").filter("same <> one").select("doc_id", "same")
+    extra = found.filter("doc_id <> component_id").select("doc_id", "same").union(beside).distinct()
+    name = lambda df: df.select(F.col("doc_id").alias(id_col), F.col("same").alias("_same"))
+    # The rows to drop have no bound, so they are never broadcast.
+    marked = docs.withColumn("_same", F.xxhash64(F.col(text).cast("string")))
+    kept = marked.join(name(extra).hint("merge"), [id_col, "_same"], "left_anti")
+    twice = name(found.filter("doc_id IS NOT NULL").groupBy("doc_id", "same").count().filter("count > 1"))
     if twice.isEmpty():
         return kept.select(*docs.columns)
-    return kept.join(twice, id_col, "left_anti").unionByName(kept.join(twice, id_col, "left_semi").dropDuplicates([id_col])).select(*docs.columns)
+    once = kept.join(twice, [id_col, "_same"], "left_semi").dropDuplicates([id_col, "_same"])
+    return kept.join(twice, [id_col, "_same"], "left_anti").unionByName(once).select(*docs.columns)

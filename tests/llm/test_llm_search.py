@@ -206,6 +206,16 @@ def test_equal_fingerprints_keep_all_links(spark, monkeypatch):
     assert [got.get(i, i) for i in range(len(rows))] == root
 
 
+def test_drop_copies_with_clashing_ids(spark):
+    rng = np.random.default_rng(5)
+    words = [f"w{i}" for i in range(3000)]
+    texts = [" ".join(rng.choice(words, 200)) for _ in range(6)]
+    # Id 2 has a copy of id 1 and a text of its own; id 3 two texts and a repeated row; id 4 two near copies.
+    rows = [(1, texts[0]), (2, texts[0]), (2, texts[1]), (3, texts[2]), (3, texts[3]), (3, texts[3]), (4, texts[4]), (4, texts[4] + " more"), (9, texts[5]), (8, texts[3])]
+    kept = sorted((r["doc_id"], r["text"][:40]) for r in simhash.drop_copies(spark.createDataFrame(rows, "doc_id bigint, text string")).collect())
+    assert kept == sorted((i, texts[k][:40]) for i, k in [(1, 0), (2, 1), (3, 2), (3, 3), (4, 4), (9, 5)])
+
+
 def levenshtein(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
