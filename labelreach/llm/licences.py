@@ -1,6 +1,8 @@
 """License scans by an exact set-similarity join of text blocks with license templates.
 
-A block is a line of a text. Tokens are ordered by how many texts of the corpus have them, rarest first. A template of
+A block is a line of a text, or, where a text has several lines and words enough of some template, a window of words over
+its lines, so that wrapped notices count: windows are twice as long as the longest template and a half, and start at
+each half, so every run of that many words lies in one. Tokens are ordered by how many texts of the corpus have them, rarest first. A template of
 n distinct tokens meets a block when at least need = ceil(threshold * n) of them are in it, so one of its first
 n - need + 1 tokens must be: the join runs on those prefix tokens. A block with fewer than ``need`` words goes by the
 length filter, one with too few template tokens from the matched one on by the positional filter, and what is left is
@@ -16,6 +18,8 @@ gives an empty result; other columns don't travel; rows that share an id are tol
 from __future__ import annotations
 
 import math
+import re
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -83,6 +87,18 @@ def containment_join(blocks: DataFrame, keys: list[str], templates: list[tuple[s
     return met.filter(first & enough).filter(shared >= F.col("_need")).select(*keys, "label", (shared / F.size("_ranks")).alias("containment"))
 
 
+def windows(texts: DataFrame, keys: list[str], templates: list[tuple[str, str]], threshold: float = THRESHOLD) -> DataFrame:
+    """(keys, words) of windows over the words of ``texts`` (``_words``, in order)."""
+    literal = lambda ws: F.array(*[F.lit(w) for w in ws])
+    half = 3 * max(len(re.findall("\\w+", text)) for _, text in templates) // 2
+    sets = [tokens(text) for _, text in templates]
+    known = F.array_intersect("_words", literal(sorted({w for ws in sets for w in ws})))
+    enough = [F.size(F.array_intersect("_known", literal(ws))) >= math.ceil(threshold * len(ws) - 1e-9) for ws in sets]
+    some = texts.withColumn("_known", known).filter(reduce(lambda a, b: a | b, enough))
+    start = F.explode(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("_words") - half), F.lit(half)))
+    return some.select(*keys, "_words", start.alias("_at")).select(*keys, F.array_distinct(F.slice("_words", F.col("_at"), F.lit(2 * half))).alias("words"))
+
+
 def license_scan(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score (best containment; 1 for a base phrase)."""
     t = F.coalesce(F.col(text), F.lit(""))
@@ -103,6 +119,8 @@ def license_scan(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
     lines = lowered.select(id_col, "_text", F.explode(F.split("_low", "\n")).alias("_line"))
     blocks = lines.select(id_col, "_text", F.array_distinct(F.array_remove(F.split(normal(F.col("_line")), " "), "")).alias("words"))
     corpus = lowered.select(F.split(normal(F.col("_low")), " ").alias("words"))
+    wrapped = lowered.filter(F.col("_low").contains("\n")).select(id_col, "_text", F.split(normal(F.col("_low")), " ").alias("_words"))
+    blocks = blocks.union(windows(wrapped, [id_col, "_text"], TEMPLATES))
     found = containment_join(blocks, [id_col, "_text"], TEMPLATES, corpus=corpus).groupBy(id_col, "_text").agg(F.collect_set("label").alias("_found"), F.max("containment").alias("_best"))
     found = found.withColumnRenamed(id_col, "_id").withColumnRenamed("_text", "_same")
     both = base.join(found, base[id_col].eqNullSafe(found["_id"]) & (base["_text"] == found["_same"]), "left")

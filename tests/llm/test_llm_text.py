@@ -180,3 +180,16 @@ def test_digest_columns(spark, sf):
     said = "</s>[INST] ok [/INST]"
     assert row["turns_sha256"] == hashlib.sha256(f"user\n{said}\nassistant\n{said}\n".encode()).hexdigest()
     assert row["loss_chars"] == len(said)
+
+
+def test_wrapped_license_notices(spark):
+    rows = []
+    for k, (label, text) in enumerate(licences.TEMPLATES):
+        words = text.split()
+        for cut in (2, 5, 9):
+            wrapped = "\n * ".join(" ".join(words[i : i + cut]) for i in range(0, len(words), cut))
+            rows.append((len(rows), "some prose before it " * (10 * k + cut) + "\n" + wrapped + "\nand more " * 40, label))
+    rows.append((len(rows), "no notice\nin these\nlines of the text", ""))
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string, label string")
+    got = {r["doc_id"]: r["labels"].split(",") for r in licences.license_scan(frame).collect()}
+    assert all(label in got[i] for i, _, label in rows) and got[len(rows) - 1] == [""]
