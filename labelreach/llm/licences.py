@@ -119,7 +119,13 @@ def license_scan(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
     lines = lowered.select(id_col, "_text", F.explode(F.split("_low", "\n")).alias("_line"))
     blocks = lines.select(id_col, "_text", F.array_distinct(F.array_remove(F.split(normal(F.col("_line")), " "), "")).alias("words"))
     corpus = lowered.select(F.split(normal(F.col("_low")), " ").alias("words"))
-    wrapped = lowered.filter(F.col("_low").contains("\n")).select(id_col, "_text", F.split(normal(F.col("_low")), " ").alias("_words"))
+    # Of any n - need + 1 words of a template a window has one, so texts without the longest ones are passed over.
+    sought = set()
+    for _, template in TEMPLATES:
+        ws = sorted(tokens(template), key=lambda w: (-len(w), w))
+        sought |= set(ws[: len(ws) - math.ceil(THRESHOLD * len(ws) - 1e-9) + 1])
+    hint = reduce(lambda a, b: a | b, [F.col("_low").contains(w) for w in sorted(sought)])
+    wrapped = lowered.filter(F.col("_low").contains("\n") & hint).select(id_col, "_text", F.split(normal(F.col("_low")), " ").alias("_words"))
     blocks = blocks.union(windows(wrapped, [id_col, "_text"], TEMPLATES))
     found = containment_join(blocks, [id_col, "_text"], TEMPLATES, corpus=corpus).groupBy(id_col, "_text").agg(F.collect_set("label").alias("_found"), F.max("containment").alias("_best"))
     found = found.withColumnRenamed(id_col, "_id").withColumnRenamed("_text", "_same")
