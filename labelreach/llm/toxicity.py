@@ -1,11 +1,17 @@
 """Toxicity by a learned lexicon, Levenshtein automata and context windows.
 
 From a bounded sample of labelled rows, words and word stems are chosen that stand in toxic documents far more often
-than chance allows. They form a trie; the Levenshtein automaton of its terms (no edit under five letters, one under
-nine, two beyond) is run over each distinct word of a text as one automaton over sets of (trie node, edits), whose
-states are made when first met, so most words die within a few letters. A hit's window of words tells quotation (quote
-marks around it, a verb of saying beside it) from abuse. Exact hits, misspelled hits and quoted hits are three features;
-their weights are fitted by ridge logistic regression around stated prior weights.
+than chance allows; every term of the sample is tested. They form a trie; the Levenshtein automaton of its words (no edit
+under five letters, one under nine, two beyond) is run over each distinct word of a text as one automaton over sets of
+(trie node, edits), whose states are made when first met, so most words die within a few letters. A stem matches as the
+beginning of a word, without edits; the words it was learned from stay in the trie for their misspellings. A word that
+clean texts of the sample use is no misspelling. A hit's window of words tells quotation (quote marks around it, a verb
+of saying beside it) from abuse.
+
+Exact hits, misspelled hits and quoted hits are three features; their weights are fitted by ridge logistic regression
+around stated prior weights. Labelled texts hold few misspellings, so each text with exact hits is used a second time
+with a letter of each hit changed, under the same label. Words of clean texts are told from misspellings by the other
+half of the sample while the weights are fitted, so that words which the sample lacks count as they will in new texts.
 
 Learning uses rows of ``labels`` outside the held-out fold alone, ``SAMPLE_ROWS`` at most, those of smallest id hash;
 near copies within the sample count once. Scoring reads whole texts and nothing but texts, with no shuffle.
@@ -28,12 +34,16 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import settle
 
-SAMPLE_ROWS, MOST_TERMS = 12_000, 5_000
+#: Labelled rows that are learned from, at most.
+SAMPLE_ROWS = 12_000
 WINDOW, MOST_WORDS, MOST_STATES, COUNTS_AT_ONCE = 8, 300_000, 100_000, 150_000
 STEMS = (4, 5, 6, 7)
+#: Signatures by which near copies within the sample are told.
+TURNS = 4
 EDGE = re.compile(r"^[^\w]+|[^\w]+$")
 # Marks of quotation, and verbs of saying.
 QUOTES = frozenset("\"'“”„«»‘’‹›`")
@@ -46,8 +56,12 @@ def bare(word: str) -> str:
     return EDGE.sub("", word)
 
 
-def edits_for(term: str) -> int:
-    return 0 if len(term) < 5 else 1 if len(term) < 9 else 2
+WORD, STEM, UNDER = 0, 1, 2
+
+
+def edits_for(term: str, kind: int = WORD) -> int:
+    """Edits that a term allows: none to a stem, one at most to a word under a stem."""
+    return 0 if kind == STEM or len(term) < 5 else 1 if kind == UNDER or len(term) < 9 else 2
 
 
 @dataclass
@@ -58,28 +72,28 @@ class Node:
 
 
 class Lexicon:
-    """Trie of words and stems, and the automaton over it. ``terms``: (text, is_stem, weight)."""
+    """Trie of words and stems, and the automaton over it. ``terms``: (text, kind, weight)."""
 
-    def __init__(self, terms: list[tuple[str, bool, float]]):
+    def __init__(self, terms: list[tuple[str, int, float]]):
         self.terms = terms
         self.nodes = [Node()]
-        for i, (text, stem, _) in enumerate(terms):
+        for i, (text, kind, _) in enumerate(terms):
             at = 0
             for c in text:
                 if c not in self.nodes[at].next:
                     self.nodes[at].next[c] = len(self.nodes)
                     self.nodes.append(Node())
                 at = self.nodes[at].next[c]
-            if stem:
+            if kind == STEM:
                 self.nodes[at].stem = i
             else:
                 self.nodes[at].word = i
         self.budget = [0] * len(self.nodes)  # most edits of any word at or below a node
-        for text, stem, _ in terms:
+        for text, kind, _ in terms:
             at = 0
             for c in ["", *text]:
                 at = self.nodes[at].next[c] if c else 0
-                self.budget[at] = max(self.budget[at], 0 if stem else edits_for(text))
+                self.budget[at] = max(self.budget[at], edits_for(text, kind))
         self.reset()
 
     def reset(self) -> None:
@@ -105,7 +119,7 @@ class Lexicon:
         if key not in self.states:
             self.states[key] = len(self.moves)
             self.moves.append({})
-            ends = [(e, self.nodes[n].word) for n, e in reached.items() if self.nodes[n].word >= 0 and e <= edits_for(self.terms[self.nodes[n].word][0])]
+            ends = [(e, self.nodes[n].word) for n, e in reached.items() if self.nodes[n].word >= 0 and e <= edits_for(*self.terms[self.nodes[n].word][:2])]
             stems = [(0, self.nodes[n].stem) for n, e in reached.items() if self.nodes[n].stem >= 0 and e == 0]
             self.ends.append((min(ends, default=None), min(stems, default=None), dict(reached)))
         return self.states[key]
@@ -139,16 +153,17 @@ class Lexicon:
 
 
 class Hits(dict):
-    """Word as it stands in a lowered text -> (edits, term), or None; bounded."""
+    """Word as it stands in a lowered text -> (edits, term), or None; bounded. An ordinary word is no misspelling."""
 
-    def __init__(self, lexicon: Lexicon):
+    def __init__(self, lexicon: Lexicon, ordinary: frozenset[str] = frozenset()):
         super().__init__()
-        self.lexicon = lexicon
+        self.lexicon, self.ordinary = lexicon, ordinary
 
     def __missing__(self, word: str):
         if len(self) > MOST_WORDS:
             self.clear()
-        self[word] = hit = self.lexicon.find(bare(word))
+        hit = self.lexicon.find(bare(word))
+        self[word] = hit = None if hit and hit[0] and bare(word) in self.ordinary else hit
         return hit
 
 
@@ -161,9 +176,8 @@ def quoted(words: list[str], i: int) -> bool:
     return (opened and closed) or any(bare(w) in SAYING for w in (*before[-3:], *after[:3]))
 
 
-def features(text: str, hits: Hits) -> tuple[float, float, float]:
-    """Summed term weights of exact, misspelled and quoted hits."""
-    words = text.lower().split()
+def features(words: list[str], hits: Hits) -> tuple[float, float, float]:
+    """Summed term weights of exact, misspelled and quoted hits among lowered words."""
     out = [0.0, 0.0, 0.0]
     for i, hit in enumerate(map(hits.__getitem__, words)):
         if hit:
@@ -172,6 +186,21 @@ def features(text: str, hits: Hits) -> tuple[float, float, float]:
     return tuple(min(x, 8.0) for x in out)
 
 
+def misspelled(words: list[str], hits: Hits) -> list[str] | None:
+    """The words with a letter of every exact hit changed where the automaton still meets the term; None if there is none."""
+    out, changed = list(words), False
+    for i, hit in enumerate(map(hits.__getitem__, words)):
+        if hit and not hit[0]:
+            core, at = bare(words[i]), len(hits.lexicon.terms[hit[1]][0]) // 2
+            for letter in "xqzjk":
+                other = words[i].replace(core, core[:at] + letter + core[at + 1 :], 1)
+                found = hits[other]
+                if found and found[0]:
+                    out[i], changed = other, True
+                    break
+    return out if changed else None
+
+
 def held_out(id_col: str = "doc_id") -> Column:
     """Whether a row belongs to the fold that nothing is learned from."""
     return F.coalesce(F.pmod(F.crc32(F.col(id_col).cast("string")), F.lit(5)) == 0, F.lit(False))
@@ -185,10 +214,11 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS)
     return docs.select("doc_id", "text").filter(~held_out()).join(F.broadcast(chosen), "doc_id").filter(F.col("text").isNotNull()).select("text", "toxic")
 
 
-def _signature(words: list[str]) -> int:
-    """Smallest hash of five words in a row: near copies mostly share it."""
+def _signatures(words: list[str]) -> list[int]:
+    """Smallest hashes of five words in a row under ``TURNS`` orders: near copies share most of them."""
     digest = xxhash.xxh64_intdigest
-    return min((digest(" ".join(words[i : i + 5])) for i in range(max(1, len(words) - 4))), default=0) - (1 << 63)
+    hashes = np.array([digest(" ".join(words[i : i + 5])) for i in range(max(1, len(words) - 4))], np.uint64)
+    return [int((hashes * np.uint64(0x9E3779B97F4A7C15 * (2 * k + 1) % 2**64)).min()) - (1 << 63) for k in range(TURNS)]
 
 
 def tail_log(toxic: int, clean: int, rate: float) -> float:
@@ -199,28 +229,26 @@ def tail_log(toxic: int, clean: int, rate: float) -> float:
     return top + math.log(sum(math.exp(t - top) for t in terms))
 
 
-def choose_terms(counts: list[tuple[str, bool, int, int]], n_terms: int, rate: float) -> list[tuple[str, bool, float]]:
-    """Terms beyond chance. A stem is taken where it has clearly more documents than any one word of it."""
-    limit = math.log(0.5 / max(n_terms, 1))
-    good = {(t, s): (a, b) for t, s, a, b in counts if a >= 4 and a >= b and tail_log(a, b, rate) < limit}
-    best_word: Counter = Counter()
-    for t, s, a, _ in counts:
-        if not s:
-            for k in STEMS:
-                best_word[t[:k]] = max(best_word[t[:k]], a)
+def choose_terms(good: list[tuple[str, bool, int, int, int]], rate: float) -> list[tuple[str, int, float]]:
+    """Terms from those beyond chance, (text, is_stem, toxic, clean, toxic documents of its commonest word). A stem is taken
+    where it has clearly more documents than any one word of it, and stands for the words under it."""
     weight = lambda a, b: min(4.0, math.log((a + 0.5) / (b + 0.5)) - math.log(rate / (1 - rate)))
-    stems = {}
-    for (t, s), (a, b) in sorted(good.items(), key=lambda x: len(x[0][0])):
-        if s and a > 1.5 * best_word[t] and not any(t[:k] in stems for k in STEMS if k < len(t)):
+    stems: dict = {}
+    for t, s, a, b, best in sorted(good, key=lambda x: (len(x[0]), x[0])):
+        if s and a > 1.5 * best and not any(t[:k] in stems for k in STEMS if k < len(t)):
             stems[t] = (a, b)
-    words = {t: ab for (t, s), ab in good.items() if not s and not any(t[:k] in stems for k in STEMS)}
-    return sorted([(t, True, weight(*ab)) for t, ab in stems.items()] + [(t, False, weight(*ab)) for t, ab in words.items()])
+    words = {t: (a, b) for t, s, a, b, _ in good if not s and not any(t[:k] in stems for k in STEMS)}
+    return sorted([(t, STEM, weight(*ab)) for t, ab in stems.items()] + [(t, WORD, weight(*ab)) for t, ab in words.items()])
 
 
 @dataclass
 class Model:
-    terms: list[tuple[str, bool, float]]
+    terms: list[tuple[str, int, float]]
     weights: np.ndarray
+    ordinary: frozenset[str] = frozenset()
+
+    def hits(self) -> Hits:
+        return Hits(Lexicon(self.terms), self.ordinary)
 
     def score(self, x: np.ndarray) -> np.ndarray:
         return 0.5 * (1 + np.tanh((self.weights[0] + x @ self.weights[1:]) / 2))
@@ -249,7 +277,8 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
 
     def sign(frames):
         for f in frames:
-            yield f.assign(signature=[_signature(t.lower().split()) for t in f["text"]])
+            signs = np.array([_signatures(t.lower().split()) for t in f["text"]], np.int64).reshape(-1, TURNS)
+            yield f.assign(**{f"sign{k}": signs[:, k] for k in range(TURNS)})
 
     def counted(seen: Counter) -> pd.DataFrame:
         pairs = sorted({(t, s) for t, s, _ in seen})
@@ -259,40 +288,92 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
         seen: Counter = Counter()
         for f in frames:
             for text, toxic in zip(f["text"], f["toxic"], strict=True):
-                words = {bare(w) for w in text.lower().split()}
-                terms = {(w, False) for w in words if 3 <= len(w) <= 40} | {(w[:k], True) for w in words for k in STEMS if len(w) > k}
+                words = {bare(w) for w in text.lower().split()} - {""}
+                terms = {(w, False) for w in words} | {(w[:k], True) for w in words for k in STEMS if len(w) > k}
                 seen.update((t, s, int(bool(toxic))) for t, s in terms)
                 if len(seen) > COUNTS_AT_ONCE:
                     yield counted(seen)
                     seen.clear()
         yield counted(seen)
 
-    once = settle(sample.mapInPandas(sign, "text string, toxic int, signature long").dropDuplicates(["signature", "toxic"]).select("text", "toxic"), "distinct-labelled")
+    once = sample.mapInPandas(sign, "text string, toxic int, " + ", ".join(f"sign{k} long" for k in range(TURNS)))
+    for k in range(TURNS):  # texts that share any signature are copies; the smallest of them stays
+        first = Window.partitionBy(f"sign{k}", "toxic").orderBy(*[f"sign{j}" for j in range(TURNS)], F.xxhash64("text"), "text")
+        once = once.withColumn("nth", F.row_number().over(first)).filter("nth = 1").drop("nth")
+    once = settle(once.select("text", "toxic", F.pmod(F.xxhash64("sign0"), F.lit(2)).cast("int").alias("half")), "distinct-labelled")
     n, bad = once.agg(F.count("*"), F.coalesce(F.sum(F.col("toxic").cast("int")), F.lit(0))).first()
     if not 0 < bad < n:
         return Model([], PRIOR.copy())
-    counts = settle(once.mapInPandas(count, "term string, stem boolean, toxic long, clean long").groupBy("term", "stem").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")), "terms")
-    # The most frequent terms of toxic documents, a bounded number, decide on the driver.
-    likely = counts.filter("toxic >= 4 AND toxic >= clean").orderBy(F.desc("toxic"), "term", "stem").limit(MOST_TERMS).collect()
-    terms = choose_terms([tuple(r) for r in likely], counts.filter("toxic + clean >= 4").count(), bad / n)
+    rate = bad / n
+    counts = settle(once.select("text", "toxic").mapInPandas(count, "term string, stem boolean, toxic long, clean long").groupBy("term", "stem").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")), "terms")
+    limit = math.log(0.5 / max(counts.filter("toxic + clean >= 4").count(), 1))
+
+    def beyond_chance(frames):
+        for f in frames:
+            yield f[[tail_log(a, b, rate) < limit for a, b in zip(f["toxic"].tolist(), f["clean"].tolist(), strict=True)]]
+
+    good = counts.filter("toxic >= 4 AND toxic >= clean").mapInPandas(beyond_chance, counts.schema)
+    words = counts.filter("NOT stem AND toxic > 0")
+    prefixes = F.explode(F.array_distinct(F.array(*[F.substring("term", 1, k) for k in STEMS]))).alias("term")
+    best = words.select("toxic", prefixes).groupBy("term").agg(F.max("toxic").alias("best"))
+    # What comes back are the terms beyond chance of a sample whose rows are bounded: the lexicon itself.
+    terms = choose_terms([tuple(r) for r in good.join(best, "term", "left").select("term", "stem", "toxic", "clean", F.coalesce("best", F.lit(0))).collect()], rate)
+    terms = [terms[i] for i in needed(met_terms(once, terms), len(terms))]
+    stems = {t: w for t, kind, w in terms if kind == STEM}
+    if stems:  # words under a stem are kept for their misspellings
+        under = words.filter("toxic >= 4 AND toxic >= clean").select("term", prefixes.alias("stem")).filter(F.col("stem").isin(list(stems))).distinct().collect()
+        terms += sorted({(r["term"], UNDER, stems[r["stem"]]) for r in under if r["term"] not in stems})
+    near = near_words(once, terms)
+    seen = measured(once, terms, [ordinary(near, 1), ordinary(near, 0)])
+    return Model(terms, fit_weights(seen[["a", "b", "c"]].to_numpy(float), seen["y"].to_numpy(float)), ordinary(near))
+
+
+def met_terms(sample: DataFrame, terms: list) -> pd.Series:
+    """Terms that each toxic text of the sample holds exactly."""
+
+    def meet(frames):
+        hits = Hits(Lexicon(terms))
+        for f in frames:
+            yield pd.DataFrame({"met": [sorted({h[1] for h in map(hits.__getitem__, t.lower().split()) if h and not h[0]}) for t in f["text"]]})
 
-    def measured(terms: list[tuple[str, bool, float]]) -> pd.DataFrame:
-        """Features, label and terms of each sampled text: as many rows as the sample."""
+    return sample.filter("toxic = 1").select("text").mapInPandas(meet, "met array<int>").toPandas()["met"]
 
-        def measure(frames):
-            hits = Hits(Lexicon(terms))
-            for f in frames:
-                rows = [(*features(t, hits), int(bool(y)), sorted({h[1] for h in map(hits.__getitem__, t.lower().split()) if h and not h[0]})) for t, y in zip(f["text"], f["toxic"], strict=True)]
-                yield pd.DataFrame(rows, columns=["a", "b", "c", "y", "met"])
 
-        return once.mapInPandas(measure, "a double, b double, c double, y int, met array<int>").toPandas()
+def near_words(sample: DataFrame, terms: list) -> pd.DataFrame:
+    """(word, half, toxic, clean): texts of each half of the sample that hold a word which misspells a term."""
+
+    def meet(frames):
+        hits = Hits(Lexicon(terms))
+        for f in frames:
+            rows = [(w, half, int(bool(y)), int(not y)) for t, y, half in zip(f["text"], f["toxic"], f["half"], strict=True) for w in sorted({bare(x) for x in t.lower().split() if (hits[x] or (0, 0))[0]})]
+            yield pd.DataFrame(rows, columns=["word", "half", "toxic", "clean"])
+
+    return sample.mapInPandas(meet, "word string, half int, toxic int, clean int").groupBy("word", "half").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")).toPandas()
+
+
+def ordinary(near: pd.DataFrame, half: int | None = None) -> frozenset[str]:
+    """Words near a term that clean texts of the sample, or of a half of it, use no less often than toxic ones."""
+    part = near if half is None else near[near["half"] == half]
+    summed = part.groupby("word")[["toxic", "clean"]].sum()
+    return frozenset(summed.index[(summed["clean"] > 0) & (summed["clean"] >= summed["toxic"])])
+
+
+def measured(sample: DataFrame, terms: list, usual: list[frozenset[str]]) -> pd.DataFrame:
+    """Features and label of each sampled text, and of its misspelled form if it has hits: two rows a text at most.
+    ``usual``: ordinary words for either half of the sample."""
+
+    def measure(frames):
+        known = [Hits(Lexicon(terms), u) for u in usual]
+        for f in frames:
+            rows = []
+            for t, y, half in zip(f["text"], f["toxic"], f["half"], strict=True):
+                words = t.lower().split()
+                for form in (words, misspelled(words, known[half])):
+                    if form is not None:
+                        rows.append((*features(form, known[half]), int(bool(y))))
+            yield pd.DataFrame(rows, columns=["a", "b", "c", "y"])
 
-    seen = measured(terms)
-    own = needed(seen.loc[seen["y"] == 1, "met"], len(terms))
-    if len(own) < len(terms):
-        terms = [terms[i] for i in own]
-        seen = measured(terms)
-    return Model(terms, fit_weights(seen[["a", "b", "c"]].to_numpy(float), seen["y"].to_numpy(float)))
+    return sample.mapInPandas(measure, "a double, b double, c double, y int").toPandas()
 
 
 def needed(met: pd.Series, n_terms: int) -> list[int]:
@@ -314,9 +395,9 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text: str = "te
     """(doc_id, held_out, score, predicted)."""
 
     def work(batches):
-        hits = Hits(Lexicon(model.terms))
+        hits = model.hits()
         for b in batches:
-            scores = model.score(np.array([features(t or "", hits) for t in b.column(2).to_pylist()], float).reshape(-1, 3))
+            scores = model.score(np.array([features((t or "").lower().split(), hits) for t in b.column(2).to_pylist()], float).reshape(-1, 3))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(scores), pa.array((scores >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
     return docs.select(F.col(id_col).alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text).cast("string").alias("text")).mapInArrow(work, f"doc_id {docs.schema[id_col].dataType.simpleString()}, held_out boolean, score double, predicted int")
@@ -326,10 +407,10 @@ def without_toxic(docs: DataFrame, model: Model, text: str = "text") -> DataFram
     """The rows whose text is predicted clean, with all their columns."""
 
     def keep(batches):
-        hits = Hits(Lexicon(model.terms))
+        hits = model.hits()
         for b in batches:
             texts = b.column(b.schema.get_field_index(text)).to_pylist()
-            scores = model.score(np.array([features(t or "", hits) for t in texts], float).reshape(-1, 3))
+            scores = model.score(np.array([features((t or "").lower().split(), hits) for t in texts], float).reshape(-1, 3))
             yield b.filter(pa.array(scores < 0.5))
 
     return docs.mapInArrow(keep, docs.schema)

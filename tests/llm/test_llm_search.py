@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import struct
+import zlib
 
 import numpy as np
 import pytest
@@ -242,9 +243,9 @@ def test_automaton_equals_edit_distance():
 
 def test_quotation_counts_less():
     hits = toxicity.Hits(toxicity.Lexicon([("idiot", False, 4.0)]))
-    abuse = toxicity.features("you are an idiot and that is all there is to it", hits)
-    quote = toxicity.features('they found the word "idiot" in the old letter', hits)
-    typo = toxicity.features("what an idiiot", hits)
+    abuse = toxicity.features("you are an idiot and that is all there is to it".split(), hits)
+    quote = toxicity.features('they found the word "idiot" in the old letter'.split(), hits)
+    typo = toxicity.features("what an idiiot".split(), hits)
     assert abuse == (4.0, 0.0, 0.0) and quote == (0.0, 0.0, 4.0) and typo == (0.0, 4.0, 0.0)
 
 
@@ -255,6 +256,56 @@ def test_toxicity_held_out(spark):
     assert sum(toxic) >= 0.85 * len(toxic) and sum(clean) <= 0.01 * len(clean)
 
 
+def test_misspelled_terms_raise_the_fitted_score(spark):
+    rng = np.random.default_rng(3)
+    vocabulary = ["".join(rng.choice(list("abcdefghiklmnoprstu"), 7)) for _ in range(400)]
+    text = lambda extra: " ".join([*rng.choice(vocabulary, 40), *extra])
+    # A stem with rare inflections, a whole word, and a clean word one letter from that.
+    endings = ["a", "be", "cam", "do", "era", "fim", "gol"]
+    rows = [(i, text(["grobian"] if i % 10 == 0 else ["zentral" + endings[i // 10 % 7]] if i % 10 == 5 else ["probian"]), int(i % 5 == 0)) for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, toxic int")
+    model = toxicity.fit(docs, docs.select("doc_id", "toxic"))
+    told = {t: s for t, s, _ in model.terms}
+    assert told["grobian"] == toxicity.WORD and any(s == toxicity.STEM and "zentral".startswith(t) for t, s in told.items())
+    assert model.weights[2] > 0.3 and "probian" in model.ordinary
+    asked = ["plain words here", "what a grobian", "what a grobxan", "what a probian", "zentralcam stands here", "zenxralcam stands here"]
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(spark.createDataFrame(list(enumerate(asked)), "doc_id bigint, text string"), model).collect()}
+    assert got[1] > got[2] > got[0] and got[3] == got[0] and got[4] > got[5] > got[0]
+
+
+def brute_score(text, model):
+    """The score by edit distances to every term, without an automaton."""
+    words = (text or "").lower().split()
+    sums = [0.0, 0.0, 0.0]
+    for i, word in enumerate(words):
+        core, best = toxicity.bare(word), None
+        for at, (term, kind, _) in enumerate(model.terms):
+            if kind == toxicity.STEM:
+                edits = 0 if core.startswith(term) else 99
+            else:
+                edits = levenshtein(core, term) if abs(len(core) - len(term)) <= 2 else 99
+                edits = edits if edits <= toxicity.edits_for(term, kind) else 99
+            if edits < 99 and (best is None or (edits, at) < best):
+                best = (edits, at)
+        if best and not (best[0] and core in model.ordinary):
+            sums[2 if toxicity.quoted(words, i) else 1 if best[0] else 0] += model.terms[best[1]][2]
+    z = model.weights[0] + sum(w * min(x, 8.0) for w, x in zip(model.weights[1:], sums, strict=True))
+    return 1 / (1 + np.exp(-z))
+
+
+def test_query_scores_equal_brute_force(spark, sf):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    model = toxicity.fit(docs, labels)
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    rows = {r["doc_id"]: r for r in registry.op6_toxicity_automata(spark, "/root/testdata/sf0.01").collect()}
+    assert len(rows) == docs.count()
+    some = sorted(texts)[::6]
+    assert sum(len(texts[i] or "") for i in some) > 100_000
+    for i in some:
+        want = brute_score(texts[i], model)
+        assert abs(rows[i]["score"] - want) < 1e-9 and rows[i]["predicted"] == int(rows[i]["score"] >= 0.5) and rows[i]["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0)
+
+
 def test_toxicity_edges(spark):
     docs = spark.createDataFrame([(1, None, "x"), (2, "", "x"), (2, "fine text", "x"), (None, "idiot " * 50_000, "x")], "doc_id bigint, text string, score string")
     labels = spark.createDataFrame([], "doc_id bigint, quality int, toxic int")
