@@ -2,10 +2,13 @@
 
 A text's fingerprint has a bit set where more than half of its shingle hashes have it. Distinct fingerprints are joined
 with themselves: node pairs of their binary trie are walked together from the root, differing bits add up, and a pair is
-dropped when they exceed the budget. To spread the walk, the bits are cut into budget + 1 runs; two fingerprints within
-the budget agree on one run at least, so each run's value is the root of a subtrie of its own. A run value that too many
-fingerprints share is cut again over the bits that are left, down to subtries of some thousands; nothing is capped. A
-task gives a forest of its links, not all pairs, and connected components come from alternating star contractions.
+dropped when they exceed the budget. To spread the walk there are budget + 1 tries, each of which begins with another run
+of the bits; two fingerprints within the budget agree on one run at least, so in that run's trie no pair of different
+nodes need be followed as long as the run lasts. The first few levels, as many as leave about ``ROOT`` fingerprints under
+a node, are thus plain prefixes, whose subtries are dealt to the tasks and walked there: so a fingerprint goes to
+budget + 1 subtries, whatever the number of all. A prefix that too many fingerprints share is extended to its whole run,
+then cut again over the bits that are left, down to subtries of some thousands; nothing is capped. A task gives a forest
+of its links, not all pairs, and connected components come from alternating star contractions.
 
 Copies of a fingerprint are counted before anything is joined, so a group of copies is one fingerprint. Only ids and
 fingerprints are shuffled, never texts.
@@ -17,6 +20,9 @@ smallest other id; an empty table gives an empty result; other columns don't tra
 
 from __future__ import annotations
 
+import math
+from collections import Counter
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -28,10 +34,10 @@ from .common import settle
 from .overlap import similar_links, text_key
 
 BUDGET, SHINGLE, SEED = 2, 3, 42
-#: A run value with more fingerprints than this is cut again, and so many times at most.
-SUBTRIE, CUTS = 4096, 3
+#: Fingerprints under a root, about; a root with more than SUBTRIE is cut again, and so many times at most.
+ROOT, SUBTRIE, CUTS = 1024, 4096, 4
 #: Node pairs walked at once, and most member pairs of a leaf.
-PAIRS_AT_ONCE, LEAF = 400_000, 256
+PAIRS_AT_ONCE, LEAF = 400_000, 64
 #: Rows of two equal fingerprints that are compared at once.
 BLOCK = 512
 
@@ -110,11 +116,11 @@ def _halves(pair: np.ndarray) -> list[np.ndarray]:
     return [np.array([x], np.int64) for x in ((a0, m, b0, b1, d), (m, a1, b0, b1, d))]
 
 
-def trie_pairs(values: np.ndarray, budget: int):
+def trie_pairs(values: np.ndarray, budget: int, counts: Counter | None = None):
     """Pairs of indices into sorted unsigned values that differ in at most ``budget`` bits, in arrays. Node pairs are
     ranges of the values; those of one level are walked together, a bounded number at once. Node pairs with few members
-    are leaves, whose members are compared."""
-    n = len(values)
+    are leaves, whose members are compared. ``counts`` adds up node pairs walked and pruned, and member pairs compared."""
+    n, counts = len(values), Counter() if counts is None else counts
     shifts = [s for s in range(63, -1, -1) if 0 < int(((values >> np.uint64(s)) & np.uint64(1)).sum()) < n]
     ones = {s: np.concatenate([[0], np.cumsum((values >> np.uint64(s)) & np.uint64(1)).astype(np.int64)]) for s in shifts}
     stack = [(0, np.array([[0, n, 0, n, 0]], np.int64))]
@@ -127,12 +133,14 @@ def trie_pairs(values: np.ndarray, budget: int):
             continue
         if leaf.any():
             i, j = _crossed(at[leaf])
+            counts["compared"] += len(i)
             near = np.bitwise_count(values[i] ^ values[j]) <= budget
             if near.any():
                 yield i[near], j[near]
             at = at[~leaf]
         if not len(at):
             continue
+        counts["walked"] += len(at)
         c = ones[shifts[depth]]
         a0, a1, b0, b1, d = at.T
         am, bm = a1 - (c[a1] - c[a0]), b1 - (c[b1] - c[b0])
@@ -140,7 +148,9 @@ def trie_pairs(values: np.ndarray, budget: int):
         parts = [(a0, am, b0, bm, d), (am, a1, bm, b1, d), (a0, am, bm, b1, d + 1)]
         down = [np.stack(p, 1) for p in parts] + [np.stack((am, a1, b0, bm, d + 1), 1)[~same]]
         down = np.concatenate(down)
-        keep = (down[:, 1] > down[:, 0]) & (down[:, 3] > down[:, 2]) & (down[:, 4] <= budget)
+        there = (down[:, 1] > down[:, 0]) & (down[:, 3] > down[:, 2])
+        keep = there & (down[:, 4] <= budget)
+        counts["pruned"] += int(there.sum() - keep.sum())
         stack.append((depth + 1, down[keep]))
 
 
@@ -211,16 +221,28 @@ def _signed(mask: int) -> int:
     return mask - (1 << 64) if mask >> 63 else mask
 
 
-def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64) -> DataFrame:
+def first_cuts(n: int, budget: int, root: int) -> tuple[list[int], dict[int, list[int]]]:
+    """Masks of the tries' roots, deep enough for about ``root`` of n fingerprints under each, and the masks that follow
+    where one is crowded. Few fingerprints are one trie."""
+    deep = max(0, math.ceil(math.log2(max(n, 1) / root)))
+    runs = [part.tolist() for part in np.array_split(np.arange(63, -1, -1), budget + 1)]
+    mask = lambda bits: sum(1 << b for b in bits)
+    if not deep:
+        return [0], {0: [mask(run) for run in runs]}
+    return [mask(run[:deep]) for run in runs], {mask(run[:deep]): [mask(run)] for run in runs}
+
+
+def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64, root: int | None = None) -> DataFrame:
     """(a, b), a < b: a spanning forest, over nodes, of the links within every subtrie. ``prints`` has fp, check and node;
     two rows link when their fps differ in at most ``budget`` bits and their checks in at most ``check_budget``."""
+    begin, follow = first_cuts(prints.agg(F.approx_count_distinct("fp")).first()[0], budget, root or ROOT)
     masks = {0}
     # Rows of one fp are never parted by a cut, so subtries are cut by their distinct fps: one row of each counts.
     first = F.row_number().over(Window.partitionBy("fp").orderBy("node")) == 1
     rows = prints.select("fp", "check", "node", F.lit(0).cast("long").alias("mask"), first.cast("int").alias("first"))
     ready = []
     for cut in range(CUTS + 1):
-        options = {m: _runs(m, budget) for m in masks}
+        options = {0: begin} if cut == 0 else follow if cut == 1 else {m: _runs(m, budget) for m in masks}
         masks = {x for xs in options.values() for x in xs}
         choice: Column = F.array().cast("array<bigint>")
         for m, xs in options.items():
@@ -342,7 +364,8 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
     edges = None
     for t in range(TURNS):
         stars, rest = same_prints(reps.select(F.col(f"fp{t}").alias("fp"), "check", "node"))
-        both = stars.union(links(rest, WORD_BUDGET, FIVE_BUDGET))
+        # Six tries of a budget of five bits prune little below their roots, which are therefore small.
+        both = stars.union(links(rest, WORD_BUDGET, FIVE_BUDGET, root=ROOT // 16))
         edges = both if edges is None else edges.union(both)
     edges = settle(edges, "near")
     roots = components(edges.union(similar_links(texts.filter("doc_id IS NOT NULL"), components, edges)))

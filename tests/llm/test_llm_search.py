@@ -4,6 +4,7 @@ import base64
 import hashlib
 import struct
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -112,7 +113,8 @@ def brute_components(fps):
 
 
 def test_near_duplicates_equal_brute_force(spark, monkeypatch):
-    monkeypatch.setattr(simhash, "SUBTRIE", 8)  # so that crowded runs are cut again
+    monkeypatch.setattr(simhash, "ROOT", 4)
+    monkeypatch.setattr(simhash, "SUBTRIE", 8)  # so that crowded prefixes are cut again
     rng = np.random.default_rng(2)
     words = [f"w{i}" for i in range(400)]
     bases = [list(rng.choice(words, 120)) for _ in range(6)]
@@ -132,6 +134,32 @@ def test_near_duplicates_equal_brute_force(spark, monkeypatch):
     assert simhash.near_duplicates(frame.limit(0)).count() == 0
 
 
+def test_trie_walk_prunes_on_documents(spark):
+    """Fingerprints of the documents: the links are those of all pairs, and come from walked and pruned node pairs."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    prints = simhash.fingerprints(docs)
+    fps = np.unique(np.array([r["fp"] % 2**64 for r in prints.collect()], np.uint64))
+    near = lambda a, b: bin(int(a) ^ int(b)).count("1") <= 2
+    want = {(i, j) for i in range(len(fps)) for j in np.flatnonzero(np.bitwise_count(fps[i] ^ fps[i + 1 :]) <= 2) + i + 1}
+    starts, _ = simhash.first_cuts(len(fps), 2, 128)
+    got, counts = set(), Counter()
+    assert len(starts) == 3
+    for mask in starts:
+        value = fps & np.uint64(mask)
+        for v in np.unique(value):
+            at = np.flatnonzero(value == v)
+            got |= {(int(at[a]), int(at[b])) for i, j in simhash.trie_pairs(fps[at], 2, counts) for a, b in zip(i, j, strict=True)}
+    assert got == want and all(near(fps[i], fps[j]) for i, j in got)
+    assert counts["walked"] > 500 and counts["pruned"] > 500 and counts["compared"] < 3 * len(fps) ** 2 / 2
+
+
+def test_fingerprints_of_very_long_texts(spark):
+    long_text = " ".join(f"w{i % 5000}" for i in range(400_000))
+    frame = spark.createDataFrame([(1, long_text, "x"), (2, long_text + " end", "x"), (3, "x" * 2_000_000, "x"), (None, long_text, "x")], "doc_id bigint, text string, component_id string")
+    got = {r["doc_id"]: r for r in simhash.near_duplicates(frame).collect()}
+    assert got[1]["fp"] % 2**64 == simhash.simhash(long_text) and got[2]["component_id"] == got[1]["component_id"] == 1 and got[3]["component_id"] == 3
+
+
 def test_drop_copies(spark):
     rng = np.random.default_rng(4)
     words = [f"w{i}" for i in range(3000)]
