@@ -12,8 +12,10 @@ and text don't travel. Sequences are padded to ``length`` by whoever writes them
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
+from bisect import bisect_right, insort
 from dataclasses import dataclass, field
 from functools import lru_cache
 
@@ -32,7 +34,10 @@ from .common import settle
 LENGTH, OPEN_WINDOWS, FAN, CLOSING_ID = 4096, 64, 32, 2
 #: Words cut into pieces at once.
 WORDS = 50_000
-# Fixed value: the piece pattern of the word tokenizer, and the line feed that stands between words.
+# The word tokenizer's steps and piece pattern as its file states them; the pattern as used here, with the
+# line feed that stands between words.
+RULES = (["NFC", "Replace", "Lowercase"], ["Split", "ByteLevel"])
+SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+|\n").findall
 #: Words for the library: with characters from U+0250 on, or what may begin an added token.
 ODD = re.compile(rb"[\xca-\xff]|\xc9[\x90-\xbf]|<\|")
@@ -46,29 +51,35 @@ class Window:
 
 
 class OnlinePacker:
-    """Best fit into at most ``windows`` open windows."""
+    """Best fit into at most ``windows`` open windows, which are kept in the order of what they hold, so that placing an
+    item takes a binary search."""
 
     def __init__(self, length: int = LENGTH, windows: int = OPEN_WINDOWS):
         self.length, self.windows = length, windows
-        self.open: list[Window] = []
+        self.order: list[tuple[int, int, Window]] = []  # (used, -number, window)
         self.begun = 0
 
+    @property
+    def open(self) -> list[Window]:
+        return [w for _, _, w in self.order]
+
     def put(self, size: int, item) -> list[Window]:
         """Places an item; gives the windows that are done: one emitted to make room, one that the item filled."""
         done = []
-        best = max((w for w in self.open if w.used + size <= self.length), key=lambda w: w.used, default=None)
-        if best is None:
-            if len(self.open) >= self.windows and size < self.length:
-                done.append(max(self.open, key=lambda w: w.used))
-                self.open.remove(done[0])
+        at = bisect_right(self.order, self.length - size, key=lambda x: x[0]) - 1  # the fullest that it fits
+        if at >= 0:
+            best = self.order.pop(at)[2]
+        else:
+            if len(self.order) >= self.windows and size < self.length:
+                done.append(self.order.pop()[2])
             best = Window(self.begun)
             self.begun += 1
-            self.open.append(best)
         best.held.append((item, best.used))
         best.used += size
         if best.used == self.length:
-            self.open.remove(best)
             done.append(best)
+        else:
+            insort(self.order, (best.used, -best.number, best))
         return done
 
 
@@ -83,6 +94,16 @@ def library(path: str):
     return tokenizer
 
 
+@lru_cache(maxsize=4)
+def check_rules(path: str) -> None:
+    """The rules by which words are lowered and cut here must be those of the tokenizer file."""
+    with open(path, encoding="utf-8") as f:
+        told = json.load(f)
+    steps = [told[k][n] if told.get(k) and n in told[k] else [] for k, n in (("normalizer", "normalizers"), ("pre_tokenizer", "pretokenizers"))]
+    if tuple([x["type"] for x in part] for part in steps) != RULES or steps[1][0]["pattern"] != {"Regex": SPLIT}:
+        raise ValueError(f"{path} lowers or cuts words by other rules than this encoder")
+
+
 class WordEncoder:
     """Ids of words that are free of ASCII white space, as the tokenizers library gives them. Texts are cut at ASCII white
     space, which the tokenizer drops, so the ids of the words end to end are those of the text. Words of characters below
@@ -90,6 +111,7 @@ class WordEncoder:
     words, and those that may hold an added token, go through the library itself."""
 
     def __init__(self, path: str, limit: int = CACHE):
+        check_rules(path)
         self.tokenizer = library(path)
         model = pair_index(path)
         self.pieces = PieceCache(lambda pieces: model.encode([p.encode() for p in pieces]), limit)
@@ -182,13 +204,10 @@ def _merger(step: int, last: bool, length: int, windows: int):
         done = []
         for i, size in enumerate(rows["length"].tolist()):
             done += packer.put(size, i)
-        for w in [*done, *packer.open]:
+        left = packer.open  # by rising fill; all but the emptiest windows are full enough to go
+        for w, ends in [*((w, True) for w in done), *((w, last or i >= windows) for i, w in enumerate(left))]:
             for i, at in w.held:
-                sequence[i], offset[i], closed[i] = (step << 56) + (task << 32) + w.number, at, last or w not in packer.open
-        if not last:  # all but the emptiest windows are full enough to go
-            for w in sorted(packer.open, key=lambda w: -w.used)[: max(0, len(packer.open) - windows)]:
-                for i, _ in w.held:
-                    closed[i] = True
+                sequence[i], offset[i], closed[i] = (step << 56) + (task << 32) + w.number, at, ends
         return rows.assign(task=task, sequence_id=sequence, offset=offset, closed=closed)
 
     return merge

@@ -1,6 +1,7 @@
 """Quality rules, license scans, BPE, packing, chat: small fixtures against plain Python."""
 
 import hashlib
+import random
 import re
 import zlib
 from collections import Counter
@@ -143,6 +144,48 @@ def test_online_packer_keeps_its_bound():
     assert sorted(x for w in [*done, *packer.open] for x, _ in w.held) == list(range(10))
 
 
+def test_online_packer_takes_the_fullest_window_that_fits():
+    rng = random.Random(4)
+    packer, plain = packing.OnlinePacker(100, 8), []
+    for i in range(3000):
+        size = rng.randint(1, 100)
+        fits = [w[0] for w in plain if w[0] + size <= 100]
+        emitted = None
+        if fits:
+            used = max(fits)
+        else:
+            used = 0
+            if len(plain) == 8 and size < 100:
+                emitted = max(w[0] for w in plain)
+                plain.remove([emitted])
+            plain.append([0])
+        plain.remove([used])
+        if used + size < 100:
+            plain.append([used + size])
+        done = packer.put(size, i)
+        assert sorted(w.used for w in packer.open) == sorted(w[0] for w in plain)
+        assert [w.used for w in done] == [x for x in (emitted, 100 if used + size == 100 else None) if x is not None]
+
+
+def test_packing_rules_are_those_of_the_file(tmp_path):
+    path = registry.tokenizer_path("word_bpe_49k.json")
+    packing.check_rules(path)
+    other = tmp_path / "other.json"
+    other.write_text('{"normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}]}, "pre_tokenizer": null}')
+    with pytest.raises(ValueError, match="other rules"):
+        packing.check_rules(str(other))
+
+
+def test_clashing_names_do_not_travel(spark):
+    """Columns named like results; packing and encoding give their own."""
+    rows = [(1, "some words here", 7, 9, "x"), (2, None, 7, 9, "x"), (2, "again", 7, 9, "x")]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string, n_tokens bigint, length bigint, ids_sha256 string")
+    packed = packing.pack(frame, registry.tokenizer_path("word_bpe_49k.json"))
+    assert packed.columns == ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"] and sorted(r["doc_id"] for r in packed.collect()) == [1, 2, 2]
+    coded = bpe.encode_digests(frame, registry.tokenizer_path("byte_bpe_50k.json"))
+    assert sorted(coded.columns) == sorted(["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]) and all(r["ids_sha256"] != "x" for r in coded.collect())
+
+
 CONV = "conv_id bigint, turn bigint, role string, text string, tree string"
 
 
