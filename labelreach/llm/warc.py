@@ -6,8 +6,10 @@ rows (archive, content binary) of a Parquet table, which any store that Spark wr
 such rows, or files listed by spark.read.format("binaryFile").
 
 Payloads that occur more than once are written once: of equal payloads the one with the largest page_id is a response
-record, the others are revisit records that refer to it. Equality is by SHA-1; only ids and digests are shuffled for
-that, and the groups are pre-aggregated, so a payload borne by a third of all pages is no hot key for the bodies.
+record, the others are revisit records that refer to it. Equality is by SHA-1: ids and digests are shuffled and the
+groups pre-aggregated, which gives a written table of the revisits. Every page is first compressed to its response
+frame, in scan order; then the revisits are joined to the frames. The planner broadcasts their table where its files are
+below its limit, and nothing else moves; beyond that limit the compressed frames are shuffled, never the bodies.
 
 Defined cases: a null or empty payload is an empty one, equal to the other empty ones; a null page_id is always a
 response and takes no part in the choice; repeated rows get a record each, of the same type; a null url is written as
@@ -36,6 +38,8 @@ SKIPPABLE, FRAME = 0x184D2A5D, 0xFD2FB528
 ARCHIVE_BYTES = 8 << 20
 #: The dictionary is trained on so many pages at most, chosen by hash, of so many bytes each at most.
 SAMPLE_PAGES, SAMPLE_BYTES, DICTIONARY_BYTES = 400, 16 << 10, 64 << 10
+#: A payload of more than one page in so many is joined by broadcast: there are no more such payloads than this.
+HOT_PART = 10_000
 WHEN = "2000-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 HTTP = "HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {}\r\n\r\n"
@@ -60,16 +64,21 @@ def urn(page_id: int | None) -> str:
     return f"<urn:page:{'none' if page_id is None else page_id}>"
 
 
-def record(page_id: int | None, url: str | None, payload: bytes, refers_to: int | None, revisit: bool) -> bytes:
-    http = HTTP.format(len(payload)).encode()
-    block = http if revisit else http + payload
+def _record(kind: str, page_id: int | None, url: str | None, sha: str, block: bytes, more: list[str]) -> bytes:
     target = "".join(c if c.isprintable() and c != " " else "".join(f"%{b:02X}" for b in c.encode()) for c in url) if url else urn(page_id)[1:-1]
-    head = ["WARC/1.1", f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: {urn(page_id)}", f"WARC-Date: {WHEN}", f"WARC-Target-URI: {target}", f"WARC-Payload-Digest: sha1:{digest(payload)}", f"WARC-Block-Digest: sha1:{digest(block)}", "Content-Type: application/http;msgtype=response", f"Content-Length: {len(block)}"]
-    if revisit:
-        head += [f"WARC-Profile: {PROFILE}", f"WARC-Refers-To: {urn(refers_to)}"]
+    head = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: {urn(page_id)}", f"WARC-Date: {WHEN}", f"WARC-Target-URI: {target}", f"WARC-Payload-Digest: sha1:{sha}", f"WARC-Block-Digest: sha1:{digest(block)}", "Content-Type: application/http;msgtype=response", f"Content-Length: {len(block)}", *more]
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
 
+def response(page_id: int | None, url: str | None, payload: bytes) -> bytes:
+    return _record("response", page_id, url, digest(payload), HTTP.format(len(payload)).encode() + payload, [])
+
+
+def revisit(page_id: int, url: str | None, size: int, sha: str, refers_to: int) -> bytes:
+    """A record without the payload, of which the size and the SHA-1 in hex are told."""
+    return _record("revisit", page_id, url, base64.b32encode(bytes.fromhex(sha)).decode(), HTTP.format(size).encode(), [f"WARC-Profile: {PROFILE}", f"WARC-Refers-To: {urn(refers_to)}"])
+
+
 def archive_head(dictionary: bytes) -> bytes:
     return struct.pack("<II", SKIPPABLE, len(dictionary)) + dictionary if dictionary else b""
 
@@ -135,30 +144,62 @@ def frames(content: bytes):
         yield b"".join(parts)
 
 
-def choose_records(pages: DataFrame) -> DataFrame:
-    """Adds refers_to: the page_id of the response that a page's payload is written with; null for responses."""
-    named = pages.withColumn("_sha", F.sha1(F.coalesce("html", F.lit(""))))
-    slim = named.select("page_id", "_sha")
-    kept = slim.groupBy("_sha").agg(F.max("page_id").alias("_keep"), F.count("*").alias("_n")).filter("_n > 1").drop("_n")
-    revisits = slim.join(kept, "_sha").filter("page_id < _keep").groupBy("page_id", "_sha").agg(F.max("_keep").alias("refers_to"))
-    return named.join(revisits, ["page_id", "_sha"], "left").drop("_sha")
+def revisits(pages: DataFrame) -> DataFrame:
+    """(page_id, sha, refers_to): pages whose payload the response record of another page holds."""
+    slim = settle(pages.filter("page_id IS NOT NULL").select("page_id", F.sha1(F.coalesce(F.col("html").cast("string"), F.lit(""))).alias("sha")), "digests")
+    kept = settle(slim.groupBy("sha").agg(F.max("page_id").alias("refers_to"), F.count("*").alias("n")).filter("n > 1"), "repeated")
+    # Payloads of more than one page in HOT_PART: fewer than HOT_PART of them, whatever the table's size.
+    hot = F.broadcast(kept.filter(F.col("n") > slim.count() // HOT_PART).select("sha", "refers_to"))
+    often = slim.join(hot, "sha")
+    others = slim.join(hot, "sha", "left_anti").join(kept.select("sha", "refers_to").hint("merge"), "sha")
+    return often.unionByName(others).filter("page_id < refers_to").select("page_id", "sha", "refers_to").distinct()
+
+
+FRAMES = "page_id long, url string, bytes long, sha string, frame binary"
+
+
+def response_frames(pages: DataFrame, dictionary: bytes) -> DataFrame:
+    """(page_id, url, bytes, sha, frame): every page as a response record, compressed, in scan order."""
+    schema = StructType.fromDDL(FRAMES)
+    names, types = schema.fieldNames(), to_arrow_schema(schema).types
+
+    def work(batches):
+        press = compressor(dictionary)
+        for b in batches:
+            rows, held = [], 0
+            for page_id, url, html in zip(*[c.to_pylist() for c in b.columns], strict=True):
+                payload = (html or "").encode()
+                rows.append((page_id, url, len(payload), hashlib.sha1(payload).hexdigest(), press.compress(response(page_id, url, payload))))
+                held += len(rows[-1][-1])
+                if held > 4 << 20:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+                    rows, held = [], 0
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+
+    return pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html")).mapInArrow(work, schema)
+
+
+def compressor(dictionary: bytes) -> zstandard.ZstdCompressor:
+    return zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(dictionary) if dictionary else None)
 
 
 def write_archives(pages: DataFrame, dictionary: bytes, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
-    """(archive string, content binary) from page_id, url, html, refers_to."""
+    """(archive string, content binary) from page_id, url, html: a revisit record for each page whose payload another
+    page's response holds, a response record for each other one."""
+    chosen = response_frames(pages, dictionary).join(settle(revisits(pages), "revisits"), ["page_id", "sha"], "left")
 
     def work(batches):
         task, number = TaskContext.get().partitionId(), 0
-        trained = zstandard.ZstdCompressionDict(dictionary) if dictionary else None
-        press = zstandard.ZstdCompressor(level=3, dict_data=trained)
+        press = compressor(dictionary)
         parts, held = [archive_head(dictionary)], 0
 
         def row():
             return pa.RecordBatch.from_arrays([pa.array([f"pages-{task:06d}-{number:06d}.warc.zst"]), pa.array([b"".join(parts)], pa.binary())], names=["archive", "content"])
 
         for b in batches:
-            for page_id, url, html, refers_to in zip(*[c.to_pylist() for c in b.columns], strict=True):
-                parts.append(press.compress(record(page_id, url, (html or "").encode(), refers_to, refers_to is not None)))
+            for page_id, url, size, sha, frame, refers_to in zip(*[c.to_pylist() for c in b.columns], strict=True):
+                parts.append(frame if refers_to is None else press.compress(revisit(page_id, url, size, sha, refers_to)))
                 held += len(parts[-1])
                 if held >= archive_bytes:
                     yield row()
@@ -166,7 +207,7 @@ def write_archives(pages: DataFrame, dictionary: bytes, archive_bytes: int = ARC
         if held:
             yield row()
 
-    return pages.select("page_id", F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"), "refers_to").mapInArrow(work, "archive string, content binary")
+    return chosen.select("page_id", "url", "bytes", "sha", F.when(F.col("refers_to").isNull(), F.col("frame")).alias("frame"), "refers_to").mapInArrow(work, "archive string, content binary")
 
 
 RECORD = "archive string, page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long, error string"
@@ -208,7 +249,7 @@ def read_archives(archives: DataFrame, strict: bool = True, with_payload: bool =
 
 def archive_and_read(pages: DataFrame, with_payload: bool = True) -> DataFrame:
     """Writes all pages to archives in the shared folder and reads them back."""
-    archives = settle(write_archives(choose_records(pages.select("page_id", "url", "html")), train_dictionary(pages)), "archives")
+    archives = settle(write_archives(pages.select("page_id", "url", "html"), train_dictionary(pages)), "archives")
     return read_archives(archives, with_payload=with_payload)
 
 
