@@ -29,7 +29,7 @@ def brute_topk(vectors, k, every):
 def test_topk_equals_brute_force(spark, monkeypatch):
     monkeypatch.setattr(topk, "BLOCK_ROWS", 7)
     monkeypatch.setattr(topk, "GROUP_BLOCKS", 4)
-    monkeypatch.setattr(topk, "CHUNK_QUERIES", 5)
+    monkeypatch.setattr(topk, "CELLS", 3)
     monkeypatch.setattr(topk, "PILOT", 11)
     rng = np.random.default_rng(3)
     vectors = [(i, [float(np.float32(x)) for x in rng.normal(size=6).round(1)]) for i in range(120)]
@@ -57,6 +57,18 @@ def test_topk_prunes_blocks():
         assert [(-int(s), int(i)) for s, i in zip(search.scores[q], search.found[q], strict=True)] == want
 
 
+def test_topk_prunes_across_the_table(spark):
+    """Clustered vectors in any order: queries go to few groups and score a small part of the rows there."""
+    rng = np.random.default_rng(7)
+    centres = rng.normal(size=(60, 16))
+    vectors = [(i, (centres[i % 60] * 3 + 0.05 * rng.normal(size=16)).tolist()) for i in range(6000)]
+    frame = spark.createDataFrame(vectors, "vec_id bigint, embedding array<double>").repartition(5)
+    sent = topk.exact_topk(frame, F.col("vec_id") % 20 == 0, k=20, stats=True).first()
+    assert sent["scored"] < 0.35 * 300 * 6000
+    got = sorted(tuple(r) for r in topk.exact_topk(frame, F.col("vec_id") % 600 == 0, k=20).collect())
+    assert got == brute_topk(vectors, 20, 600)
+
+
 def test_sharding_law(spark):
     rows = [(i, f"t{i % 60}", 10 + i % 7) for i in range(600)] + [(i, "hot", 20) for i in range(600, 900)] + [(None, None, None), (5, "t5", 15), (5, "t5", 15)]
     frame = spark.createDataFrame(rows, "doc_id bigint, key string, size bigint").withColumn("h", F.xxhash64("key")).withColumn("slot", F.lit("own"))
@@ -347,7 +359,9 @@ def test_toxicity_edges(spark):
 PAGES = "page_id bigint, url string, html string, error string"
 
 
-def test_warc_round_trip(spark):
+@pytest.mark.parametrize("hot", [warc.HOT_PART, 5])
+def test_warc_round_trip(spark, monkeypatch, hot):
+    monkeypatch.setattr(warc, "HOT_PART", hot)  # 5: some repeated payloads are joined by shuffle
     pages = [(i, f"http://x/{i}", f"<p>{'body ' * 40}{i % 7}</p>", None) for i in range(60)] + [(60, None, None, None), (61, "http://x/ \n", "", None), (None, "u", "z", None), (62, "u", "é" * 200_000, None), (62, "u", "é" * 200_000, None)]
     got = warc.archive_and_read(spark.createDataFrame(pages, PAGES).repartition(3)).collect()
     assert len(got) == len(pages)
@@ -366,7 +380,7 @@ def test_warc_faults(spark):
     trained = zstandard.train_dictionary(4096, [f"<html>{i} some body text {i * 7}".encode() * 3 for i in range(300)]).as_bytes()
     press = zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(trained))
     head = warc.archive_head(trained)
-    good = warc.record(1, "u", b"hello", None, False)
+    good = warc.response(1, "u", b"hello")
     assert struct.unpack_from("<I", head)[0] == 0x184D2A5D
     ok = head + press.compress(good) + press.compress(good.replace(b"hello", b"hullo"))
     packed = warc.archive_head(zstandard.ZstdCompressor().compress(trained)) + press.compress(good)
