@@ -414,3 +414,61 @@ def test_pipeline_stages(spark, sf):
     kept = P.quality_stage(spark, first, sf).count()
     long_enough = sum(len((r["text"] or "").split()) >= 50 for r in first.collect())
     assert kept >= 0.95 * long_enough
+
+
+def test_sharding_query_columns(spark):
+    """Every column of the query over the documents, against values computed row by row."""
+    sf = "/root/testdata/sf0.01"
+    texts = {r["doc_id"]: (r["text"] or "").encode() for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = registry.op3_sampled_splitters(spark, sf).collect()
+    assert sorted(r["doc_id"] for r in rows) == sorted(texts)
+    assert all(r["size"] == len(texts[r["doc_id"]]) + 16 and r["text_crc32"] == zlib.crc32(texts[r["doc_id"]]) and r["law"] == "bytes" and r["grown_shard"] is None for r in rows)
+    shards = {}
+    for r in rows:
+        shards.setdefault(r["shard"], []).append(r)
+    assert sorted(shards) == list(range(40))
+    assert all(sorted(r["slot"] for r in part) == list(range(len(part))) for part in shards.values())
+    sums = [sum(r["size"] for r in part) for part in shards.values()]
+    largest = max(r["size"] for r in rows)
+    assert max(sums) - min(sums) <= 2 * largest + sum(sums) / 40 * 0.05
+
+
+def test_sharding_edges(spark):
+    """Equal texts beyond any share, a very long one, nulls, repeated rows, clashing columns and an empty table."""
+    rows = [(i, "same text " * 20, 5, 5) for i in range(400)] + [(1000, "x" * 300_000, 5, 5), (1001, None, 5, 5), (None, "", 5, 5), (1002, "twice", 5, 5), (1002, "twice", 5, 5)]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string, shard int, slot bigint")
+    sized = frame.withColumn("size", F.coalesce(F.octet_length("text"), F.lit(0)) + 16).withColumn("key", F.xxhash64("text"))
+    got = sharding.split_by_size(sized, "key", "doc_id", "size", shards=8).collect()
+    assert len(got) == len(rows)
+    used = {s: sorted(r["slot"] for r in got if r["shard"] == s) for s in {r["shard"] for r in got}}
+    assert all(slots == list(range(len(slots))) for slots in used.values()) and set(used) <= set(range(8))
+    assert len({r["shard"] for r in got if r["text"] == rows[0][1]}) > 1  # the overfull range is subdivided
+    assert sharding.split_by_size(sized.limit(0), "key", "doc_id", "size").count() == 0
+
+
+def test_pipeline_defined_cases(spark, tmp_path):
+    """Null, empty and very long texts, repeated rows, clashing columns and an empty table go through every stage."""
+    import corpus_pipeline as P
+    from labelreach.llm.common import settle
+
+    prose = " ".join(r["text"] for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").filter("lang = 'en'").orderBy("doc_id").limit(40).collect() if r["text"])
+    words = prose.split()
+    good = " ".join(words[:400])
+    schema = "doc_id bigint, text string, lang string, source string, n_chars bigint, kept boolean, score double, component_id bigint, length bigint"
+    texts = [(1, None), (2, ""), (3, good), (3, good), (4, good), (5, prose * 3), (None, " ".join(words[400:800])), (6, " ".join(words[800:1200]))]
+    docs = spark.createDataFrame([(i, t, None, None, 0, False, 9.0, 9, 9) for i, t in texts], schema)
+    spark.createDataFrame([(3, 1, 0), (None, 1, 1), (6, None, None)], "doc_id bigint, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    counts = []
+    for frame in (docs, docs.limit(0)):
+        for k, (_, stage) in enumerate(P.STAGES):
+            out = settle(stage(spark, frame, str(tmp_path)))
+            if k < len(P.STAGES) - 1:
+                assert out.columns == docs.columns
+                frame = out
+        counts.append(frame.count())
+        ids = [r["doc_id"] for r in out.collect()]
+        kept = [r["doc_id"] for r in frame.collect()]
+        assert set(ids) == set(kept)
+    assert counts[1] == 0 and kept == [] and ids == []
+    firsts = [r["doc_id"] for r in P.dedup_stage(spark, docs.filter("doc_id IN (3, 4)"), str(tmp_path)).collect()]
+    assert firsts == [3]
