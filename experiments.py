@@ -1,6 +1,6 @@
 """Runs the experiment workloads over the given tables and prints one JSON row for each measure.
 
-    python experiments.py [sf_dir] [distance|labels|memory|build|case ...]
+    python experiments.py [sf_dir] [distance|labels|memory|build ...]
 """
 
 import json
@@ -22,12 +22,12 @@ def main(sf_dir: str, chosen: list[str]) -> None:
     for name in chosen:
         for view in VIEWS[name]:
             g = graph(spark, sf_dir, view)
-            part = Options(core_budget_bytes=int(0.6 * 24 * g.edges.count()), max_layers=3)
+            part = Options(core_budget_bytes=12 * g.edges.count())
             run = {
                 "distance": lambda g=g, v=view, o=part: W.run_distance(g, LABELS[v], o),
                 "labels": lambda g=g, v=view, o=part: W.run_labels(g, LABELS[v], o),
                 "memory": lambda g=g, v=view: W.run_memory(g, LABELS[v]),
-                "build": lambda g=g: W.run_build(g, 7, fill_cap=400),
+                "build": lambda g=g: W.run_build(g, 7),
             }[name]
             for row in run():
                 print(json.dumps({"experiment": name, "view": view} | row), flush=True)

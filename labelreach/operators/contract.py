@@ -19,7 +19,12 @@ class Contracted:
     graph: LabelGraph
     up: DataFrame
     down: DataFrame
-    touched: DataFrame
+    merged: DataFrame
+
+    @property
+    def touched(self) -> DataFrame:
+        """Edges that are new or whose frontier changed."""
+        return self.merged.filter("changed").select("src", "dst")
 
 
 def incident(g: LabelGraph, mis: DataFrame) -> DataFrame:
@@ -28,8 +33,8 @@ def incident(g: LabelGraph, mis: DataFrame) -> DataFrame:
 
 
 def contract(g: LabelGraph, mis: DataFrame) -> Contracted:
-    """Without the set: shortcuts merged into what is left; the removed out- and in-edges; the edges that are new or whose
-    frontier changed. Vertices that lack in- or out-edges fall out of the join, their edges just go."""
+    """Without the set: shortcuts merged into what is left; the removed out- and in-edges; the merged edges with
+    a mark at those that are new or whose frontier changed. Vertices that lack in- or out-edges fall out of the join, their edges just go."""
     up = g.edges.join(mis.select(F.col("v").alias("src")), "src", "left_semi").select("src", "dst", "phi")
     down = g.edges.join(mis.select(F.col("v").alias("dst")), "dst", "left_semi").select("src", "dst", "phi")
     left = down.select(F.col("dst").alias("v"), F.col("src").alias("u"), F.col("phi").alias("p"))
@@ -41,7 +46,7 @@ def contract(g: LabelGraph, mis: DataFrame) -> Contracted:
     gathered = rows.groupBy("src", "dst").agg(minimal(F.collect_set("mask")).alias("phi"), F.array_sort(F.collect_set(F.when(F.col("old") == 1, F.col("mask")))).alias("was"))
     merged = gathered.select("src", "dst", "phi", (F.col("phi") != F.col("was")).alias("changed"))
     vertices = g.vertices.join(mis, "v", "left_anti")
-    return Contracted(LabelGraph(vertices, merged.select("src", "dst", "phi")), up, down, merged.filter("changed").select("src", "dst"))
+    return Contracted(LabelGraph(vertices, merged.select("src", "dst", "phi")), up, down, merged)
 
 
 def contract_one(g: LabelGraph, v: int) -> LabelGraph:

@@ -13,8 +13,8 @@ from pyspark.sql import functions as F
 from ..storage import settle
 from .graph import LabelGraph, both_ways, degrees
 
-#: A graph with fewer pairs is scanned in one task; the result is the same.
-ONE_TASK_PAIRS = 2_000_000
+#: What the scan in one task may hold: 16 bytes for each neighbour it may have to block. Beyond, rounds give the same set.
+ONE_TASK_BYTES = 16 << 20
 MAX_ROUNDS = 10_000
 
 
@@ -33,17 +33,18 @@ def orient(g: LabelGraph, rank: DataFrame) -> DataFrame:
     return ranked.select(F.when(first, F.col("v")).otherwise(F.col("nbr")).alias("a"), F.when(first, F.col("nbr")).otherwise(F.col("v")).alias("b"))
 
 
-def greedy_mis(g: LabelGraph, tie: str = "id", mode: str = "auto", fill_cap: int | None = None, seed: int = 0) -> DataFrame:
-    """(v): the greedy set. mode: rounds (distributed), forward (one task, messages to later neighbours) or auto by size.
-    ``fill_cap`` leaves out vertices whose contraction would give more shortcuts; the set stays independent."""
+def greedy_mis(g: LabelGraph, tie: str = "id", mode: str = "auto", fill_cap: int | None = None, seed: int = 0, edges: int | None = None) -> DataFrame:
+    """(v): the greedy set. mode: rounds (distributed), forward (one task, chosen vertices telling their neighbours) or auto
+    by the memory that a task would need. ``fill_cap`` leaves out vertices whose contraction would give more shortcuts; the
+    set stays independent. ``edges``: how many there are, if known."""
+    if mode == "forward" or (mode == "auto" and 32 * (g.edges.count() if edges is None else edges) <= ONE_TASK_BYTES):
+        return _forward(g, tie, fill_cap, seed)
     rank = settle(visit_rank(g, tie, seed), "rank")
     pairs = settle(orient(g, rank), "pairs")
-    allowed = degrees(g).filter(F.col("d_in") * F.col("d_out") <= fill_cap).select("v") if fill_cap is not None else rank.select("v")
+    allowed = rank.select("v")
     if fill_cap is not None:
-        allowed = settle(allowed, "allowed")
+        allowed = settle(degrees(g).filter(F.col("d_in") * F.col("d_out") <= fill_cap).select("v"), "allowed")
         pairs = pairs.join(allowed.select(F.col("v").alias("a")), "a", "left_semi").join(allowed.select(F.col("v").alias("b")), "b", "left_semi").select("a", "b")
-    if mode == "forward" or (mode == "auto" and pairs.count() <= ONE_TASK_PAIRS):
-        return _forward(pairs, rank, allowed)
     return _rounds(pairs, allowed)
 
 
@@ -74,25 +75,29 @@ def _rounds(pairs: DataFrame, vertices: DataFrame) -> DataFrame:
     return settle(out, "mis")
 
 
-def _forward(pairs: DataFrame, rank: DataFrame, allowed: DataFrame) -> DataFrame:
-    """The scan itself: vertices in order, each chosen one telling its later neighbours. For graphs within one task."""
-    order = rank.join(allowed, "v", "left_semi").select("rank", "v", F.lit(None).cast("bigint").alias("b"))
-    messages = pairs.join(rank.withColumnRenamed("v", "a"), "a").select("rank", F.col("a").alias("v"), "b")
+def _forward(g: LabelGraph, tie: str, fill_cap: int | None, seed: int) -> DataFrame:
+    """The scan itself, in one job: vertices in order with their neighbours, each chosen one blocking these. For graphs
+    within one task's memory."""
+    one, zero = F.lit(1).cast("bigint"), F.lit(0).cast("bigint")
+    ends = g.edges.select(F.col("src").alias("v"), F.col("dst").alias("nbr"), zero.alias("i"), one.alias("o")).union(g.edges.select("dst", "src", one, zero))
+    own = ends.groupBy("v").agg(F.collect_set("nbr").alias("nbrs"), F.sum("i").alias("i"), F.sum("o").alias("o"))
+    rows = g.vertices.join(own, "v", "left").withColumn("deg", F.coalesce(F.size("nbrs"), F.lit(0)))
+    if fill_cap is not None:
+        rows = rows.filter(F.coalesce(F.col("i") * F.col("o"), zero) <= fill_cap)
+    mix = F.xxhash64("v", F.lit(seed))
+    order = {"id": ["deg", "v"], "hash": ["deg", mix, "v"], "random": [mix, "v"]}[tie]
 
     def scan(batches):
         blocked: set[int] = set()
         for batch in batches:
             chosen = []
-            for v, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for v, nbrs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 if v not in blocked:
-                    if b is None:
-                        chosen.append(v)
-                    else:
-                        blocked.add(b)
+                    chosen.append(v)
+                    blocked.update(nbrs or ())
             yield pa.RecordBatch.from_arrays([pa.array(chosen, pa.int64())], names=["v"])
 
-    one = order.union(messages).repartition(1).sortWithinPartitions("rank", F.col("b").asc_nulls_first())
-    return settle(one.select("v", "b").mapInArrow(scan, "v bigint"), "mis")
+    return settle(rows.repartition(1).sortWithinPartitions(*order).select("v", "nbrs").mapInArrow(scan, "v bigint"), "mis")
 
 
 def mis_violations(g: LabelGraph, mis: DataFrame) -> DataFrame:

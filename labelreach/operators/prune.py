@@ -8,28 +8,51 @@ goes, so rounds end. Deletions make no new candidates, so triangles are found on
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.masks import covers, cross, merge_agg
-from ..storage import settle
+from ..storage import settle, settle_measured
 from .graph import LabelGraph, degrees, ego
+from .independent import ONE_TASK_BYTES
 
-MAX_ROUNDS = 1000
-
+#: What a detour takes in a task that settles all of them.
+WAY_BYTES = 256
 
 def triangles(g: LabelGraph, targets: DataFrame | None = None, touched: DataFrame | None = None) -> DataFrame:
     """(u, v, w, over, phi): edges u-v of ``targets`` (or all) with a detour over w; ``over`` is the detour's frontier.
-    With ``touched``, those triangles only that have a touched edge."""
-    e = g.edges.select("src", "dst", "phi", F.lit(True).alias("hot"))
+    With ``touched``, those triangles only that have a touched edge: the search begins at these, in each of the three
+    places that they may have. A pair of ends is completed from the one with fewer edges, so a hub is expanded only where
+    its partner is a greater one."""
+    e = g.edges.select("src", "dst", "phi")
+    out = e.groupBy(F.col("src").alias("x")).agg(F.count("*").alias("n"))
+    into = e.groupBy(F.col("dst").alias("x")).agg(F.count("*").alias("n"))
+    if touched is None:
+        begun = [((e if targets is None else targets).select(F.col("src").alias("a"), F.col("dst").alias("b")), "goal")]
+    else:
+        begun = [(touched.select(F.col("src").alias("a"), F.col("dst").alias("b")), role) for role in ("goal", "first", "second")]
+    # A known edge a-b and a third vertex x: as the goal over x, as the first leg to x, as the second leg from x.
+    sides = {"goal": (out, into), "first": (out, out), "second": (into, into)}
+    rows = None
+    for pairs, role in begun:
+        at_a, at_b = sides[role]
+        sized = pairs.join(at_a.select(F.col("x").alias("a"), F.col("n").alias("na")), "a").join(at_b.select(F.col("x").alias("b"), F.col("n").alias("nb")), "b")
+        from_a = F.col("na") <= F.col("nb")
+        forward = F.when(from_a, at_a is out).otherwise(at_b is out)
+        part = sized.select("a", "b", F.lit(role).alias("role"), F.when(from_a, F.col("a")).otherwise(F.col("b")).alias("key"), forward.alias("forward"))
+        rows = part if rows is None else rows.union(part)
+    near = e.select(F.col("src").alias("key"), F.lit(True).alias("forward"), F.col("dst").alias("x")).union(e.select("dst", F.lit(False), "src"))
+    found = rows.join(near, ["key", "forward"]).filter("x <> a AND x <> b")
+    pick = lambda goal, first, second, name: F.when(F.col("role") == "goal", F.col(goal)).when(F.col("role") == "first", F.col(first)).otherwise(F.col(second)).alias(name)
+    triples = found.select(pick("a", "a", "x", "u"), pick("b", "x", "b", "v"), pick("x", "b", "a", "w"))
     if touched is not None:
-        e = g.edges.join(touched.select("src", "dst", F.lit(True).alias("hot")), ["src", "dst"], "left").select("src", "dst", "phi", F.coalesce("hot", F.lit(False)).alias("hot"))
+        triples = triples.distinct()
+    leg = lambda x, y, name: e.select(F.col("src").alias(x), F.col("dst").alias(y), F.col("phi").alias(name))
+    whole = triples.join(leg("u", "w", "p"), ["u", "w"]).join(leg("w", "v", "q"), ["w", "v"])
     goal = e if targets is None else e.join(targets.select("src", "dst"), ["src", "dst"], "left_semi")
-    first = e.select(F.col("src").alias("u"), F.col("dst").alias("w"), F.col("phi").alias("p"), F.col("hot").alias("h1"))
-    second = e.select(F.col("src").alias("w"), F.col("dst").alias("v"), F.col("phi").alias("q"), F.col("hot").alias("h2"))
-    wedge = first.join(second, "w").filter("u <> v")
-    goal = goal.select(F.col("src").alias("u"), F.col("dst").alias("v"), "phi", "hot")
-    return wedge.join(goal, ["u", "v"]).filter("h1 OR h2 OR hot").select("u", "v", "w", cross(F.col("p"), F.col("q")).alias("over"), "phi")
+    return whole.join(goal.select(F.col("src").alias("u"), F.col("dst").alias("v"), "phi"), ["u", "v"]).select("u", "v", "w", cross(F.col("p"), F.col("q")).alias("over"), "phi")
 
 
 def detours(g: LabelGraph, targets: DataFrame | None = None, touched: DataFrame | None = None) -> DataFrame:
@@ -56,9 +79,37 @@ def _key(order: str, src: str, dst: str):
     return F.struct(F.col(src).alias("x"), F.col(dst).alias("y")) if order == "id" else F.struct(F.xxhash64(src, dst).alias("h"), F.col(src).alias("x"), F.col(dst).alias("y"))
 
 
-def prune(g: LabelGraph, order: str = "hash", touched: DataFrame | None = None, detour: str = "single", rounds: int | None = None) -> tuple[LabelGraph, DataFrame]:
+def _rounds_in_task(ways: DataFrame, order: str, rounds: int | None) -> DataFrame:
+    """(src, dst, round): the rounds over detours (u, v, w) that fit one task."""
+    mixed = (lambda x, y: F.xxhash64(x, y)) if order == "hash" else (lambda x, y: F.lit(0).cast("bigint"))
+    rows = ways.select(mixed("u", "v").alias("g"), "u", "v", mixed("u", "w").alias("a"), "w", mixed("w", "v").alias("b"))
+
+    def work(batches):
+        table = np.concatenate([np.zeros((6, 0), np.int64), *[np.stack([b.column(i).to_numpy() for i in range(6)]) for b in batches]], 1)
+        g, u, v, a, w, b = table
+        keys, rank = np.unique(np.concatenate([np.stack([g, u, v], 1), np.stack([a, u, w], 1), np.stack([b, w, v], 1)]), axis=0, return_inverse=True)
+        goal, first, second = rank.reshape(3, -1)
+        alive, dead, doomed, number, nth = np.ones(len(goal), bool), np.zeros(len(keys), bool), [], [], 0
+        while alive.any() and (rounds is None or nth < rounds):
+            nth += 1
+            candidate = np.zeros(len(keys), bool)
+            candidate[goal[alive]] = True
+            usable = alive & (~candidate[first] | (first > goal)) & (~candidate[second] | (second > goal))
+            gone = np.unique(goal[usable])
+            dead[gone] = True
+            doomed.append(gone)
+            number.append(np.full(len(gone), nth, np.int32))
+            alive &= ~(dead[goal] | dead[first] | dead[second])
+        at = np.concatenate([np.zeros(0, np.int64), *doomed])
+        yield pa.RecordBatch.from_arrays([pa.array(keys[at, 1]), pa.array(keys[at, 2]), pa.array(np.concatenate([np.zeros(0, np.int32), *number]))], names=["src", "dst", "round"])
+
+    return rows.repartition(1).mapInArrow(work, "src bigint, dst bigint, round int")
+
+
+def prune(g: LabelGraph, order: str = "hash", touched: DataFrame | None = None, detour: str = "single", rounds: int | None = None, mode: str = "auto") -> tuple[LabelGraph, DataFrame]:
     """The pruned graph and what was deleted (src, dst, round). order: id or hash. detour: single, or pooled, where the
-    detours over several vertices cover an edge together. touched: search only near these edges."""
+    detours over several vertices cover an edge together. touched: search only near these edges. mode: rounds (joins) or
+    auto, where detours within one task's memory are settled there; both delete the same edges."""
     pooled = detour == "pooled"
     found = triangles(g, None, touched)
     if pooled:
@@ -67,8 +118,12 @@ def prune(g: LabelGraph, order: str = "hash", touched: DataFrame | None = None,
         found = found.join(able, ["u", "v"], "left_semi")
     else:
         found = found.filter(covers(F.col("over"), F.col("phi"))).select("u", "v", "w")
-    ways, gone, round_ = settle(found, "detours"), [], 0
-    while (rounds is None or round_ < rounds) and round_ < MAX_ROUNDS and not ways.isEmpty():
+    size = F.count("*").alias("n")
+    ways, seen = settle_measured(found, "detours", size)
+    gone, round_ = [], 0
+    if mode == "auto" and not pooled and WAY_BYTES * seen["n"] <= ONE_TASK_BYTES:
+        gone, seen = [settle(_rounds_in_task(ways, order, rounds), "doomed")] if seen["n"] else [], {"n": 0}
+    while (rounds is None or round_ < rounds) and seen["n"]:
         round_ += 1
         candidates = ways.select("u", "v").distinct()
         own = _key(order, "u", "v")
@@ -84,7 +139,7 @@ def prune(g: LabelGraph, order: str = "hash", touched: DataFrame | None = None,
         if pooled:  # what is left must still be able to cover
             able = ways.groupBy("u", "v").agg(merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi0")).filter(covers(F.col("all"), F.col("phi0"))).select("u", "v")
             ways = ways.join(able, ["u", "v"], "left_semi")
-        ways = settle(ways, "detours")
+        ways, seen = settle_measured(ways, "detours", size)
     deleted = g.edges.sparkSession.createDataFrame([], "src bigint, dst bigint, round int") if not gone else gone[0]
     for d in gone[1:]:
         deleted = deleted.union(d)

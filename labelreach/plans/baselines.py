@@ -20,11 +20,12 @@ from .sweep import answers_of
 
 @dataclass
 class RunOutcome:
-    """How a run ended: ok, over_time or over_memory; and its rounds."""
+    """How a run ended: ok, over_time or over_memory; its rounds and the (query, vertex) pairs it visited."""
 
     status: str
     rounds: int = 0
     seconds: float = 0.0
+    visited: int = 0
 
 
 def external_bfs(g: LabelGraph, queries: DataFrame, max_rounds: int = 10_000, time_limit: float | None = None) -> tuple[DataFrame, RunOutcome]:
@@ -44,10 +45,10 @@ def external_bfs(g: LabelGraph, queries: DataFrame, max_rounds: int = 10_000, ti
         hit = front.join(queries.select("qid", F.col("t").alias("v")), ["qid", "v"], "left_semi").select("qid")
         visited = settle(visited.union(front), "visited")
         front = front.join(hit, "qid", "left_anti").select("qid", "v", "delta")
-    return answers_of(queries, visited), RunOutcome(status, rounds, time.perf_counter() - began)
+    return answers_of(queries, visited), RunOutcome(status, rounds, time.perf_counter() - began, visited.count())
 
 
-def semi_external_bfs(g: LabelGraph, queries: DataFrame, hops_per_pass: int = 4, max_passes: int = 10_000, state_bytes: int = 1 << 28) -> tuple[DataFrame, RunOutcome]:
+def semi_external_bfs(g: LabelGraph, queries: DataFrame, hops_per_pass: int = 4, max_passes: int = 10_000, state_bytes: int = 1 << 28, time_limit: float | None = None) -> tuple[DataFrame, RunOutcome]:
     """Vertex states resident, edges scanned again and again: every pass sends the visited sets of all queries to the edge
     partitions, each of which may carry them several hops on by its own edges. Over ``state_bytes`` of states, the run
     ends as over_memory and the answers are those of external_bfs."""
@@ -56,29 +57,34 @@ def semi_external_bfs(g: LabelGraph, queries: DataFrame, hops_per_pass: int = 4,
     asked = {r["qid"]: r["delta"] for r in queries.select("qid", "delta").collect()}
     edges = settle(g.edges, "scan")
     state = {q: np.array([s], np.int64) for q, s in [(r["qid"], r["s"]) for r in queries.select("qid", "s").collect()]}
-    passes = 0
+    passes, status = 0, "ok"
     while passes < max_passes:
+        if time_limit is not None and time.perf_counter() - began > time_limit:
+            status = "over_time"
+            break
         if 8 * sum(map(len, state.values())) > state_bytes:
             return external_bfs(g, queries)[0], RunOutcome("over_memory", passes, time.perf_counter() - began)
         passes += 1
         shared = spark.sparkContext.broadcast(state)
 
         def scan(batches, shared=shared):
-            held = {q: set(v.tolist()) for q, v in shared.value.items()}
-            fresh: set = set()
+            held = dict(shared.value)
+            fresh: list = []
             for f in batches:
-                rows = list(zip(f["src"].tolist(), f["dst"].tolist(), [list(p) for p in f["phi"]], strict=True))
-                for _ in range(hops_per_pass):
-                    grown = False
-                    for src, dst, phi in rows:
-                        for q, delta in asked.items():
-                            if src in held[q] and dst not in held[q] and any(x & ~delta == 0 for x in phi):
-                                held[q].add(dst)
-                                fresh.add((q, dst))
-                                grown = True
-                    if not grown:
-                        break
-            yield pd.DataFrame(sorted(fresh), columns=["qid", "v"]).astype("int64")
+                size = f["phi"].map(len).to_numpy()
+                src, dst = (np.repeat(f[c].to_numpy(np.int64), size) for c in ("src", "dst"))
+                mask = np.concatenate([np.zeros(0, np.int64), *f["phi"]]).astype(np.int64)
+                for q, delta in asked.items():
+                    able = (mask & ~delta) == 0
+                    a, b = src[able], dst[able]
+                    for _ in range(hops_per_pass):
+                        new = np.setdiff1d(b[np.isin(a, held[q])], held[q])
+                        if not len(new):
+                            break
+                        held[q] = np.union1d(held[q], new)
+                        fresh.append(np.stack([np.full(len(new), q), new]))
+            got = np.concatenate([np.zeros((2, 0), np.int64), *fresh], 1)
+            yield pd.DataFrame({"qid": got[0], "v": got[1]})
 
         new = edges.mapInPandas(scan, "qid bigint, v bigint").distinct().toPandas()
         shared.unpersist()
@@ -90,7 +96,7 @@ def semi_external_bfs(g: LabelGraph, queries: DataFrame, hops_per_pass: int = 4,
         if not grown:
             break
     reached = spark.createDataFrame(pd.DataFrame([(q, v) for q, vs in state.items() for v in vs.tolist()], columns=["qid", "v"]).astype("int64"), "qid bigint, v bigint")
-    return answers_of(queries, reached), RunOutcome("ok", passes, time.perf_counter() - began)
+    return answers_of(queries, reached), RunOutcome(status, passes, time.perf_counter() - began, sum(map(len, state.values())))
 
 
 def memory_bfs(g: LabelGraph, queries: DataFrame, resident: int | None = None) -> DataFrame:

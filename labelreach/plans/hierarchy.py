@@ -1,5 +1,9 @@
 """The layered index: rounds of contraction and pruning until what is left fits a budget.
 
+``stopped`` tells how a build ended: fits, stalled (a round no longer made the graph smaller by ``min_shrink``, or no
+vertex could be contracted) or limit (``max_layers``). A build for a small budget holds those for all larger ones, as
+their rounds are its first ones: ``at_budget`` and ``at_layers`` give them.
+
 Each round writes the out-edges of its contracted vertices to the up file and their in-edges to the down file, both
 partitioned by layer. Every round ends in a table, so plans don't grow and a lost executor costs one round at most. The
 driver holds a manifest of a row for each layer.
@@ -21,7 +25,7 @@ from ..operators.graph import LabelGraph, merge_rows
 from ..operators.independent import greedy_mis
 from ..operators.prune import prune, prune_each
 from ..schema import FILE_ROWS, LAYERS
-from ..storage import new_path, settle
+from ..storage import new_path, settle, settle_measured
 
 
 def graph_bytes(g: LabelGraph) -> tuple[int, int, int, int]:
@@ -40,8 +44,8 @@ class Options:
     detour: str = "single"
     tie: str = "hash"
     prune_order: str = "hash"
-    fill_cap: int | None = 1000
-    max_layers: int = 50
+    fill_cap: int | None = None
+    max_layers: int = 1000
     min_shrink: float = 0.02
 
 
@@ -53,13 +57,18 @@ class Hierarchy:
     spark: SparkSession
     trace_rows: list[dict] = field(default_factory=list)
     options: dict = field(default_factory=dict)
+    stopped: str = "fits"
+    #: The graph before each round and at the end, while the session has them.
+    graphs: list = field(default_factory=list)
 
     @property
     def k(self) -> int:
         return len([r for r in self.trace_rows if r["kept"]])
 
     def _read(self, name: str, schema: str) -> DataFrame:
-        return self.spark.read.schema(schema).parquet(f"{self.path}/{name}") if self.k else self.spark.createDataFrame([], schema)
+        if not self.k:
+            return self.spark.createDataFrame([], schema)
+        return self.spark.read.schema(schema).parquet(f"{self.path}/{name}").filter(F.col("layer") < self.k)
 
     @property
     def up(self) -> DataFrame:
@@ -71,8 +80,28 @@ class Hierarchy:
 
     @property
     def core(self) -> LabelGraph:
+        if self.graphs:
+            return self.graphs[self.k]
         return LabelGraph(self.spark.read.parquet(f"{self.path}/core_v"), self.spark.read.parquet(f"{self.path}/core_e"))
 
+    @property
+    def fits(self) -> bool:
+        """Whether the core is within its budget."""
+        return self.stopped == "fits"
+
+    def at_layers(self, k: int) -> Hierarchy:
+        """The index of the first k rounds."""
+        if k >= self.k:
+            return self
+        last = self.trace_rows[k] | {"mis": 0, "pruned": 0, "fill": 0, "seconds": 0.0, "kept": False}
+        return Hierarchy(self.path, self.spark, [*self.trace_rows[:k], last], dict(self.options), "limit", self.graphs[: k + 1])
+
+    def at_budget(self, size: int) -> Hierarchy:
+        """The index that a build for a larger budget gives."""
+        k = next((i for i, r in enumerate(self.trace_rows) if r["bytes"] <= size), None)
+        h = self.at_layers(self.k if k is None else k)
+        return Hierarchy(h.path, h.spark, h.trace_rows, h.options | {"core_budget_bytes": size}, self.stopped if k is None else "fits", h.graphs)
+
     @property
     def layers(self) -> DataFrame:
         """(v, layer): core vertices have layer k."""
@@ -81,8 +110,10 @@ class Hierarchy:
 
     @property
     def trace(self) -> DataFrame:
-        """(layer, n, m, masks, bytes, mis, pruned): sizes before each round, and of the core."""
-        return self.spark.createDataFrame([(r["layer"], r["n"], r["m"], r["masks"], r["bytes"], r["mis"], r["pruned"]) for r in self.trace_rows], "layer int, n bigint, m bigint, masks bigint, bytes bigint, mis bigint, pruned bigint")
+        """(layer, n, m, masks, bytes, mis, fill, pruned, seconds): sizes before each round, and of the core; vertices and
+        shortcut candidates of the round's set, edges it pruned, and its time."""
+        names = ("layer", "n", "m", "masks", "bytes", "mis", "fill", "pruned", "seconds")
+        return self.spark.createDataFrame([tuple(r[x] for x in names) for r in self.trace_rows], "layer int, n bigint, m bigint, masks bigint, bytes bigint, mis bigint, fill bigint, pruned bigint, seconds double")
 
     def graph_at(self, layer: int) -> LabelGraph:
         """A graph that reaches as the one before round ``layer`` did, on its vertices: core and file rows from that layer on."""
@@ -103,16 +134,16 @@ class Hierarchy:
     def save(self, path: str) -> None:
         """Copies the index, bucketed by nothing but its layers, and writes the manifest beside it."""
         for name in (["up", "down", "mis"] if self.k else []):
-            self.spark.read.parquet(f"{self.path}/{name}").write.mode("overwrite").partitionBy("layer").parquet(f"{path}/{name}")
-        for name in ("core_v", "core_e"):
-            self.spark.read.parquet(f"{self.path}/{name}").write.mode("overwrite").parquet(f"{path}/{name}")
-        text = json.dumps({"trace": self.trace_rows, "options": self.options})
+            self.spark.read.parquet(f"{self.path}/{name}").filter(F.col("layer") < self.k).write.mode("overwrite").partitionBy("layer").parquet(f"{path}/{name}")
+        self.core.vertices.write.mode("overwrite").parquet(f"{path}/core_v")
+        self.core.edges.write.mode("overwrite").parquet(f"{path}/core_e")
+        text = json.dumps({"trace": self.trace_rows, "options": self.options, "stopped": self.stopped})
         self.spark.createDataFrame([(text,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> Hierarchy:
         told = json.loads(spark.read.text(f"{path}/manifest").first()[0])
-        return cls(path, spark, told["trace"], told["options"])
+        return cls(path, spark, told["trace"], told["options"], told["stopped"])
 
     def register(self, prefix: str = "") -> None:
         """Temporary views up, down, core and layers for SQL."""
@@ -124,46 +155,63 @@ def _emit(df: DataFrame, path: str, layer: int, keys: list[str]) -> None:
     df.sortWithinPartitions(*keys).write.mode("overwrite").parquet(f"{path}/layer={layer}")
 
 
+#: Measures of a written edge table.
+SIZES = (F.count("*").alias("m"), F.coalesce(F.sum(F.size("phi")), F.lit(0)).alias("masks"))
+
+
 def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str | None = None, options: Options | None = None, **more) -> Hierarchy:
-    """Rounds until the graph fits the budget, stops shrinking, or ``max_layers`` is reached."""
+    """Rounds until the graph fits the budget, or no round makes it smaller; ``stopped`` of the result says which."""
     o = options or Options(**({"core_budget_bytes": core_budget_bytes} if core_budget_bytes is not None else {}) | more)
     spark = g.edges.sparkSession
     h = Hierarchy(path or new_path(spark, "index"), spark, options=dict(vars(o)))
     budget = int(o.core_budget_bytes * (1 - o.reserve_fraction))
     g = g.settled("g0")
-    pruned_now = 0
-    if o.order == "prune_first" and o.prune_scope != "none":
-        g, deleted = prune(g, o.prune_order, None, o.detour)
-        g = g.settled("g0")
-        pruned_now = deleted.count()
+    pruned_first = 0
     n, m, masks, size = graph_bytes(g)
+    if o.order == "prune_first" and o.prune_scope != "none":
+        edges, seen = settle_measured(prune(g, o.prune_order, None, o.detour)[0].edges, "g0", *SIZES)
+        pruned_first = m - seen["m"]
+        g, m, masks = LabelGraph(g.vertices, edges), seen["m"], seen["masks"]
+        size = 16 * m + 8 * masks
+    h.graphs.append(g)
     layer = 0
-    while size > budget and layer < o.max_layers and n > 1:
+    while size > budget and n > 1:
+        if layer >= o.max_layers:
+            h.stopped = "limit"
+            break
         began = time.perf_counter()
-        mis = greedy_mis(g, tie=o.tie, fill_cap=o.fill_cap)
+        mis = greedy_mis(g, tie=o.tie, fill_cap=o.fill_cap, edges=m)
         count = mis.count()
-        made = C.contract(g, mis) if count else None
-        if made is None:
+        if not count:
+            h.stopped = "stalled"
             break
-        # Both are used more than once below, and by the next round.
-        shrunk, touched = made.graph.settled("contracted"), settle(made.touched, "touched")
-        deleted = 0
+        made = C.contract(g, mis)
+        merged, seen = settle_measured(made.merged, "contracted", *SIZES)
+        vertices, pruned = settle(made.graph.vertices, "vertices"), 0
         if o.prune_scope != "none":
-            near = touched if o.prune_scope == "touched" and (layer > 0 or o.order == "prune_first") else None
-            pruned, gone = prune(shrunk, o.prune_order, near, o.detour)
-            shrunk, deleted = pruned.settled("pruned"), gone.count()
-        n2, m2, masks2, size2 = graph_bytes(shrunk)
+            near = merged.filter("changed").select("src", "dst") if o.prune_scope == "touched" and (layer > 0 or o.order == "prune_first") else None
+            before = seen["m"]
+            small = prune(LabelGraph(vertices, merged.select("src", "dst", "phi")), o.prune_order, near, o.detour)[0]
+            edges, seen = settle_measured(small.edges, "pruned", *SIZES)
+            pruned = before - seen["m"]
+        else:
+            edges = merged.select("src", "dst", "phi")
+        size2 = 16 * seen["m"] + 8 * seen["masks"]
         if size2 > size * (1 - o.min_shrink) and layer > 0:
+            h.stopped = "stalled"
             break
         _emit(made.up, f"{h.path}/up", layer, ["src", "dst"])
         _emit(made.down, f"{h.path}/down", layer, ["dst", "src"])
-        mis.select("v").write.mode("overwrite").parquet(f"{h.path}/mis/layer={layer}")
-        h.trace_rows.append({"layer": layer, "n": n, "m": m, "masks": masks, "bytes": size, "mis": count, "pruned": pruned_now + deleted, "seconds": time.perf_counter() - began, "kept": True})
-        g, n, m, masks, size, pruned_now = shrunk, n2, m2, masks2, size2, 0
+        mis.write.mode("overwrite").parquet(f"{h.path}/mis/layer={layer}")
+        fill = C.fill_estimate(g, mis).first()["fill"]
+        h.trace_rows.append({"layer": layer, "n": n, "m": m, "masks": masks, "bytes": size, "mis": count, "fill": fill, "pruned": pruned + (pruned_first if not layer else 0), "seconds": time.perf_counter() - began, "kept": True})
+        g, n, m, masks, size = LabelGraph(vertices, edges), n - count, seen["m"], seen["masks"], size2
+        h.graphs.append(g)
         layer += 1
-    g.vertices.write.mode("overwrite").parquet(f"{h.path}/core_v")
-    g.edges.write.mode("overwrite").parquet(f"{h.path}/core_e")
-    h.trace_rows.append({"layer": layer, "n": n, "m": m, "masks": masks, "bytes": size, "mis": 0, "pruned": pruned_now, "seconds": 0.0, "kept": False})
+    h.trace_rows.append({"layer": layer, "n": n, "m": m, "masks": masks, "bytes": size, "mis": 0, "fill": 0, "pruned": 0, "seconds": 0.0, "kept": False})
+    if path is not None:
+        g.vertices.write.mode("overwrite").parquet(f"{h.path}/core_v")
+        g.edges.write.mode("overwrite").parquet(f"{h.path}/core_e")
     return h
 
 

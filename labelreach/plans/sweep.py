@@ -55,7 +55,8 @@ def core_reach(core: LabelGraph, seeds: DataFrame, resident: int = RESIDENT_EDGE
 
 
 def reached_by(h: Hierarchy, queries: DataFrame, with_target: bool = True, prune_layers: bool = True) -> DataFrame:
-    """(qid, v, delta) met by the sweep; queries that have met their target leave after each phase."""
+    """(qid, v, delta) met by the sweep. What a layer adds is written once and never again; queries that have met their
+    target leave before the core and before the down file."""
     start = queries.select("qid", F.col("s").alias("v"), "delta")
     lo_up, lo_down = 0, 0
     if prune_layers and h.k:
@@ -63,22 +64,32 @@ def reached_by(h: Hierarchy, queries: DataFrame, with_target: bool = True, prune
         ends = queries.select(F.col("s").alias("v"), F.lit("s").alias("end")).union(queries.select("t", F.lit("t"))) if with_target else queries.select(F.col("s").alias("v"), F.lit("s").alias("end"))
         lows = {r["end"]: r["low"] for r in ends.join(h.layers, "v").groupBy("end").agg(F.min("layer").alias("low")).collect()}
         lo_up, lo_down = lows.get("s", h.k), (lows.get("t", h.k) if with_target else 0)
+    target = queries.select("qid", F.col("t").alias("v"))
+    met = lambda r: r.join(target, ["qid", "v"], "left_semi").select("qid", "v", "delta")
+
+    def grown(reached: DataFrame, rows: DataFrame, label: str) -> DataFrame:
+        new = _hop(reached, rows).distinct().join(reached.select("qid", "v"), ["qid", "v"], "left_anti").select("qid", "v", "delta")
+        return reached.union(settle(new, label))
+
+    def left(reached: DataFrame, hits: list[DataFrame]) -> DataFrame:
+        """What is reached for queries still open; those that end are added to ``hits``."""
+        if not with_target:
+            return reached
+        hits.append(settle(met(reached), "met"))
+        return reached.join(hits[-1].select("qid"), "qid", "left_anti").select("qid", "v", "delta")
+
+    hits: list[DataFrame] = []
     reached = start.distinct()
     for i in range(lo_up, h.k):
-        step = _hop(reached, h.up.filter(F.col("layer") == i))
-        reached = settle(reached.union(step).distinct(), "up")
-    done = None
+        reached = grown(reached, h.up.filter(F.col("layer") == i), "up")
+    reached = settle(core_reach(h.core, left(reached, hits)), "core")
     if with_target:
-        met = lambda r: r.join(queries.select("qid", F.col("t").alias("v")), ["qid", "v"], "left_semi")
-        done = met(reached)
-        reached_open = reached.join(done.select("qid"), "qid", "left_anti").select("qid", "v", "delta")
-    else:
-        reached_open = reached
-    reached_open = settle(core_reach(h.core, reached_open), "core")
+        reached = settle(left(reached, hits), "open")
     for i in reversed(range(lo_down, h.k)):
-        step = _hop(reached_open, h.down.filter(F.col("layer") == i))
-        reached_open = settle(reached_open.union(step).distinct(), "down")
-    return reached_open.union(done.select("qid", "v", "delta")) if with_target else reached_open
+        reached = grown(reached, h.down.filter(F.col("layer") == i), "down")
+    for x in hits:
+        reached = reached.union(x)
+    return reached
 
 
 def answers_of(queries: DataFrame, reached: DataFrame) -> DataFrame:

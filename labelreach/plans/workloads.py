@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..functions.masks import admits
 from ..operators.graph import LabelGraph
 from ..storage import settle
 from . import baselines, cost
@@ -49,23 +50,25 @@ q AS (SELECT x AS qid, a.v AS s, b.v AS t, ({delta})::BIGINT AS delta FROM (SELE
   JOIN vtx a ON a.r = (7919 * x + 13) % (SELECT count(*) FROM vtx) JOIN vtx b ON b.r = (104729 * x + 7) % (SELECT count(*) FROM vtx))"""
 
 
-def by_distance(g: LabelGraph, labels: int, groups: tuple[int, ...] = (2, 4, 6, 8, 10), count: int = 100, width: int = 4) -> DataFrame:
-    """(qid, s, t, delta, distance): pairs at plain distance, any labels; several sources, targets in id order."""
+def by_distance(g: LabelGraph, labels: int, groups: tuple[int, ...] = (2, 4, 6, 8, 10), count: int = 100, width: int = 4, bounded: bool = False) -> DataFrame:
+    """(qid, s, t, delta, distance): pairs at plain distance, any labels; several sources, targets in id order. ``bounded``:
+    pairs at that distance over the labels of their delta, so that every query is positive. A group has fewer than
+    ``count`` queries where the graph has no more such pairs."""
+    import numpy as np
+
     adjacency = Adjacency.of(g)
     every, n, rows = (1 << 62) - 1, len(adjacency.names), []
+    ring = lambda q: sum({1 << ((q + k) % labels) for k in range(min(width, labels))})
     need = {d: count for d in groups}
     for i in range(n):
         if not any(need.values()):
             break
         s = int(adjacency.names[(7919 * i + 13) % n])
-        import numpy as np
-
-        for d, at in enumerate(adjacency.levels(np.array([s], np.int64), every)):
+        for d, at in enumerate(adjacency.levels(np.array([s], np.int64), ring(i) if bounded else every)):
             if d > max(groups):
                 break
             for t in at[: min(4, need.get(d, 0))].tolist():
-                q = len(rows)
-                rows.append((q, s, int(adjacency.names[t]), sum({1 << ((q + k) % labels) for k in range(min(width, labels))}), d))
+                rows.append((len(rows), s, int(adjacency.names[t]), ring(i if bounded else len(rows)), d))
                 need[d] -= 1
     return g.edges.sparkSession.createDataFrame(rows, "qid bigint, s bigint, t bigint, delta bigint, distance int")
 
@@ -101,7 +104,9 @@ def run_methods(g: LabelGraph, h: Hierarchy, queries: DataFrame, group: str, mem
     """A row for each method: group, method, queries, seconds a query, modelled blocks, status, positives."""
     out = []
     n = queries.count()
-    size = 24 * g.edges.count()
+    # Searches scan the edges that some query admits, and keep what they visit.
+    admitted = g.edges.join(F.broadcast(queries.select("delta").distinct()), admits(F.col("phi"), F.col("delta")), "left_semi")
+    size = admitted.agg(F.coalesce(F.sum(16 + 8 * F.size("phi")), F.lit(0))).first()[0]
     for m in methods:
         began, status, blocks, answers = time.perf_counter(), "ok", 0, None
         try:
@@ -109,7 +114,7 @@ def run_methods(g: LabelGraph, h: Hierarchy, queries: DataFrame, group: str, mem
                 answers, blocks = reach_batch(h, queries), cost.sweep_blocks(h)
             elif m == "external":
                 answers, run = baselines.external_bfs(g, queries, time_limit=LIMIT_SECONDS)
-                status, blocks = run.status, cost.external_blocks(run.rounds, size, g.vertices.count(), memory)
+                status, blocks = run.status, cost.external_blocks(run.rounds, size, run.visited, memory)
             elif m == "semi_external":
                 answers, run = baselines.semi_external_bfs(g, queries)
                 status, blocks = run.status, cost.semi_external_blocks(run.rounds, size)
@@ -122,23 +127,24 @@ def run_methods(g: LabelGraph, h: Hierarchy, queries: DataFrame, group: str, mem
     return out
 
 
-def run_distance(g: LabelGraph, labels: int, options: Options | None = None, count: int = 20) -> list[dict]:
-    """Time and blocks of every method by distance."""
-    h, q = build_index(g, options=options), settle(by_distance(g, labels, count=count), "by-distance")
+def run_distance(g: LabelGraph, labels: int, options: Options | None = None, count: int = 100) -> list[dict]:
+    """Time and blocks of every method by distance, over positive queries."""
+    h, q = build_index(g, options=options), settle(by_distance(g, labels, count=count, bounded=True), "by-distance")
     return [r for d in (2, 4, 6, 8, 10) for r in run_methods(g, h, q.filter(F.col("distance") == d), f"distance {d}")]
 
 
-def run_labels(g: LabelGraph, labels: int, options: Options | None = None, count: int = 20) -> list[dict]:
+def run_labels(g: LabelGraph, labels: int, options: Options | None = None, count: int = 100) -> list[dict]:
     """Time and blocks of every method by size of delta, positive queries."""
     h, q = build_index(g, options=options), settle(by_labels(g, labels, count=count), "by-labels")
     return [r for s in (2, 4, 6, 8) for r in run_methods(g, h, q.filter(F.col("size") == s), f"labels {s}")]
 
 
-def run_memory(g: LabelGraph, labels: int, count: int = 20, fractions: tuple[float, ...] = (1 / 16, 1 / 8, 1 / 4, 1 / 2)) -> list[dict]:
-    """Time of the sweep and the disk searches by memory, the index rebuilt for each budget."""
+def run_memory(g: LabelGraph, labels: int, count: int = 100, fractions: tuple[float, ...] = (1 / 16, 1 / 8, 1 / 4, 1 / 2)) -> list[dict]:
+    """Time of the sweep and the disk searches by memory: one build to the smallest budget holds the indexes of all."""
     size = g.edges.agg(F.sum(16 + 8 * F.size("phi"))).first()[0] or 0
     q = settle(mixed_queries(g, count, labels), "by-memory")
-    return [r | {"budget": int(size * f), "k": h.k} for f in fractions for h in [build_index(g, int(size * f))] for r in run_methods(g, h, q, f"memory {f:g}", methods=("sweep", "external", "semi_external"))]
+    full = build_index(g, int(size * min(fractions)))
+    return [r | {"budget": int(size * f), "k": h.k, "stopped": h.stopped} for f in fractions for h in [full.at_budget(int(size * f))] for r in run_methods(g, h, q, f"memory {f:g}", methods=("sweep", "external", "semi_external"))]
 
 
 def run_build(g: LabelGraph, layers: int = 7, **options) -> list[dict]:

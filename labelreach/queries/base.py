@@ -5,15 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from ..operators.graph import LabelGraph, label_codes
-from ..plans.hierarchy import Hierarchy, Options, build_index
+from ..plans.hierarchy import Hierarchy, Options, build_index, graph_bytes
 from ..plans.workloads import mixed_queries, queries_sql
 from ..sources.views import VIEW_SQL, VIEW_WITH, VIEWS
 from ..storage import settle
 
 #: Labels of each view at the test scales.
-LABELS = {"part_chain": 8, "part_chain4": 8, "part_chain32": 8, "event_flow": 8, "trade_net": 8, "page_links": 7, "dialog_flow": 3, "doc_kin": 8, "vector_knn": 10, "paper12": 3, "family": 5}
-#: Budgets, as a part of the graph's bytes, that give small views a few layers.
-CORE_PART = {"event_flow": 0.9, "trade_net": 0.9, "part_chain": 0.9, "part_chain4": 0.9}
+LABELS = {"part_chain": 8, "part_chain1": 8, "part_chain4": 8, "part_chain32": 8, "event_flow": 8, "trade_net": 8, "page_links": 7, "dialog_flow": 3, "doc_kin": 8, "vector_knn": 10, "paper12": 3, "family": 5}
 _kept: dict = {}
 
 
@@ -37,13 +35,30 @@ def graph(spark: SparkSession, d: str, view: str) -> LabelGraph:
     return kept(spark, ("graph", d, view), lambda: LabelGraph.from_raw(VIEWS[view](spark, d), codes(spark, d, view)).settled(view))
 
 
-def index(spark: SparkSession, d: str, view: str, **options) -> Hierarchy:
+#: The smallest budget that the experiments give an index, as a part of the graph's bytes, and the rounds they show.
+LEAST_PART, ROUNDS = 16, 7
+
+
+def graph_size(spark: SparkSession, d: str, view: str) -> int:
+    return kept(spark, ("bytes", d, view), lambda: graph_bytes(graph(spark, d, view))[3])
+
+
+def full_index(spark: SparkSession, d: str, view: str) -> Hierarchy:
+    """The index that goes on until the smallest budget fits or the graph stalls."""
+    return kept(spark, ("full", d, view), lambda: build_index(graph(spark, d, view), graph_size(spark, d, view) // LEAST_PART))
+
+
+def index(spark: SparkSession, d: str, view: str, part: int = 2, **options) -> Hierarchy:
+    """The index for a core of one in ``part`` of the graph's bytes."""
     def make() -> Hierarchy:
-        g = graph(spark, d, view)
-        size = 24 * g.edges.count()
-        return build_index(g, options=Options(**({"core_budget_bytes": int(size * CORE_PART.get(view, 0.5)), "max_layers": 2} | options)))
+        return build_index(graph(spark, d, view), options=Options(**({"core_budget_bytes": graph_size(spark, d, view) // part} | options)))
+
+    return kept(spark, ("index", d, view, part, *sorted(options.items())), make)
+
 
-    return kept(spark, ("index", d, view, *sorted(options.items())), make)
+def budget_index(spark: SparkSession, d: str, view: str, part: int) -> Hierarchy:
+    """The same out of the full index, which holds it."""
+    return full_index(spark, d, view).at_budget(graph_size(spark, d, view) // part)
 
 
 def queries(spark: SparkSession, d: str, view: str, count: int = 40, width: int = 4) -> DataFrame:

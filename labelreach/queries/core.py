@@ -17,7 +17,7 @@ from ..plans import cost, hierarchy, sweep
 from ..plans import workloads as W
 from ..sources.views import VIEWS
 from ..storage import settle
-from .base import LABELS, codes, edges_sql, graph, index, kept, phi_sql, queries, reach_sql
+from .base import LABELS, ROUNDS, budget_index, codes, edges_sql, full_index, graph, graph_size, index, kept, phi_sql, queries, reach_sql
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -91,7 +91,7 @@ register("mask_wide", mask_wide, """SELECT event_id AS id, 1::BIGINT AS kept, tr
 
 # Graphs.
 
-for _v in ("part_chain", "page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin", "paper12"):
+for _v in ("part_chain", "part_chain1", "page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin", "paper12"):
     register(f"graph_{_v}", lambda spark, d, v=_v: graph(spark, d, v).edges, f"WITH {phi_sql(_v)} SELECT src, dst, phi FROM m")
 register("label_codes", lambda spark, d: codes(spark, d, "trade_net"), f"WITH {edges_sql('trade_net')} SELECT label, bit FROM codes")
 ENDS = "near AS (SELECT src AS v, dst AS nbr FROM e UNION SELECT dst, src FROM e), verts AS (SELECT src AS v FROM raw UNION SELECT dst FROM raw)"
@@ -109,7 +109,7 @@ register("graph_stats", lambda spark, d: G.stats(graph(spark, d, "part_chain")),
  SELECT n, m, d_max, round(m / n, 6) AS m_per_n, masks, (16 * m + 8 * masks)::BIGINT AS bytes FROM (SELECT count(*)::BIGINT AS n, max(deg) AS d_max FROM degs), (SELECT count(*)::BIGINT AS m, sum(len(phi))::BIGINT AS masks FROM m)""")
 
 
-for _v in ("page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin"):
+for _v in ("part_chain1", "page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin"):
     register(f"graph_stats_{_v}", lambda spark, d, v=_v: G.stats(graph(spark, d, v)), f"""WITH {phi_sql(_v)}, {DEG}
  SELECT n, m, d_max, round(m / n, 6) AS m_per_n, masks, (16 * m + 8 * masks)::BIGINT AS bytes FROM (SELECT count(*)::BIGINT AS n, max(deg) AS d_max FROM degs), (SELECT count(*)::BIGINT AS m, sum(len(phi))::BIGINT AS masks FROM m)""")
 
@@ -154,15 +154,20 @@ register("greedy_bound", lambda spark, d: I.greedy_bound(graph(spark, d, "part_c
 
 # Contraction of the greedy set.
 
-CONTRACT = f"""{mis_sql('part_chain')}, upr AS (SELECT * FROM e WHERE src IN (SELECT v FROM mis)), downr AS (SELECT * FROM e WHERE dst IN (SELECT v FROM mis)),
+
+def contract_sql(view: str) -> str:
+    return f"""{mis_sql(view)}, upr AS (SELECT * FROM e WHERE src IN (SELECT v FROM mis)), downr AS (SELECT * FROM e WHERE dst IN (SELECT v FROM mis)),
 stay AS (SELECT * FROM e WHERE src NOT IN (SELECT v FROM mis) AND dst NOT IN (SELECT v FROM mis)),
 cut AS (SELECT x.src, y.dst, x.mask | y.mask AS mask FROM downr x JOIN upr y ON x.dst = y.src WHERE x.src <> y.dst),
 allm AS (SELECT src, dst, list_distinct(list(mask)) AS l FROM (SELECT * FROM stay UNION ALL SELECT * FROM cut) GROUP BY src, dst),
 done AS (SELECT src, dst, {_min_sql('l')} AS phi FROM allm)"""
 
 
-def contracted(spark, d):
-    return kept(spark, ("contracted", d), lambda: C.contract(graph(spark, d, "part_chain"), mis(spark, d, "part_chain", mode="forward")))
+CONTRACT = contract_sql("part_chain")
+
+
+def contracted(spark, d, view="part_chain"):
+    return kept(spark, ("contracted", d, view), lambda: C.contract(graph(spark, d, view), mis(spark, d, view, mode="forward")))
 
 
 register("contract_set", lambda spark, d: contracted(spark, d).graph.edges, f"WITH RECURSIVE {CONTRACT} SELECT * FROM done")
@@ -184,14 +189,14 @@ def _busiest(spark, d):
     return G.degrees(graph(spark, d, "part_chain")).orderBy(F.desc(F.col("d_in") * F.col("d_out")), "v").first()["v"]
 
 
-# Pruning, on the graph after one contraction of part_chain, and its twin.
+# Pruning, on the graph after one contraction of page_links, which has many dominated edges, and its twin.
 
 
 def thin(spark, d) -> G.LabelGraph:
-    return kept(spark, ("thin", d), lambda: contracted(spark, d).graph.settled("thin"))
+    return kept(spark, ("thin", d), lambda: contracted(spark, d, "page_links").graph.settled("thin"))
 
 
-TRI = f"""{CONTRACT}, cov AS (SELECT t.src AS u, t.dst AS v, x.dst AS w FROM done t JOIN done x ON x.src = t.src JOIN done y ON y.src = x.dst AND y.dst = t.dst
+TRI = f"""{contract_sql('page_links')}, cov AS (SELECT t.src AS u, t.dst AS v, x.dst AS w FROM done t JOIN done x ON x.src = t.src JOIN done y ON y.src = x.dst AND y.dst = t.dst
  WHERE len(list_filter(t.phi, lambda b: len(list_filter(flatten(list_transform(x.phi, lambda p: list_transform(y.phi, lambda q: p | q))), lambda a: (a & ~b) = 0)) = 0)) = 0)"""
 register("detours", lambda spark, d: P.detours(thin(spark, d)), f"WITH RECURSIVE {TRI} SELECT u, v, w FROM cov")
 register("prune_round_id", lambda spark, d: P.prune(thin(spark, d), "id", rounds=1)[1].select("src", "dst"), f"""WITH RECURSIVE {TRI}, cand AS (SELECT DISTINCT u, v FROM cov)
@@ -216,7 +221,19 @@ def prune_reach(spark, d, how):
 
 for _how in ("id", "hash", "batched", "touched", "pooled"):
     register(f"prune_reach_{_how}", partial(prune_reach, how=_how), reach_sql("page_links"))
-register("prune_residue", lambda spark, d: P.prune_residue(P.prune(thin(spark, d))[0].settled("pruned")), "SELECT 0::BIGINT AS dominated")
+register("prune_residue", lambda spark, d: P.prune_residue(thin(spark, d)).select((F.col("dominated") > 0).alias("before")).crossJoin(P.prune_residue(P.prune(thin(spark, d))[0].settled("pruned"))), "SELECT true AS before, 0::BIGINT AS dominated")
+register("detours_touched", lambda spark, d: P.detours(thin(spark, d), touched=thin(spark, d).edges.filter("(src + dst) % 5 = 0").select("src", "dst")),
+         f"WITH RECURSIVE {TRI} SELECT u, v, w FROM cov WHERE (u + v) % 5 = 0 OR (u + w) % 5 = 0 OR (w + v) % 5 = 0")
+
+
+def _forms_agree(spark, d):
+    """Edges that one form of the pruning rounds deletes in a round and the other doesn't."""
+    forms = [P.prune(thin(spark, d), mode=m)[1].select("src", "dst", "round") for m in ("auto", "rounds")]
+    odd = forms[0].exceptAll(forms[1]).union(forms[1].exceptAll(forms[0]))
+    return odd.agg(F.count("*").alias("differ")).crossJoin(forms[0].agg((F.count("*") > 0).alias("some")))
+
+
+register("prune_forms_agree", _forms_agree, "SELECT 0::BIGINT AS differ, true AS some")
 register("ego_estimate", lambda spark, d: P.ego_estimate(graph(spark, d, "part_chain"), graph(spark, d, "part_chain").vertices.filter("v % 50 = 0")), f"WITH {edges_sql('part_chain')}, {DEG} SELECT count(*) FILTER (v % 50 = 0)::BIGINT AS seeds, round(avg(deg) * count(*) FILTER (v % 50 = 0) / 2, 6) AS edges FROM degs")
 
 register("prune_batches", lambda spark, d: _batches(spark, d))
@@ -255,6 +272,25 @@ def graph_at_reach(spark, d):
 
 
 register("graph_at_reach", graph_at_reach, reach_sql("page_links"))
+for _v in ("page_links", "part_chain", "doc_kin", "event_flow", "dialog_flow"):
+    register(f"index_fits_{_v}", lambda spark, d, v=_v: _budgets(spark, d, v), "SELECT * FROM (VALUES (2, true, true), (4, true, true), (8, true, true), (16, true, true)) x(part, told, no_larger)")
+    register(f"index_budgets_{_v}", lambda spark, d, v=_v: _budget_rows(spark, d, v))
+
+
+def _budget_rows(spark, d, v):
+    """Layers, core and file bytes, outcome and blocks of the sweep for cores of 1/2 to 1/16 of the graph's bytes."""
+    rows = [(p, h.k, graph_size(spark, d, v) // p, h.trace_rows[-1]["bytes"], h.size_bytes(), h.stopped, cost.sweep_blocks(h)) for p in (2, 4, 8, 16) for h in [budget_index(spark, d, v, p)]]
+    return spark.createDataFrame(rows, "part int, layers int, budget bigint, core_bytes bigint, file_bytes bigint, stopped string, blocks bigint")
+
+
+def _budgets(spark, d, v):
+    """A core is within its budget or the index says that it stalled; a smaller budget gives no larger core."""
+    hs = {p: budget_index(spark, d, v, p) for p in (2, 4, 8, 16)}
+    size = {p: h.trace_rows[-1]["bytes"] for p, h in hs.items()}
+    rows = [(p, (size[p] <= graph_size(spark, d, v) // p) == hs[p].fits and hs[p].stopped in ("fits", "stalled"), p == 2 or size[p] <= size[p // 2]) for p in hs]
+    return spark.createDataFrame(rows, "part int, told boolean, no_larger boolean")
+
+
 for _v in ("page_links", "part_chain", "doc_kin"):
     register(f"index_size_{_v}", lambda spark, d, v=_v: spark.createDataFrame([(index(spark, d, v).k, index(spark, d, v).size_bytes(), cost.sweep_blocks(index(spark, d, v)))], "layers int, bytes bigint, blocks bigint"))
 register("index_reference_sets", lambda spark, d: _reference(spark, d), "SELECT * FROM (VALUES (0, 0::BIGINT), (0, 2), (0, 3), (0, 8), (0, 9), (1, 1), (1, 6), (1, 10)) x(layer, v)")
@@ -270,7 +306,7 @@ def _reference(spark, d):
 
 # Sweep.
 
-for _v in ("part_chain", "page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin", "part_chain4"):
+for _v in ("part_chain", "page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin", "part_chain4", "part_chain1"):
     register(f"reach_batch_{_v}", lambda spark, d, v=_v: sweep.reach_batch(index(spark, d, v), queries(spark, d, v)), reach_sql(_v))
 register("reach_single_pass", lambda spark, d: sweep.reach_batch(index(spark, d, "page_links"), queries(spark, d, "page_links"), "single_pass"), reach_sql("page_links"))
 register("reach_cones", lambda spark, d: sweep.reach_batch(index(spark, d, "page_links"), queries(spark, d, "page_links"), "cones"), reach_sql("page_links"))
@@ -308,6 +344,8 @@ register("frontier", lambda spark, d: sweep.frontier(graph(spark, d, "paper12"),
 
 register("bfs_external", lambda spark, d: B.external_bfs(graph(spark, d, "page_links"), queries(spark, d, "page_links"))[0], reach_sql("page_links"))
 register("bfs_semi_external", lambda spark, d: B.semi_external_bfs(graph(spark, d, "page_links"), queries(spark, d, "page_links"))[0], reach_sql("page_links"))
+register("bfs_memory_part_chain1", lambda spark, d: B.memory_bfs(graph(spark, d, "part_chain1"), queries(spark, d, "part_chain1")), reach_sql("part_chain1"))
+register("outcome_over_time", lambda spark, d: spark.createDataFrame([(B.external_bfs(graph(spark, d, "page_links"), queries(spark, d, "page_links"), time_limit=0)[1].status, B.semi_external_bfs(graph(spark, d, "page_links"), queries(spark, d, "page_links"), time_limit=0)[1].status)], "external string, semi_external string"), "SELECT 'over_time' AS external, 'over_time' AS semi_external")
 register("bfs_memory", lambda spark, d: B.memory_bfs(graph(spark, d, "part_chain"), queries(spark, d, "part_chain")), reach_sql("part_chain"))
 register("two_hop_query", lambda spark, d: kept(spark, ("hubs", d), lambda: B.HubLabels.build(graph(spark, d, "doc_kin"))).query(queries(spark, d, "doc_kin")), reach_sql("doc_kin"))
 register("two_hop_out_of_memory", lambda spark, d: spark.createDataFrame([(_outcome(lambda: B.HubLabels.build(graph(spark, d, "part_chain"), 1000)),)], "status string"), "SELECT 'over_memory' AS status")
@@ -360,15 +398,25 @@ def build_blocks(spark, d):
 register("build_blocks", build_blocks, f"WITH {phi_sql('part_chain')} SELECT (b * greatest(1, ceil(ln(b) / ln(128.0) - 1e-9)) + b)::BIGINT AS blocks FROM (SELECT ceil(sum(16 + 8 * len(phi)) / 8192) AS b FROM m)")
 
 
-def io_by_distance(spark, d):
-    """Modelled blocks: the sweep's stay level with distance, the external search's rise."""
-    g, h = graph(spark, d, "event_flow"), index(spark, d, "event_flow")
-    size, n = 24 * g.edges.count(), g.vertices.count()
-    rows = [(k, cost.external_blocks(k, size, n, 1 << 20) > cost.external_blocks(k - 2, size, n, 1 << 20), cost.external_blocks(k, size, n, 1 << 20) > cost.sweep_blocks(h)) for k in (4, 6, 8, 10)]
-    return spark.createDataFrame(rows, "distance int, external_rises boolean, sweep_is_less boolean")
+IO_GROUPS = (2, 6, 10)
 
 
-register("io_by_distance", io_by_distance, "SELECT * FROM (VALUES (4, true, true), (6, true, true), (8, true, true), (10, true, true)) x(distance, external_rises, sweep_is_less)")
+def io_by_distance(spark, d):
+    """Positive queries by their distance within delta: the external search takes as many rounds, and its blocks rise; the
+    sweep's are those of one pass at any distance."""
+    v = "event_flow"
+    g, h = graph(spark, d, v), index(spark, d, v)
+    q = kept(spark, ("bounded", d, v), lambda: settle(W.by_distance(g, LABELS[v], groups=IO_GROUPS, count=100, bounded=True), "by-bounded-distance"))
+    size, sweeps, rows, before = graph_size(spark, d, v), cost.sweep_blocks(h), [], 0
+    for k in IO_GROUPS:
+        answers, run = B.external_bfs(g, q.filter(F.col("distance") == k))
+        blocks = cost.external_blocks(run.rounds, size, run.visited, 1 << 20)
+        rows.append((k, answers.filter("NOT reachable").count(), run.rounds, blocks > before, blocks > sweeps))
+        before = blocks
+    return spark.createDataFrame(rows, "distance int, unanswered bigint, rounds int, external_rises boolean, sweep_is_less boolean")
+
+
+register("io_by_distance", io_by_distance, "SELECT * FROM (VALUES (2, 0::BIGINT, 2, true, true), (6, 0, 6, true, true), (10, 0, 10, true, true)) x(distance, unanswered, rounds, external_rises, sweep_is_less)")
 
 # Workloads.
 
@@ -377,14 +425,14 @@ GROUPS, WIDTHS = (2, 4, 6, 8, 10), (2, 4, 6, 8)
 
 def _by_distance(spark, d, v):
     """Groups by distance: pairs whose distance a search finds different, and answers of the sweep that a search denies."""
-    q = kept(spark, ("dist", d, v), lambda: settle(W.by_distance(graph(spark, d, v), LABELS[v], count=10), "by-distance"))
+    q = kept(spark, ("dist", d, v), lambda: settle(W.by_distance(graph(spark, d, v), LABELS[v], count=100), "by-distance"))
     far = B.hops(graph(spark, d, v), q.withColumn("delta", F.lit((1 << 62) - 1)))
     return _groups(spark, q, "distance", GROUPS, sweep.reach_batch(index(spark, d, v), q), B.memory_bfs(graph(spark, d, v), q), far.join(q.select("qid", "distance"), "qid").select("qid", (F.col("hops") != F.col("distance")).alias("bad")))
 
 
 def _by_labels(spark, d, v):
     """Groups by size of delta: queries that aren't positive, and answers of the sweep that a search denies."""
-    q = kept(spark, ("size", d, v), lambda: settle(W.by_labels(graph(spark, d, v), LABELS[v], count=10), "by-labels"))
+    q = kept(spark, ("size", d, v), lambda: settle(W.by_labels(graph(spark, d, v), LABELS[v], count=100), "by-labels"))
     got = sweep.reach_batch(index(spark, d, v), q)
     return _groups(spark, q, "size", WIDTHS, got, B.memory_bfs(graph(spark, d, v), q), got.select("qid", (~F.col("reachable")).alias("bad")))
 
@@ -403,11 +451,20 @@ for _v in ("part_chain", "event_flow", "doc_kin"):
     register(f"exp2_{_v}", lambda spark, d, v=_v: _by_labels(spark, d, v), _none("size", WIDTHS))
 
 
-for _v in ("page_links", "part_chain"):
+for _v in ("page_links", "part_chain", "doc_kin", "event_flow"):
     for _part in (16, 8, 4, 2):
-        register(f"exp3_{_v}_{_part}", lambda spark, d, v=_v, p=_part: sweep.reach_batch(index(spark, d, v, core_budget_bytes=24 * graph(spark, d, v).edges.count() // p), queries(spark, d, v)), reach_sql(_v))
-for _v in ("page_links", "doc_kin", "part_chain32"):
-    register(f"exp4_trace_{_v}", lambda spark, d, v=_v: index(spark, d, v, core_budget_bytes=0, max_layers=4, min_shrink=-1e9).trace)
+        register(f"exp3_{_v}_{_part}", lambda spark, d, v=_v, p=_part: sweep.reach_batch(budget_index(spark, d, v, p), queries(spark, d, v, 100)), reach_sql(_v, 100))
+    register(f"exp4_trace_{_v}", lambda spark, d, v=_v: full_index(spark, d, v).at_layers(ROUNDS).trace.select("layer", "n", "m", "masks", "bytes", "mis", "fill", "pruned"))
+    register(f"exp4_falls_{_v}", lambda spark, d, v=_v: _falls(spark, full_index(spark, d, v).at_layers(ROUNDS)), "SELECT true AS set_leaves, true AS first_falls_most")
+
+
+def _falls(spark, h):
+    """Each round leaves its set's vertices out, and the first round takes most of them away."""
+    n = [r["n"] for r in h.trace_rows]
+    lost = [a - b for a, b in zip(n, n[1:], strict=False)]
+    return spark.createDataFrame([(lost == [r["mis"] for r in h.trace_rows[:-1]], lost[0] == max(lost))], "set_leaves boolean, first_falls_most boolean")
+
+
 register("exp5_case", lambda spark, d: sweep.reach_batch(index(spark, d, "family", core_budget_bytes=0), _case(spark, d)).select("qid", "reachable"), "SELECT * FROM (VALUES (0::BIGINT, true), (1, false), (2, true)) x(qid, reachable)")
 
 

@@ -14,7 +14,7 @@ from ..sources.views import paper12
 from ..storage import new_path
 from ..streaming import streams as T
 from .base import codes, edges_sql, graph, index, kept, phi_sql, queries, reach_sql
-from .core import DEG, ENDS, MASK_ROWS, QUERIES, SQL, _min_sql, mask_rows, register
+from .core import DEG, ENDS, MASK_ROWS, QUERIES, SQL, _min_sql, mask_rows, mis_sql, register
 
 V = "part_chain"
 E = f"WITH {edges_sql(V)}"
@@ -69,7 +69,7 @@ on_flat("triangles", lambda e: (lambda p: p.alias("x").join(p.alias("y"), F.col(
 # Aggregates.
 on_flat("label_histogram", lambda e: e.groupBy("mask").agg(F.count("*").alias("n")), "SELECT mask, count(*) AS n FROM e GROUP BY mask")
 on_degrees("degree_table", lambda x: x.groupBy("deg").agg(F.count("*").alias("n"), F.min("v").alias("lo"), F.max("v").alias("hi")), "SELECT deg, count(*) AS n, min(v) AS lo, max(v) AS hi FROM degs GROUP BY deg")
-register("layer_sizes", lambda spark, d: index(spark, d, "page_links").layers.groupBy("layer").agg(F.count("*").alias("n")).agg(F.sum("n").alias("n")), f"WITH {edges_sql('page_links')}, {ENDS} SELECT count(*)::BIGINT AS n FROM verts")
+register("layer_sizes", lambda spark, d: index(spark, d, "page_links", tie="id", max_layers=1).layers.groupBy("layer").agg(F.count("*").alias("n")), f"WITH RECURSIVE {mis_sql('page_links')} SELECT (CASE WHEN v IN (SELECT v FROM mis) THEN 0 ELSE 1 END)::INT AS layer, count(*) AS n FROM verts GROUP BY 1")
 on_flat("neighbour_distinct", lambda e: e.agg(F.countDistinct("src").alias("s"), F.countDistinct("src", "dst").alias("p")), "SELECT count(DISTINCT src) AS s, count(DISTINCT (src, dst)) AS p FROM e")
 register("approx_vertices", lambda spark, d: flat(spark, d).agg((F.abs(F.approx_count_distinct("src", 0.02) - F.countDistinct("src")) <= 0.1 * F.countDistinct("src")).alias("near")), "SELECT true AS near")
 for _name, _fn, _group in (("label_by_kind_cube", "cube", "CUBE"), ("label_rollup", "rollup", "ROLLUP")):
@@ -202,8 +202,9 @@ def stream(spark, d):
 register("stream_edges", lambda spark, d: T.drain(T.raw_edge_stream(stream(spark, d))).select("src", "dst", "label"), "SELECT user_id AS src, event_id AS dst, event_type AS label FROM events")
 register("stream_distinct", lambda spark, d: T.drain(T.distinct_edges(T.raw_edge_stream(stream(spark, d)))).select("src", "dst", "label"), "SELECT DISTINCT user_id AS src, event_id AS dst, event_type AS label FROM events")
 register("stream_tumbling", lambda spark, d: T.drain(T.label_histogram(stream(spark, d)), "complete"), "SELECT date_trunc('day', ts) AS start, event_type AS label, count(*) AS n FROM events GROUP BY ALL")
-register("stream_sliding", lambda spark, d: T.drain(T.label_histogram(stream(spark, d), "sliding"), "complete").groupBy("label").agg(F.sum("n").alias("n")), "SELECT event_type AS label, (4 * count(*))::BIGINT AS n FROM events GROUP BY ALL")
-register("stream_session", lambda spark, d: T.drain(T.label_histogram(stream(spark, d), "session", slide="2 hours"), "complete").groupBy("label").agg(F.sum("n").alias("n")), "SELECT event_type AS label, count(*)::BIGINT AS n FROM events GROUP BY ALL")
+register("stream_sliding", lambda spark, d: T.drain(T.label_histogram(stream(spark, d), "sliding"), "complete"), "SELECT to_timestamp(CAST(epoch(ts) AS BIGINT) // 21600 * 21600 - 21600 * i)::TIMESTAMP AS start, event_type AS label, count(*) AS n FROM events, range(4) r(i) GROUP BY ALL")
+register("stream_session", lambda spark, d: T.drain(T.label_histogram(stream(spark, d), "session", slide="2 hours"), "complete"), """SELECT min(ts) AS start, label, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY label ORDER BY ts ROWS UNBOUNDED PRECEDING) AS nth
+  FROM (SELECT event_type AS label, ts, CASE WHEN lag(ts) OVER (PARTITION BY event_type ORDER BY ts) > ts - INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY label, nth""")
 register("stream_late", lambda spark, d: T.drain(T.late_rows(stream(spark, d))[0], "complete"), "SELECT date_trunc('day', ts) AS start, count(*) AS n FROM events GROUP BY ALL")
 register("stream_previous_event", lambda spark, d: T.drain(T.previous_event_edges(stream(spark, d))), "SELECT src, dst, label FROM (SELECT event_id AS src, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst, event_type AS label FROM events) WHERE dst IS NOT NULL")
 register("stream_interval_join", lambda spark, d: T.drain(T.interval_pairs(stream(spark, d), stream(spark, d), 720)), "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b USING (user_id) WHERE b.ts > a.ts AND b.ts <= a.ts + INTERVAL 720 MINUTE")
@@ -226,7 +227,7 @@ def stream_buffer(spark, d):
     def make():
         from ..plans.hierarchy import build_index
 
-        h = build_index(G.LabelGraph(g.vertices, g.edges.filter(~late)), 24 * g.edges.count() // 2, max_layers=2)
+        h = build_index(G.LabelGraph(g.vertices, g.edges.filter(~late)), 24 * g.edges.count() // 2)
         b = T.EdgeBuffer(h)
         path = new_path(spark, "late")
         g.edges.filter(late).write.parquet(path)

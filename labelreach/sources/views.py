@@ -8,6 +8,8 @@ from pyspark.sql.window import Window
 
 from .tables import load
 
+#: Bytes of benchmark texts that a join may broadcast.
+ITEM_BYTES = 256 << 20
 HOST, TOPIC, QUOTE = 1_000_000_000, 2_000_000_000, 1_000_000_000
 #: Offsets of typed entities in trade_net.
 ORDER, PART, SUPPLIER, NATION, REGION = (10_000_000 * k for k in range(1, 6))
@@ -93,16 +95,22 @@ def dialog_flow(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def doc_kin(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents: next of the same source, exact copies, quoted benchmark items, next good document."""
+    """Documents: next of the same source, exact copies as a star about the first, quoted benchmark items, next good document
+    of the same thousand."""
     docs = load(spark, sf_dir, "documents")
     slim = docs.select("doc_id", "lang", "source")
     following = slim.select(F.col("doc_id").alias("src"), F.lead("doc_id").over(Window.partitionBy("source").orderBy("doc_id")).alias("dst"), F.col("lang").alias("label")).filter("dst IS NOT NULL")
-    same = docs.select("doc_id", F.xxhash64("text").alias("h"), F.sha2("text", 256).alias("x"))
-    copies = same.alias("a").join(same.alias("b"), (F.col("a.h") == F.col("b.h")) & (F.col("a.x") == F.col("b.x")) & (F.col("a.doc_id") != F.col("b.doc_id"))).select("a.doc_id", "b.doc_id", F.lit("copy"))
-    # Benchmark items are a fixed reference set; the nested loop join broadcasts it.
-    quoted = docs.select("doc_id", F.col("text").alias("body")).join(F.broadcast(load(spark, sf_dir, "benchmark")), F.contains("body", "text")).select("doc_id", (F.col("item_id") + QUOTE).alias("item"))
+    same = docs.filter("text IS NOT NULL").select("doc_id", F.sha2("text", 256).alias("x"))
+    star = same.join(same.groupBy("x").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")).filter("n > 1"), "x").filter("doc_id <> first")
+    copies = star.select("first", "doc_id", F.lit("copy")).union(star.select("doc_id", "first", F.lit("copy")))
+    # Benchmark items are a reference set, held by every task of the nested loop join; its size is checked.
+    items = load(spark, sf_dir, "benchmark").select("item_id", "text")
+    size = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    if size > ITEM_BYTES:
+        raise ValueError(f"benchmark texts take {size} bytes; {ITEM_BYTES} may be broadcast")
+    quoted = docs.select("doc_id", F.col("text").alias("body")).join(F.broadcast(items), F.contains("body", "text")).select("doc_id", (F.col("item_id") + QUOTE).alias("item"))
     labels = load(spark, sf_dir, "labels").select("doc_id", "quality", "toxic")
-    good = labels.filter("quality = 1 AND toxic = 0").select("doc_id", F.lead("doc_id").over(Window.orderBy("doc_id")).alias("next")).filter("next IS NOT NULL")
+    good = labels.filter("quality = 1 AND toxic = 0").select("doc_id", F.lead("doc_id").over(Window.partitionBy(F.floor(F.col("doc_id") / 1000)).orderBy("doc_id")).alias("next")).filter("next IS NOT NULL")
     out = following.union(copies).union(quoted.select("doc_id", "item", F.lit("quotes"))).union(quoted.select("item", "doc_id", F.lit("quoted_by"))).union(good.select("doc_id", "next", F.lit("clean")))
     return out.distinct()
 
@@ -120,6 +128,7 @@ def vector_knn(spark: SparkSession, sf_dir: str, k: int = 3) -> DataFrame:
 
 VIEWS = {
     "part_chain": part_chain,
+    "part_chain1": lambda spark, d: part_chain(spark, d, 1),
     "part_chain4": lambda spark, d: part_chain(spark, d, 4),
     "part_chain32": lambda spark, d: part_chain(spark, d, 32),
     "event_flow": event_flow,
@@ -145,6 +154,7 @@ def _values_sql(rows: list[tuple[int, int, str]]) -> str:
 
 VIEW_SQL = {
     "part_chain": _part_chain_sql(16),
+    "part_chain1": _part_chain_sql(1),
     "part_chain4": _part_chain_sql(4),
     "part_chain32": _part_chain_sql(32),
     "event_flow": """SELECT src, dst, label FROM (SELECT event_id AS src, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst, event_type AS label FROM events
@@ -162,10 +172,10 @@ UNION SELECT {NATION} + s_nationkey, {SUPPLIER} + s_suppkey, 'hosts' FROM suppli
 UNION SELECT page_id, hid, 'host' FROM pl_hosts UNION SELECT hid, page_id, 'serves' FROM pl_hosts UNION SELECT tid, page_id, 'topic' FROM pl_links""",
     "dialog_flow": """SELECT src, dst, label FROM (SELECT conv_id * 1000 + turn AS src, lead(conv_id * 1000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS dst, role AS label FROM conversations) WHERE dst IS NOT NULL""",
     "doc_kin": f"""SELECT src, dst, label FROM (SELECT doc_id AS src, lead(doc_id) OVER (PARTITION BY source ORDER BY doc_id) AS dst, lang AS label FROM documents) WHERE dst IS NOT NULL
-UNION SELECT a.doc_id, b.doc_id, 'copy' FROM documents a JOIN documents b ON a.text = b.text AND a.doc_id <> b.doc_id
+UNION SELECT unnest([first, doc_id]), unnest([doc_id, first]), 'copy' FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY text) AS first FROM documents WHERE text IS NOT NULL) WHERE doc_id <> first
 UNION SELECT d.doc_id, {QUOTE} + b.item_id, 'quotes' FROM documents d JOIN benchmark b ON contains(d.text, b.text)
 UNION SELECT {QUOTE} + b.item_id, d.doc_id, 'quoted_by' FROM documents d JOIN benchmark b ON contains(d.text, b.text)
-UNION SELECT a.doc_id, b.dst, 'clean' FROM labels a JOIN (SELECT doc_id, lead(doc_id) OVER (ORDER BY doc_id) AS dst FROM labels WHERE quality = 1 AND toxic = 0) b USING (doc_id) WHERE b.dst IS NOT NULL""",
+UNION SELECT a.doc_id, b.dst, 'clean' FROM labels a JOIN (SELECT doc_id, lead(doc_id) OVER (PARTITION BY doc_id // 1000 ORDER BY doc_id) AS dst FROM labels WHERE quality = 1 AND toxic = 0) b USING (doc_id) WHERE b.dst IS NOT NULL""",
     "vector_knn": """SELECT a AS src, b AS dst, 'c' || lb AS label FROM (SELECT x.vec_id AS a, y.vec_id AS b, y.label AS lb,
   row_number() OVER (PARTITION BY x.vec_id ORDER BY round(list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 6) DESC, y.vec_id) AS r
   FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) WHERE r <= 3""",

@@ -5,13 +5,16 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; a temporary one only where the session names none."""
+    """The folder in spark.checkpoint.dir. Where the session names none, a temporary one on a single machine, as in tests;
+    an error on a cluster, whose executors don't share it."""
     shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not shared:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="labelreach-"))
         shared = spark.sparkContext.getCheckpointDir()
     return shared.rstrip("/")
@@ -30,3 +33,10 @@ def settle(df: DataFrame, label: str = "part") -> DataFrame:
     path = new_path(df.sparkSession, label)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def settle_measured(df: DataFrame, label: str, *measures: Column) -> tuple[DataFrame, dict]:
+    """The same, with aggregates of the rows taken while they are written."""
+    seen = Observation()
+    table = settle(df.observe(seen, *measures), label)
+    return table, seen.get or table.agg(*measures).first().asDict()
