@@ -155,8 +155,9 @@ def _emit(df: DataFrame, path: str, layer: int, keys: list[str]) -> None:
     df.sortWithinPartitions(*keys).write.mode("overwrite").parquet(f"{path}/layer={layer}")
 
 
-#: Measures of a written edge table.
-SIZES = (F.count("*").alias("m"), F.coalesce(F.sum(F.size("phi")), F.lit(0)).alias("masks"))
+def _sizes() -> list:
+    """Measures of a written edge table."""
+    return [F.count("*").alias("m"), F.coalesce(F.sum(F.size("phi")), F.lit(0)).alias("masks")]
 
 
 def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str | None = None, options: Options | None = None, **more) -> Hierarchy:
@@ -169,7 +170,7 @@ def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str |
     pruned_first = 0
     n, m, masks, size = graph_bytes(g)
     if o.order == "prune_first" and o.prune_scope != "none":
-        edges, seen = settle_measured(prune(g, o.prune_order, None, o.detour)[0].edges, "g0", *SIZES)
+        edges, seen = settle_measured(prune(g, o.prune_order, None, o.detour)[0].edges, "g0", *_sizes())
         pruned_first = m - seen["m"]
         g, m, masks = LabelGraph(g.vertices, edges), seen["m"], seen["masks"]
         size = 16 * m + 8 * masks
@@ -186,13 +187,13 @@ def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str |
             h.stopped = "stalled"
             break
         made = C.contract(g, mis)
-        merged, seen = settle_measured(made.merged, "contracted", *SIZES)
+        merged, seen = settle_measured(made.merged, "contracted", *_sizes())
         vertices, pruned = settle(made.graph.vertices, "vertices"), 0
         if o.prune_scope != "none":
             near = merged.filter("changed").select("src", "dst") if o.prune_scope == "touched" and (layer > 0 or o.order == "prune_first") else None
             before = seen["m"]
             small = prune(LabelGraph(vertices, merged.select("src", "dst", "phi")), o.prune_order, near, o.detour)[0]
-            edges, seen = settle_measured(small.edges, "pruned", *SIZES)
+            edges, seen = settle_measured(small.edges, "pruned", *_sizes())
             pruned = before - seen["m"]
         else:
             edges = merged.select("src", "dst", "phi")
