@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import settle
 
-__all__ = ["lower_ascii", "settle", "table"]
+__all__ = ["lower_ascii", "released", "settle", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,3 +23,18 @@ def lower_ascii(text: Column) -> Column:
     """Lower case for A-Z alone. A text of ASCII characters takes the quicker function, which does the same to it."""
     each = F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     return F.when(F.octet_length(text) == F.length(text), F.lower(text)).otherwise(each)
+
+
+def released(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """A mapper that gives its memory back to the system at its end, as workers live on between stages."""
+
+    def run(batches):
+        yield from work(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # a C library without it
+            pass
+
+    return run

@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .bpe import CACHE, GROUP, PieceCache, grouped_ids, keyed_texts, pair_index, spread
-from .common import settle
+from .common import released, settle
 
 LENGTH, OPEN_WINDOWS, FAN, CLOSING_ID = 4096, 64, 32, 2
 #: Words cut into pieces at once.
@@ -179,7 +179,7 @@ def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_W
             yield _batch(rows, names)
 
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    level = settle(slim.mapInArrow(first, schema), "packed")
+    level = settle(slim.mapInArrow(released(first), schema), "packed")
     done = [level.filter("closed")]
     tasks = (level.agg(F.max("task")).first()[0] or 0) + 1
     step = 0

@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import settle
+from .common import released, settle
 from .overlap import similar_links, text_key
 
 BUDGET, SHINGLE, SEED = 2, 3, 42
@@ -93,7 +93,7 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id"
             fps = np.array([simhash(t or "", shingle) for t in b.column(1).to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps.view(np.int64))], names=["doc_id", "fp"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, "doc_id long, fp long")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(released(work), "doc_id long, fp long")
 
 
 def _crossed(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -293,7 +293,7 @@ def links(prints: DataFrame, budget: int = BUDGET, check_budget: int = 64, root:
         got = np.concatenate(out, 1)
         yield pa.RecordBatch.from_arrays([pa.array(got.min(0)), pa.array(got.max(0))], names=["a", "b"])
 
-    return together.repartition("mask", "value").sortWithinPartitions("mask", "value").mapInArrow(walk, "a long, b long")
+    return together.repartition("mask", "value").sortWithinPartitions("mask", "value").mapInArrow(released(walk), "a long, b long")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -358,7 +358,7 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
     names = ["check", *[f"fp{t}" for t in range(TURNS)]]
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     hashed = texts.select("doc_id", F.xxhash64("text").alias("same"), "text")
-    marked = settle(hashed.mapInArrow(work, "doc_id long, same long, key long, " + ", ".join(f"{n} long" for n in names)), "prints")
+    marked = settle(hashed.mapInArrow(released(work), "doc_id long, same long, key long, " + ", ".join(f"{n} long" for n in names)), "prints")
     named = marked.filter("doc_id IS NOT NULL")
     reps = settle(named.groupBy("key", *names).agg(F.min("doc_id").alias("first")).withColumnRenamed("key", "node"), "distinct")
     edges = None
