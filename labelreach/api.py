@@ -3,9 +3,8 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from .operators.graph import LabelGraph, label_codes
+from .operators.graph import LabelGraph, label_codes, label_mask
 from .plans import sweep
 from .plans.hierarchy import Hierarchy, Options, build_index
 
@@ -23,11 +22,9 @@ class Reachability:
         self.hierarchy = build_index(self.graph, path=path, options=Options(core_budget_bytes=core_budget_bytes, **options))
         return self
 
-    def mask(self, labels: list[str] | None) -> int:
+    def mask(self, labels: list[str] | None) -> int | list[int]:
         """Labels that aren't in the graph are left out; None is every label."""
-        if labels is None:
-            return (1 << 62) - 1
-        return sum(1 << r["bit"] for r in self.codes.filter(F.col("label").isin(labels)).collect())
+        return sweep.every_label(self._index()) if labels is None else label_mask(self.codes, labels)
 
     def reach(self, s: int, t: int, labels: list[str] | None) -> bool:
         return sweep.reach(self._index(), s, t, self.mask(labels))

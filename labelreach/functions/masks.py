@@ -6,8 +6,16 @@ a short path without lambdas.
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from collections.abc import Callable
+from dataclasses import dataclass
+
+import numpy as np
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType
+
+#: Labels that a word of a mask holds.
+WORD = 62
 
 
 def let(value: Column, body) -> Column:
@@ -94,5 +102,62 @@ def wide_covers(a: Column, b: Column) -> Column:
 
 def wide_of(bits: Column, words: int) -> Column:
     """Wide mask of bit numbers, 62 to a word."""
-    within = lambda w: F.filter(bits, lambda b: F.floor(b / 62) == w)
-    return F.array(*[mask_of(F.transform(within(w), lambda b: b % 62)) for w in range(words)])
+    within = lambda w: F.filter(bits, lambda b: F.floor(b / WORD) == w)
+    return F.array(*[mask_of(F.transform(within(w), lambda b: b % WORD)) for w in range(words)])
+
+
+def wide_merge_agg(phi: Column) -> Column:
+    return wide_minimal(F.flatten(F.collect_set(phi)))
+
+
+@dataclass(frozen=True)
+class Algebra:
+    """What frontiers of one kind of mask are worked with; ``words`` counts the words that a frontier holds."""
+
+    minimal: Callable
+    cross: Callable
+    merge_agg: Callable
+    admits: Callable
+    covers: Callable
+    words: Callable
+    nothing: Callable
+
+
+NARROW = Algebra(minimal, cross, merge_agg, admits, covers, F.size, lambda: F.lit(0).cast("bigint"))
+WIDE = Algebra(wide_minimal, wide_cross, wide_merge_agg, wide_admits, wide_covers, lambda phi: F.size(F.flatten(phi)), lambda: F.array().cast("array<bigint>"))
+
+
+def is_wide(frame: DataFrame, phi: str = "phi") -> bool:
+    return isinstance(frame.schema[phi].dataType.elementType, ArrayType)
+
+
+def algebra(frame: DataFrame, phi: str = "phi") -> Algebra:
+    """The algebra of a frame's frontiers, by their type."""
+    return WIDE if is_wide(frame, phi) else NARROW
+
+
+# The same masks outside of Spark: Python integers and numpy words.
+
+
+def whole(mask) -> int:
+    """A mask of either kind as one integer."""
+    return int(mask) if np.ndim(mask) == 0 else sum(int(w) << (WORD * i) for i, w in enumerate(mask))
+
+
+def words_of(mask, width: int) -> np.ndarray:
+    """A mask of either kind as ``width`` words; words that it lacks are empty."""
+    given = np.atleast_1d(np.asarray(mask, np.int64))[:width]
+    return np.concatenate([given, np.zeros(width - len(given), np.int64)])
+
+
+def mask_rows(masks) -> np.ndarray:
+    """A column of masks as a matrix of a row each."""
+    rows = list(masks)
+    return np.array([np.atleast_1d(np.asarray(x, np.int64)) for x in rows], np.int64) if rows else np.zeros((0, 1), np.int64)
+
+
+def bits_mask(bits: list[int], labels: int) -> int | list[int]:
+    """Mask of bit numbers as graphs with so many labels hold it."""
+    if labels <= WORD:
+        return sum(1 << b for b in set(bits))
+    return [sum(1 << (b % WORD) for b in set(bits) if b // WORD == w) for w in range(-(-labels // WORD))]

@@ -10,7 +10,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.masks import cross, minimal
+from ..functions.masks import algebra
 from .graph import LabelGraph, degrees
 
 
@@ -35,15 +35,16 @@ def incident(g: LabelGraph, mis: DataFrame) -> DataFrame:
 def contract(g: LabelGraph, mis: DataFrame) -> Contracted:
     """Without the set: shortcuts merged into what is left; the removed out- and in-edges; the merged edges with
     a mark at those that are new or whose frontier changed. Vertices that lack in- or out-edges fall out of the join, their edges just go."""
+    masks = algebra(g.edges)
     up = g.edges.join(mis.select(F.col("v").alias("src")), "src", "left_semi").select("src", "dst", "phi")
     down = g.edges.join(mis.select(F.col("v").alias("dst")), "dst", "left_semi").select("src", "dst", "phi")
     left = down.select(F.col("dst").alias("v"), F.col("src").alias("u"), F.col("phi").alias("p"))
     right = up.select(F.col("src").alias("v"), F.col("dst").alias("w"), F.col("phi").alias("q"))
-    shortcuts = left.join(right, "v").filter("u <> w").select(F.col("u").alias("src"), F.col("w").alias("dst"), cross(F.col("p"), F.col("q")).alias("phi"))
+    shortcuts = left.join(right, "v").filter("u <> w").select(F.col("u").alias("src"), F.col("w").alias("dst"), masks.cross(F.col("p"), F.col("q")).alias("phi"))
     rest = g.edges.join(mis.select(F.col("v").alias("src")), "src", "left_anti").join(mis.select(F.col("v").alias("dst")), "dst", "left_anti").select("src", "dst", "phi")
     rows = rest.select("src", "dst", F.explode("phi").alias("mask"), F.lit(1).alias("old")).union(shortcuts.select("src", "dst", F.explode("phi"), F.lit(0)))
     # Distinct (pair, mask, old) map-side first: a pair holds its distinct masks however many shortcuts meet there.
-    gathered = rows.groupBy("src", "dst").agg(minimal(F.collect_set("mask")).alias("phi"), F.array_sort(F.collect_set(F.when(F.col("old") == 1, F.col("mask")))).alias("was"))
+    gathered = rows.groupBy("src", "dst").agg(masks.minimal(F.collect_set("mask")).alias("phi"), F.array_sort(F.collect_set(F.when(F.col("old") == 1, F.col("mask")))).alias("was"))
     merged = gathered.select("src", "dst", "phi", (F.col("phi") != F.col("was")).alias("changed"))
     vertices = g.vertices.join(mis, "v", "left_anti")
     return Contracted(LabelGraph(vertices, merged.select("src", "dst", "phi")), up, down, merged)

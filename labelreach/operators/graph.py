@@ -8,23 +8,28 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..functions.masks import admits, merge_agg, minimal
-from ..schema import MAX_LABELS
+from ..functions.masks import WORD, algebra, bits_mask, wide_of
+from ..schema import MAX_LABELS, MAX_WIDE_LABELS
 from ..storage import settle
 
 
 def label_codes(raw: DataFrame) -> DataFrame:
-    """(label, bit): dense rank of label text. One row for each label; more than MAX_LABELS is an error."""
+    """(label, bit): dense rank of label text. One row for each label; more than MAX_WIDE_LABELS is an error."""
     return raw.select("label").distinct().select("label", (F.row_number().over(Window.orderBy("label")) - 1).cast("int").alias("bit"))
 
 
 def check_alphabet(codes: DataFrame) -> int:
     n = codes.count()
-    if n > MAX_LABELS:
-        raise ValueError(f"{n} labels; masks hold {MAX_LABELS}: use the wide masks")
+    if n > MAX_WIDE_LABELS:
+        raise ValueError(f"{n} labels; masks hold {MAX_WIDE_LABELS}")
     return n
 
 
+def label_mask(codes: DataFrame, labels: list[str]) -> int | list[int]:
+    """Mask of label texts, wide where the graph's are. Labels that aren't in the graph are left out."""
+    return bits_mask([r["bit"] for r in codes.filter(F.col("label").isin(labels)).collect()], codes.count())
+
+
 @dataclass
 class LabelGraph:
     vertices: DataFrame
@@ -32,10 +37,11 @@ class LabelGraph:
 
     @classmethod
     def from_raw(cls, raw: DataFrame, codes: DataFrame, extra_vertices: DataFrame | None = None) -> LabelGraph:
-        """Loops dropped, parallel rows merged; vertices are all ends and the extra ones."""
-        check_alphabet(codes)  # bounds what is broadcast
-        bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), F.col("bit"))
-        masks = raw.filter("src IS NOT NULL AND dst IS NOT NULL AND label IS NOT NULL").join(F.broadcast(codes), "label").select("src", "dst", bit.alias("mask"))
+        """Loops dropped, parallel rows merged; vertices are all ends and the extra ones. Alphabets beyond MAX_LABELS have
+        wide masks."""
+        labels = check_alphabet(codes)  # bounds what is broadcast
+        bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), F.col("bit")) if labels <= MAX_LABELS else wide_of(F.array("bit"), -(-labels // WORD))
+        masks = raw.filter("src IS NOT NULL AND dst IS NOT NULL AND label IS NOT NULL").join(F.broadcast(codes.select("label", bit.alias("mask"))), "label").select("src", "dst", "mask")
         # Single labels are an antichain when distinct.
         edges = masks.filter("src <> dst").groupBy("src", "dst").agg(F.array_sort(F.collect_set("mask")).alias("phi"))
         vertices = raw.select(F.col("src").alias("v")).union(raw.select("dst"))
@@ -50,18 +56,19 @@ class LabelGraph:
 def merge_rows(rows: DataFrame) -> DataFrame:
     """Edges with one merged frontier for each pair. Masks are made distinct before they are gathered, map-side first, so a
     pair with very many parallel shortcuts holds its distinct masks only."""
-    return rows.select("src", "dst", F.explode("phi").alias("mask")).groupBy("src", "dst").agg(minimal(F.collect_set("mask")).alias("phi"))
+    return rows.select("src", "dst", F.explode("phi").alias("mask")).groupBy("src", "dst").agg(algebra(rows).minimal(F.collect_set("mask")).alias("phi"))
 
 
 def merge_sorted(rows: DataFrame) -> DataFrame:
     """The same from rows sorted by pair, gathered as lists: the sort-based form."""
-    return rows.repartition("src", "dst").sortWithinPartitions("src", "dst").groupBy("src", "dst").agg(minimal(F.flatten(F.collect_list("phi"))).alias("phi"))
+    return rows.repartition("src", "dst").sortWithinPartitions("src", "dst").groupBy("src", "dst").agg(algebra(rows).minimal(F.flatten(F.collect_list("phi"))).alias("phi"))
 
 
 def merge_salted(rows: DataFrame, salts: int = 8) -> DataFrame:
     """The same in two phases with salted pairs, for pairs that many rows share."""
     salted = rows.withColumn("salt", F.pmod(F.xxhash64("phi"), F.lit(salts)))
-    return salted.groupBy("src", "dst", "salt").agg(merge_agg(F.col("phi")).alias("phi")).groupBy("src", "dst").agg(merge_agg(F.col("phi")).alias("phi"))
+    merged = algebra(rows).merge_agg(F.col("phi")).alias("phi")
+    return salted.groupBy("src", "dst", "salt").agg(merged).groupBy("src", "dst").agg(merged)
 
 
 def both_ways(edges: DataFrame) -> DataFrame:
@@ -97,16 +104,16 @@ def ego(g: LabelGraph, seeds: DataFrame) -> LabelGraph:
     return induce(g, near.union(seeds.select("v")).distinct())
 
 
-def restrict(g: LabelGraph, delta: int | Column) -> LabelGraph:
+def restrict(g: LabelGraph, delta: int | list[int] | Column) -> LabelGraph:
     """Edges that some mask within delta admits."""
-    mask = delta if isinstance(delta, Column) else F.lit(delta).cast("bigint")
-    return LabelGraph(g.vertices, g.edges.filter(admits(F.col("phi"), mask)))
+    mask = delta if isinstance(delta, Column) else F.lit(delta).cast("bigint" if isinstance(delta, int) else "array<bigint>")
+    return LabelGraph(g.vertices, g.edges.filter(algebra(g.edges).admits(F.col("phi"), mask)))
 
 
 def stats(g: LabelGraph) -> DataFrame:
-    """One row: n, m, d_max, m_per_n, masks, bytes."""
+    """One row: n, m, d_max, m_per_n, masks (words of wide ones), bytes."""
     d = degrees(g).agg(F.count("*").alias("n"), F.max("deg").alias("d_max"))
-    e = g.edges.agg(F.count("*").alias("m"), F.coalesce(F.sum(F.size("phi")), F.lit(0)).cast("bigint").alias("masks"))
+    e = g.edges.agg(F.count("*").alias("m"), F.coalesce(F.sum(algebra(g.edges).words(F.col("phi"))), F.lit(0)).cast("bigint").alias("masks"))
     return d.crossJoin(e).select("n", "m", "d_max", F.round(F.col("m") / F.col("n"), 6).alias("m_per_n"), "masks", (16 * F.col("m") + 8 * F.col("masks")).alias("bytes"))
 
 
@@ -115,8 +122,7 @@ def path_label(g: LabelGraph, paths: DataFrame) -> DataFrame:
     steps = paths.select("pid", F.posexplode("path").alias("pos", "src")).withColumn("dst", F.lead("src").over(Window.partitionBy("pid").orderBy("pos"))).filter("dst IS NOT NULL")
     known = steps.join(g.edges, ["src", "dst"], "left")
     gathered = known.groupBy("pid").agg(F.count("*").alias("hops"), F.count("phi").alias("have"), F.sort_array(F.collect_list(F.struct("pos", "phi"))).alias("steps"))
-    from ..functions.masks import cross
-
-    start = F.array(F.lit(0).cast("bigint"))
-    folded = F.aggregate("steps", start, lambda a, s: cross(a, F.coalesce(s["phi"], start)))
+    masks = algebra(g.edges)
+    start = F.array(masks.nothing())
+    folded = F.aggregate("steps", start, lambda a, s: masks.cross(a, F.coalesce(s["phi"], start)))
     return gathered.select("pid", "hops", F.when(F.col("hops") == F.col("have"), folded).alias("phi"))

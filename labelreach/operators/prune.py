@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.masks import covers, cross, merge_agg
+from ..functions.masks import algebra, whole
 from ..storage import settle, settle_measured
 from .graph import LabelGraph, degrees, ego
 from .independent import ONE_TASK_BYTES
@@ -52,12 +52,12 @@ def triangles(g: LabelGraph, targets: DataFrame | None = None, touched: DataFram
     leg = lambda x, y, name: e.select(F.col("src").alias(x), F.col("dst").alias(y), F.col("phi").alias(name))
     whole = triples.join(leg("u", "w", "p"), ["u", "w"]).join(leg("w", "v", "q"), ["w", "v"])
     goal = e if targets is None else e.join(targets.select("src", "dst"), ["src", "dst"], "left_semi")
-    return whole.join(goal.select(F.col("src").alias("u"), F.col("dst").alias("v"), "phi"), ["u", "v"]).select("u", "v", "w", cross(F.col("p"), F.col("q")).alias("over"), "phi")
+    return whole.join(goal.select(F.col("src").alias("u"), F.col("dst").alias("v"), "phi"), ["u", "v"]).select("u", "v", "w", algebra(e).cross(F.col("p"), F.col("q")).alias("over"), "phi")
 
 
 def detours(g: LabelGraph, targets: DataFrame | None = None, touched: DataFrame | None = None) -> DataFrame:
     """(u, v, w): dominated edges and the vertices whose detour covers them."""
-    return triangles(g, targets, touched).filter(covers(F.col("over"), F.col("phi"))).select("u", "v", "w")
+    return triangles(g, targets, touched).filter(algebra(g.edges).covers(F.col("over"), F.col("phi"))).select("u", "v", "w")
 
 
 def prune_one(g: LabelGraph, u: int, v: int) -> LabelGraph:
@@ -110,14 +110,14 @@ def prune(g: LabelGraph, order: str = "hash", touched: DataFrame | None = None,
     """The pruned graph and what was deleted (src, dst, round). order: id or hash. detour: single, or pooled, where the
     detours over several vertices cover an edge together. touched: search only near these edges. mode: rounds (joins) or
     auto, where detours within one task's memory are settled there; both delete the same edges."""
-    pooled = detour == "pooled"
+    pooled, masks = detour == "pooled", algebra(g.edges)
     found = triangles(g, None, touched)
     if pooled:
-        whole = found.groupBy("u", "v").agg(merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi0"))
-        able = whole.filter(covers(F.col("all"), F.col("phi0"))).select("u", "v")
+        whole = found.groupBy("u", "v").agg(masks.merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi0"))
+        able = whole.filter(masks.covers(F.col("all"), F.col("phi0"))).select("u", "v")
         found = found.join(able, ["u", "v"], "left_semi")
     else:
-        found = found.filter(covers(F.col("over"), F.col("phi"))).select("u", "v", "w")
+        found = found.filter(masks.covers(F.col("over"), F.col("phi"))).select("u", "v", "w")
     size = F.count("*").alias("n")
     ways, seen = settle_measured(found, "detours", size)
     gone, round_ = [], 0
@@ -131,13 +131,13 @@ def prune(g: LabelGraph, order: str = "hash", touched: DataFrame | None = None,
         flagged = ways.join(flag("u", "w", "c1"), ["u", "w"], "left").join(flag("w", "v", "c2"), ["w", "v"], "left")
         usable = flagged.filter((F.col("c1").isNull() | (_key(order, "u", "w") > own)) & (F.col("c2").isNull() | (_key(order, "w", "v") > own)))
         if pooled:
-            usable = usable.groupBy("u", "v").agg(merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi")).filter(covers(F.col("all"), F.col("phi")))
+            usable = usable.groupBy("u", "v").agg(masks.merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi")).filter(masks.covers(F.col("all"), F.col("phi")))
         doomed = settle(usable.select("u", "v").distinct(), "doomed")
         gone.append(doomed.select(F.col("u").alias("src"), F.col("v").alias("dst"), F.lit(round_).alias("round")))
         for a, b in (("u", "v"), ("u", "w"), ("w", "v")):
             ways = ways.join(doomed.select(F.col("u").alias(a), F.col("v").alias(b)), [a, b], "left_anti")
         if pooled:  # what is left must still be able to cover
-            able = ways.groupBy("u", "v").agg(merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi0")).filter(covers(F.col("all"), F.col("phi0"))).select("u", "v")
+            able = ways.groupBy("u", "v").agg(masks.merge_agg(F.col("over")).alias("all"), F.first("phi").alias("phi0")).filter(masks.covers(F.col("all"), F.col("phi0"))).select("u", "v")
             ways = ways.join(able, ["u", "v"], "left_semi")
         ways, seen = settle_measured(ways, "detours", size)
     deleted = g.edges.sparkSession.createDataFrame([], "src bigint, dst bigint, round int") if not gone else gone[0]
@@ -159,7 +159,7 @@ def prune_batched(g: LabelGraph, memory_bytes: int, fraction: float = 0.5) -> tu
     batches = [r["batch"] for r in seeds.select("batch").distinct().orderBy("batch").collect()]
 
     def work(rows: pd.DataFrame) -> pd.DataFrame:
-        phi = {(s, d): list(p) for s, d, p in zip(rows["src"], rows["dst"], rows["phi"], strict=True)}
+        phi = {(s, d): [whole(x) for x in p] for s, d, p in zip(rows["src"], rows["dst"], rows["phi"], strict=True)}
         out: dict = {}
         for s, d in phi:
             out.setdefault(s, set()).add(d)

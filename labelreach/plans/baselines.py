@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.masks import admits
+from ..functions.masks import WORD, algebra, is_wide, mask_rows, subset, whole, wide_or, wide_subset, words_of
 from ..operators.graph import LabelGraph
 from ..storage import settle
 from .search import Adjacency, OutOfBudget
@@ -40,7 +40,7 @@ def external_bfs(g: LabelGraph, queries: DataFrame, max_rounds: int = 10_000, ti
             status = "over_time"
             break
         rounds += 1
-        step = front.join(g.edges.select(F.col("src").alias("v"), F.col("dst").alias("to"), "phi").hint("merge"), "v").filter(admits(F.col("phi"), F.col("delta"))).select("qid", F.col("to").alias("v"), "delta")
+        step = front.join(g.edges.select(F.col("src").alias("v"), F.col("dst").alias("to"), "phi").hint("merge"), "v").filter(algebra(g.edges).admits(F.col("phi"), F.col("delta"))).select("qid", F.col("to").alias("v"), "delta")
         front = settle(step.distinct().join(visited.select("qid", "v"), ["qid", "v"], "left_anti").select("qid", "v", "delta"), "front")
         hit = front.join(queries.select("qid", F.col("t").alias("v")), ["qid", "v"], "left_semi").select("qid")
         visited = settle(visited.union(front), "visited")
@@ -73,9 +73,9 @@ def semi_external_bfs(g: LabelGraph, queries: DataFrame, hops_per_pass: int = 4,
             for f in batches:
                 size = f["phi"].map(len).to_numpy()
                 src, dst = (np.repeat(f[c].to_numpy(np.int64), size) for c in ("src", "dst"))
-                mask = np.concatenate([np.zeros(0, np.int64), *f["phi"]]).astype(np.int64)
+                mask = mask_rows(x for phi in f["phi"] for x in phi)
                 for q, delta in asked.items():
-                    able = (mask & ~delta) == 0
+                    able = ~(mask & ~words_of(delta, mask.shape[1])).any(1)
                     a, b = src[able], dst[able]
                     for _ in range(hops_per_pass):
                         new = np.setdiff1d(b[np.isin(a, held[q])], held[q])
@@ -109,7 +109,8 @@ def memory_bfs(g: LabelGraph, queries: DataFrame, resident: int | None = None) -
             hit = [s == t or bool(np.isin(t, shared.value.reach(np.array([s], np.int64), d))) for s, t, d in zip(f["s"].tolist(), f["t"].tolist(), f["delta"].tolist(), strict=True)]
             yield f.assign(reachable=np.array(hit, bool))
 
-    return queries.select("qid", "s", "t", "delta").mapInPandas(work, "qid bigint, s bigint, t bigint, delta bigint, reachable boolean")
+    asked = queries.select("qid", "s", "t", "delta")
+    return asked.mapInPandas(work, f"qid bigint, s bigint, t bigint, delta {asked.schema['delta'].dataType.simpleString()}, reachable boolean")
 
 
 class HubLabels:
@@ -117,8 +118,8 @@ class HubLabels:
     falling degree, and an entry that earlier hubs already answer is pruned. Resident: build raises OutOfBudget beyond
     its memory."""
 
-    def __init__(self, rows: pd.DataFrame, spark):
-        self.rows, self.spark = rows, spark
+    def __init__(self, rows: pd.DataFrame, spark, wide: bool = False):
+        self.rows, self.spark, self.wide = rows, spark, wide
 
     @classmethod
     def build(cls, g: LabelGraph, memory_bytes: int = 1 << 28) -> HubLabels:
@@ -128,7 +129,7 @@ class HubLabels:
         p = g.edges.select("src", "dst", F.explode("phi").alias("mask")).toPandas()
         out: dict = {}
         into: dict = {}
-        for s, d, m in zip(p["src"].tolist(), p["dst"].tolist(), p["mask"].tolist(), strict=True):
+        for s, d, m in zip(p["src"].tolist(), p["dst"].tolist(), map(whole, p["mask"]), strict=True):
             out.setdefault(s, []).append((d, m))
             into.setdefault(d, []).append((s, m))
         names = set(out) | set(into)
@@ -160,14 +161,18 @@ class HubLabels:
                             raise OutOfBudget(f"over {memory_bytes} bytes of labels")
                         heapq.heappush(todo, (bin(both).count("1"), both, w))
         rows = [(v, h, name, m) for name, side in (("out", sides[0]), ("in", sides[1])) for v, hs in side.items() for h, ms in hs.items() for m in ms]
-        return cls(pd.DataFrame(rows, columns=["v", "hub", "side", "mask"]), g.edges.sparkSession)
+        if wide := is_wide(g.edges):
+            width = -(-max((r[3].bit_length() for r in rows), default=1) // WORD)
+            rows = [(*r[:3], [r[3] >> (WORD * i) & ((1 << WORD) - 1) for i in range(width)]) for r in rows]
+        return cls(pd.DataFrame(rows, columns=["v", "hub", "side", "mask"]), g.edges.sparkSession, wide)
 
     def query(self, queries: DataFrame) -> DataFrame:
         """Answers by a join on common hubs."""
-        rows = self.spark.createDataFrame(self.rows, "v bigint, hub bigint, side string, mask bigint")
+        rows = self.spark.createDataFrame(self.rows, f"v bigint, hub bigint, side string, mask {'array<bigint>' if self.wide else 'bigint'}")
         a = rows.filter("side = 'out'").select(F.col("v").alias("s"), "hub", F.col("mask").alias("x"))
         b = rows.filter("side = 'in'").select(F.col("v").alias("t"), "hub", F.col("mask").alias("y"))
-        hits = queries.join(a, "s").join(b, ["t", "hub"]).filter((F.col("x").bitwiseOR(F.col("y"))).bitwiseAND(F.bitwise_not("delta")) == 0).select("qid", F.lit(True).alias("hit")).distinct()
+        x, y, delta = F.col("x"), F.col("y"), F.col("delta")
+        hits = queries.join(a, "s").join(b, ["t", "hub"]).filter(wide_subset(wide_or(x, y), delta) if self.wide else subset(x.bitwiseOR(y), delta)).select("qid", F.lit(True).alias("hit")).distinct()
         return queries.join(hits, "qid", "left").select("qid", "s", "t", "delta", (F.coalesce("hit", F.lit(False)) | (F.col("s") == F.col("t"))).alias("reachable"))
 
 
@@ -175,10 +180,11 @@ def sql_bfs(g: LabelGraph, queries: DataFrame, depth: int = 6) -> DataFrame:
     """(qid, v) within ``depth`` hops by recursive SQL. Recursion is UNION ALL only, so depth bounds it."""
     g.edges.select("src", "dst", F.explode("phi").alias("mask")).createOrReplaceTempView("lr_edges")
     queries.createOrReplaceTempView("lr_queries")
+    admitted = "NOT exists(zip_with(e.mask, w.delta, (x, y) -> coalesce(x, 0L) & ~coalesce(y, 0L)), z -> z <> 0)" if is_wide(g.edges) else "(e.mask & ~w.delta) = 0"
     return g.edges.sparkSession.sql(f"""
       WITH RECURSIVE walk(qid, v, delta, hops) AS (
         SELECT qid, s, delta, 0 FROM lr_queries
-        UNION ALL SELECT w.qid, e.dst, w.delta, w.hops + 1 FROM walk w JOIN lr_edges e ON e.src = w.v AND (e.mask & ~w.delta) = 0 WHERE w.hops < {depth})
+        UNION ALL SELECT w.qid, e.dst, w.delta, w.hops + 1 FROM walk w JOIN lr_edges e ON e.src = w.v AND {admitted} WHERE w.hops < {depth})
       SELECT DISTINCT qid, v FROM walk""")
 
 

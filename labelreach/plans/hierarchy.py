@@ -19,19 +19,24 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.masks import merge_agg
+from ..functions.masks import algebra
 from ..operators import contract as C
 from ..operators.graph import LabelGraph, merge_rows
 from ..operators.independent import greedy_mis
 from ..operators.prune import prune, prune_each
-from ..schema import FILE_ROWS, LAYERS
+from ..schema import LAYERS
 from ..storage import new_path, settle, settle_measured
 
 
+def _sizes(edges: DataFrame) -> list:
+    """Measures of an edge table."""
+    return [F.count("*").alias("m"), F.coalesce(F.sum(algebra(edges).words(F.col("phi"))), F.lit(0)).alias("masks")]
+
+
 def graph_bytes(g: LabelGraph) -> tuple[int, int, int, int]:
-    """(n, m, masks, bytes): 16 bytes an edge and 8 a mask."""
+    """(n, m, masks, bytes): 16 bytes an edge and 8 a mask, or a word of a wide one."""
     n = g.vertices.count()
-    m, masks = g.edges.agg(F.count("*"), F.coalesce(F.sum(F.size("phi")), F.lit(0))).first()
+    m, masks = g.edges.agg(*_sizes(g.edges)).first()
     return n, m, masks, 16 * m + 8 * masks
 
 
@@ -70,13 +75,17 @@ class Hierarchy:
             return self.spark.createDataFrame([], schema)
         return self.spark.read.schema(schema).parquet(f"{self.path}/{name}").filter(F.col("layer") < self.k)
 
+    @property
+    def phi_type(self) -> str:
+        return self.core.edges.schema["phi"].dataType.simpleString()
+
     @property
     def up(self) -> DataFrame:
-        return self._read("up", FILE_ROWS)
+        return self._read("up", f"src bigint, dst bigint, phi {self.phi_type}, layer int")
 
     @property
     def down(self) -> DataFrame:
-        return self._read("down", FILE_ROWS)
+        return self._read("down", f"src bigint, dst bigint, phi {self.phi_type}, layer int")
 
     @property
     def core(self) -> LabelGraph:
@@ -125,7 +134,7 @@ class Hierarchy:
     def size_bytes(self) -> int:
         """Modelled bytes of up and down file."""
         both = self.up.select("phi").union(self.down.select("phi"))
-        m, masks = both.agg(F.count("*"), F.coalesce(F.sum(F.size("phi")), F.lit(0))).first()
+        m, masks = both.agg(*_sizes(both)).first()
         return 16 * m + 8 * masks
 
     def manifest(self) -> dict:
@@ -155,11 +164,6 @@ def _emit(df: DataFrame, path: str, layer: int, keys: list[str]) -> None:
     df.sortWithinPartitions(*keys).write.mode("overwrite").parquet(f"{path}/layer={layer}")
 
 
-def _sizes() -> list:
-    """Measures of a written edge table."""
-    return [F.count("*").alias("m"), F.coalesce(F.sum(F.size("phi")), F.lit(0)).alias("masks")]
-
-
 def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str | None = None, options: Options | None = None, **more) -> Hierarchy:
     """Rounds until the graph fits the budget, or no round makes it smaller; ``stopped`` of the result says which."""
     o = options or Options(**({"core_budget_bytes": core_budget_bytes} if core_budget_bytes is not None else {}) | more)
@@ -170,7 +174,7 @@ def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str |
     pruned_first = 0
     n, m, masks, size = graph_bytes(g)
     if o.order == "prune_first" and o.prune_scope != "none":
-        edges, seen = settle_measured(prune(g, o.prune_order, None, o.detour)[0].edges, "g0", *_sizes())
+        edges, seen = settle_measured(prune(g, o.prune_order, None, o.detour)[0].edges, "g0", *_sizes(g.edges))
         pruned_first = m - seen["m"]
         g, m, masks = LabelGraph(g.vertices, edges), seen["m"], seen["masks"]
         size = 16 * m + 8 * masks
@@ -187,13 +191,13 @@ def build_index(g: LabelGraph, core_budget_bytes: int | None = None, path: str |
             h.stopped = "stalled"
             break
         made = C.contract(g, mis)
-        merged, seen = settle_measured(made.merged, "contracted", *_sizes())
+        merged, seen = settle_measured(made.merged, "contracted", *_sizes(g.edges))
         vertices, pruned = settle(made.graph.vertices, "vertices"), 0
         if o.prune_scope != "none":
             near = merged.filter("changed").select("src", "dst") if o.prune_scope == "touched" and (layer > 0 or o.order == "prune_first") else None
             before = seen["m"]
             small = prune(LabelGraph(vertices, merged.select("src", "dst", "phi")), o.prune_order, near, o.detour)[0]
-            edges, seen = settle_measured(small.edges, "pruned", *_sizes())
+            edges, seen = settle_measured(small.edges, "pruned", *_sizes(g.edges))
             pruned = before - seen["m"]
         else:
             edges = merged.select("src", "dst", "phi")
@@ -251,12 +255,10 @@ def file_order_violations(h: Hierarchy) -> DataFrame:
 def closure(g: LabelGraph) -> DataFrame:
     """(s, t, phi): minimal masks over all pairs, s <> t, by doubling. For small graphs."""
     known = settle(g.edges.select(F.col("src").alias("s"), F.col("dst").alias("t"), "phi"), "closure")
-    before = -1
+    masks, before = algebra(known), -1
     while True:
-        from ..functions.masks import cross
-
-        far = known.alias("a").join(known.alias("b"), F.col("a.t") == F.col("b.s")).filter(F.col("a.s") != F.col("b.t")).select(F.col("a.s").alias("s"), F.col("b.t").alias("t"), cross(F.col("a.phi"), F.col("b.phi")).alias("phi"))
-        known = settle(known.union(far).groupBy("s", "t").agg(merge_agg(F.col("phi")).alias("phi")), "closure")
+        far = known.alias("a").join(known.alias("b"), F.col("a.t") == F.col("b.s")).filter(F.col("a.s") != F.col("b.t")).select(F.col("a.s").alias("s"), F.col("b.t").alias("t"), masks.cross(F.col("a.phi"), F.col("b.phi")).alias("phi"))
+        known = settle(known.union(far).groupBy("s", "t").agg(masks.merge_agg(F.col("phi")).alias("phi")), "closure")
         mark = known.agg(F.sum(F.xxhash64("s", "t", "phi").cast("decimal(38,0)"))).first()[0]
         if mark == before:
             return known

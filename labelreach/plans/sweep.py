@@ -17,8 +17,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.masks import admits, merge_agg
-from ..operators.graph import LabelGraph
+from ..functions.masks import algebra, is_wide, whole
+from ..operators.graph import LabelGraph, label_mask
 from ..storage import settle
 from .hierarchy import Hierarchy
 from .search import RESIDENT_EDGES, Adjacency, OutOfBudget, expand
@@ -27,7 +27,7 @@ from .search import RESIDENT_EDGES, Adjacency, OutOfBudget, expand
 def _hop(reached: DataFrame, rows: DataFrame, near: str = "src", far: str = "dst") -> DataFrame:
     """(qid, v, delta) one admitted edge on."""
     step = reached.join(rows.select(F.col(near).alias("v"), F.col(far).alias("to"), "phi"), "v")
-    return step.filter(admits(F.col("phi"), F.col("delta"))).select("qid", F.col("to").alias("v"), "delta")
+    return step.filter(algebra(rows).admits(F.col("phi"), F.col("delta"))).select("qid", F.col("to").alias("v"), "delta")
 
 
 def spread(reached: DataFrame, edges: DataFrame) -> DataFrame:
@@ -113,19 +113,20 @@ def _single_pass(h: Hierarchy, queries: DataFrame) -> DataFrame:
     waiting = [(r["qid"], r["s"], r["delta"]) for r in queries.collect()]
     core = Adjacency.of(h.core)
     up = h.up.select(F.lit(0).alias("phase"), F.col("layer").alias("pos"), "src", "dst", "phi")
-    middle = h.spark.range(1).select(F.lit(1).alias("phase"), F.lit(0).alias("pos"), F.lit(None).cast("bigint").alias("src"), F.lit(None).cast("bigint").alias("dst"), F.array().cast("array<bigint>").alias("phi"))
+    middle = h.spark.range(1).select(F.lit(1).alias("phase"), F.lit(0).alias("pos"), F.lit(None).cast("bigint").alias("src"), F.lit(None).cast("bigint").alias("dst"), F.array().cast(h.phi_type).alias("phi"))
     down = h.down.select(F.lit(2).alias("phase"), (-F.col("layer")).alias("pos"), "src", "dst", "phi")
 
     def stream(batches):
         sets = {q: {s} for q, s, _ in waiting}
         for f in batches:
             for phase, src, dst, phi in zip(f["phase"], f["src"], f["dst"], f["phi"], strict=True):
+                masks = [whole(x) for x in phi]
                 if phase == 1:
                     for q, _, delta in waiting:
                         sets[q].update(core.reach(np.array(sorted(sets[q]), np.int64), delta).tolist())
                     continue
                 for q, _, delta in waiting:
-                    if src in sets[q] and any(x & ~delta == 0 for x in phi):
+                    if src in sets[q] and any(x & ~whole(delta) == 0 for x in masks):
                         sets[q].add(int(dst))
         yield pd.DataFrame([(q, v) for q, s in sets.items() for v in s], columns=["qid", "v"]).astype("int64")
 
@@ -145,10 +146,19 @@ def _cones(h: Hierarchy, queries: DataFrame) -> DataFrame:
     return queries.join(meet, "qid", "left_semi").select("qid", F.col("t").alias("v"))
 
 
-def reach(h: Hierarchy, s: int, t: int, delta: int | None) -> bool:
+def every_label(h: Hierarchy) -> int | list[int]:
+    """The mask that admits every edge of an index."""
+    word = (1 << 62) - 1
+    if not is_wide(h.core.edges):
+        return word
+    width = h.core.edges.select("phi").union(h.up.select("phi")).union(h.down.select("phi")).select(F.size(F.col("phi")[0])).first()
+    return [word] * (width[0] if width else 1)
+
+
+def reach(h: Hierarchy, s: int, t: int, delta: int | list[int] | None) -> bool:
     """One query; delta None admits every label."""
-    delta = (1 << 62) - 1 if delta is None else delta
-    one = h.spark.createDataFrame([(0, s, t, delta)], "qid bigint, s bigint, t bigint, delta bigint")
+    delta = every_label(h) if delta is None else delta
+    one = h.spark.createDataFrame([(0, s, t, delta)], f"qid bigint, s bigint, t bigint, delta {'bigint' if isinstance(delta, int) else 'array<bigint>'}")
     return bool(reach_batch(h, one).first()["reachable"])
 
 
@@ -157,13 +167,13 @@ def reach_set(h: Hierarchy, queries: DataFrame) -> DataFrame:
     return reached_by(h, queries.withColumn("t", F.col("s")), with_target=False).select("qid", "v").distinct()
 
 
-def expression_mask(expression: str, codes: DataFrame) -> int:
+def expression_mask(expression: str, codes: DataFrame) -> int | list[int]:
     """Mask of an alternation under a star, as in (a|b|c)*. Labels that aren't in the graph are left out."""
     m = re.fullmatch(r"\s*\(?\s*([^()*]*?)\s*\)?\s*\*\s*", expression)
     if not m:
         raise ValueError(f"not an alternation under a star: {expression!r}")
     wanted = [x.strip() for x in m[1].split("|") if x.strip()]
-    return sum(1 << r["bit"] for r in codes.filter(F.col("label").isin(wanted)).collect())
+    return label_mask(codes, wanted)
 
 
 def reach_expr(h: Hierarchy, codes: DataFrame, s: int, t: int, expression: str) -> bool:
@@ -172,13 +182,12 @@ def reach_expr(h: Hierarchy, codes: DataFrame, s: int, t: int, expression: str)
 
 def frontier(g: LabelGraph, s: int) -> DataFrame:
     """(t, phi): minimal masks from s to every vertex it reaches, t <> s, by rounds over changed vertices."""
-    from ..functions.masks import cross
-
+    masks = algebra(g.edges)
     known = settle(g.edges.filter(F.col("src") == s).select(F.col("dst").alias("t"), "phi"), "frontier")
     front = known
     while not front.isEmpty():
-        step = front.join(g.edges.select(F.col("src").alias("t"), F.col("dst").alias("to"), F.col("phi").alias("p")), "t").filter(F.col("to") != s).select(F.col("to").alias("t"), cross(F.col("phi"), F.col("p")).alias("phi"))
-        merged = settle(known.union(step).groupBy("t").agg(merge_agg(F.col("phi")).alias("phi")), "frontier")
+        step = front.join(g.edges.select(F.col("src").alias("t"), F.col("dst").alias("to"), F.col("phi").alias("p")), "t").filter(F.col("to") != s).select(F.col("to").alias("t"), masks.cross(F.col("phi"), F.col("p")).alias("phi"))
+        merged = settle(known.union(step).groupBy("t").agg(masks.merge_agg(F.col("phi")).alias("phi")), "frontier")
         front = settle(merged.join(known.select("t", F.col("phi").alias("old")), "t", "left").filter("NOT (phi <=> old)").select("t", "phi"), "front")
         known = merged
     return known

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..functions.masks import admits
+from ..functions.masks import admits, whole
 from ..operators.graph import LabelGraph
 from ..storage import settle
 from . import baselines, cost
@@ -84,11 +84,11 @@ def by_labels(g: LabelGraph, labels: int, sizes: tuple[int, ...] = (2, 4, 6, 8),
             s = at
             for k in range(steps):
                 ways = range(int(adjacency.start[at]), int(adjacency.end[at]))
-                able = [w for w in ways if bin(mask | int(adjacency.mask[w])).count("1") <= size]
+                able = [w for w in ways if bin(mask | whole(adjacency.mask[w])).count("1") <= size]
                 if not able:
                     break
                 w = able[(31 * i + k) % len(able)]
-                at, mask = int(adjacency.dst[w]), mask | int(adjacency.mask[w])
+                at, mask = int(adjacency.dst[w]), mask | whole(adjacency.mask[w])
             i += 1
             if at == s:
                 continue

@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from ..functions.masks import WORD, wide_of
 from ..operators.graph import LabelGraph, label_codes
 from ..plans.hierarchy import Hierarchy, Options, build_index, graph_bytes
 from ..plans.workloads import mixed_queries, queries_sql
@@ -77,6 +79,29 @@ def phi_sql(view: str) -> str:
     return edges_sql(view) + ", m AS (SELECT src, dst, list_sort(list(mask)) AS phi FROM e GROUP BY src, dst)"
 
 
+def wide_queries(spark: SparkSession, d: str, view: str, count: int = 40) -> DataFrame:
+    """(qid, s, t, delta) on a view of many labels: delta has seven of eight labels, other ones for every query."""
+    def make() -> DataFrame:
+        labels, ends = codes(spark, d, view).count(), mixed_queries(graph(spark, d, view), count, 8)
+        allowed = F.filter(F.sequence(F.lit(0), F.lit(labels - 1)), lambda b: b % 8 != F.col("qid") % 8)
+        return settle(ends.select("qid", "s", "t", wide_of(allowed, -(-labels // WORD)).alias("delta")), "queries")
+
+    return kept(spark, ("wide_queries", d, view, count), make)
+
+
+def wide_edges_sql(view: str) -> str:
+    """Subqueries raw, codes and e(src, dst, bit) of a view of many labels."""
+    return f"""{VIEW_WITH.get(view, '')}raw AS ({VIEW_SQL[view]}), codes AS (SELECT label, row_number() OVER (ORDER BY label) - 1 AS bit FROM (SELECT DISTINCT label FROM raw)),
+e AS (SELECT DISTINCT src::BIGINT AS src, dst::BIGINT AS dst, bit FROM raw JOIN codes USING (label) WHERE src <> dst)"""
+
+
+def wide_reach_sql(view: str, count: int = 40) -> str:
+    """Answers of wide_queries by recursive search."""
+    return f"""WITH RECURSIVE {wide_edges_sql(view)}, {queries_sql(count, 8)},
+r AS (SELECT qid, s AS v FROM q UNION SELECT r.qid, e.dst FROM r JOIN e ON e.src = r.v AND e.bit % 8 <> r.qid % 8)
+SELECT q.qid, q.s, q.t, EXISTS (SELECT 1 FROM r WHERE r.qid = q.qid AND r.v = q.t) OR q.s = q.t AS reachable FROM q"""
+
+
 def reach_sql(view: str, count: int = 40, width: int = 4, select: str = "SELECT q.qid, q.s, q.t, q.delta, EXISTS (SELECT 1 FROM r WHERE r.qid = q.qid AND r.v = q.t) AS reachable FROM q") -> str:
     """Answers of mixed queries by recursive search."""
     return f"""WITH RECURSIVE {edges_sql(view)}, {queries_sql(count, LABELS[view], width)},

@@ -17,7 +17,7 @@ from ..plans import cost, hierarchy, sweep
 from ..plans import workloads as W
 from ..sources.views import VIEWS
 from ..storage import settle
-from .base import LABELS, ROUNDS, budget_index, codes, edges_sql, full_index, graph, graph_size, index, kept, phi_sql, queries, reach_sql
+from .base import LABELS, ROUNDS, budget_index, codes, edges_sql, full_index, graph, graph_size, index, kept, phi_sql, queries, reach_sql, wide_edges_sql, wide_queries, wide_reach_sql
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -80,14 +80,14 @@ register("mask_merge_agg", lambda spark, d: mask_rows(spark, d).groupBy("delta")
 
 def mask_wide(spark, d):
     bits = F.array((F.col("id") % 100).cast("int"), (F.col("id") * 7 % 100).cast("int"))
-    rows = mask_rows(spark, d).select("id", M.wide_of(bits, 2).alias("x"), M.wide_of(F.slice(bits, 1, 1), 2).alias("y"))
+    rows = mask_rows(spark, d).select("id", M.wide_of(bits, 2).alias("x"), M.wide_of(F.array(bits[0], (F.col("id") * 3 % 100).cast("int")), 2).alias("y"))
     return rows.select("id", F.size(M.wide_minimal(F.array("x", "y"))).cast("bigint").alias("kept"), M.wide_subset(F.col("y"), F.col("x")).alias("inside"), M.wide_or(F.col("x"), F.col("y")).alias("joined"))
 
 
-register("mask_wide", mask_wide, """SELECT event_id AS id, 1::BIGINT AS kept, true AS inside,
-  [CASE WHEN a < 62 THEN 1::BIGINT << a::INT ELSE 0 END | CASE WHEN b < 62 THEN 1::BIGINT << b::INT ELSE 0 END,
-   CASE WHEN a >= 62 THEN 1::BIGINT << (a - 62)::INT ELSE 0 END | CASE WHEN b >= 62 THEN 1::BIGINT << (b - 62)::INT ELSE 0 END] AS joined
-  FROM (SELECT event_id, event_id % 100 AS a, event_id * 7 % 100 AS b FROM events)""")
+register("mask_wide", mask_wide, """SELECT event_id AS id, CASE WHEN c IN (a, b) OR b IN (a, c) THEN 1 ELSE 2 END::BIGINT AS kept, c IN (a, b) AS inside,
+  [CASE WHEN a < 62 THEN 1::BIGINT << a::INT ELSE 0 END | CASE WHEN b < 62 THEN 1::BIGINT << b::INT ELSE 0 END | CASE WHEN c < 62 THEN 1::BIGINT << c::INT ELSE 0 END,
+   CASE WHEN a >= 62 THEN 1::BIGINT << (a - 62)::INT ELSE 0 END | CASE WHEN b >= 62 THEN 1::BIGINT << (b - 62)::INT ELSE 0 END | CASE WHEN c >= 62 THEN 1::BIGINT << (c - 62)::INT ELSE 0 END] AS joined
+  FROM (SELECT event_id, event_id % 100 AS a, event_id * 7 % 100 AS b, event_id * 3 % 100 AS c FROM events)""")
 
 # Graphs.
 
@@ -123,6 +123,32 @@ register("path_label", path_label, "SELECT * FROM (VALUES (0::BIGINT, 2::BIGINT,
 register("merge_agg_sorted", lambda spark, d: G.merge_sorted(graph(spark, d, "trade_net").edges.union(graph(spark, d, "trade_net").edges)), f"WITH {phi_sql('trade_net')} SELECT * FROM m")
 register("merge_agg_two_phase", lambda spark, d: G.merge_salted(graph(spark, d, "trade_net").edges.union(graph(spark, d, "trade_net").edges)), f"WITH {phi_sql('trade_net')} SELECT * FROM m")
 
+# A view of some 500 labels, whose masks have several words; rows are (src, dst, mask), a mask as its words.
+
+
+def wide_rows(edges):
+    return edges.select("src", "dst", F.explode("phi").alias("m")).select("src", "dst", F.array_join(F.transform("m", lambda x: x.cast("string")), ",").alias("mask"))
+
+
+def wide_rows_sql(rows: str) -> str:
+    """The same of ``rows`` (src, dst, bits)."""
+    word = "coalesce(list_sum(list_transform(list_filter(bits, lambda b: b // 62 = w), lambda b: 1::BIGINT << (b % 62)::INT)), 0)::BIGINT"
+    return f"SELECT src, dst, array_to_string(list_transform(range(n.words), lambda w: {word}), ',') AS mask FROM ({rows}), (SELECT ceil(count(*) / 62)::BIGINT AS words FROM codes) n"
+
+
+def _apart(g):
+    """Vertices whose ids are divisible by 5 and whose neighbours' are not."""
+    some = g.vertices.filter("v % 5 = 0")
+    return some.join(G.both_ways(g.edges).filter("nbr % 5 = 0").select("v"), "v", "left_anti")
+
+
+register("wide_graph", lambda spark, d: wide_rows(graph(spark, d, "event_kinds").edges), f"WITH {wide_edges_sql('event_kinds')} {wide_rows_sql('SELECT src, dst, [bit] AS bits FROM e')}")
+register("contract_wide", lambda spark, d: wide_rows(C.contract(graph(spark, d, "event_kinds"), _apart(graph(spark, d, "event_kinds"))).graph.edges), f"""WITH {wide_edges_sql('event_kinds')}, {ENDS},
+ b AS (SELECT v FROM verts WHERE v % 5 = 0 AND v NOT IN (SELECT v FROM near WHERE nbr % 5 = 0)),
+ made AS (SELECT src, dst, [bit] AS bits FROM e WHERE src NOT IN (FROM b) AND dst NOT IN (FROM b)
+  UNION SELECT x.src, y.dst, list_sort(list_distinct([x.bit, y.bit])) FROM e x JOIN e y ON x.dst = y.src AND x.dst IN (FROM b) AND x.src <> y.dst),
+ least AS (SELECT * FROM made m WHERE NOT EXISTS (SELECT 1 FROM made o WHERE o.src = m.src AND o.dst = m.dst AND o.bits <> m.bits AND list_has_all(m.bits, o.bits))) {wide_rows_sql('FROM least')}""")
+
 # Independent sets. Twin: the sequential scan as recursion over ranks with a list of blocked ranks.
 
 
@@ -308,6 +334,9 @@ def _reference(spark, d):
 
 for _v in ("part_chain", "page_links", "event_flow", "trade_net", "dialog_flow", "vector_knn", "doc_kin", "part_chain4", "part_chain1"):
     register(f"reach_batch_{_v}", lambda spark, d, v=_v: sweep.reach_batch(index(spark, d, v), queries(spark, d, v)), reach_sql(_v))
+register("reach_batch_event_kinds", lambda spark, d: sweep.reach_batch(index(spark, d, "event_kinds"), wide_queries(spark, d, "event_kinds")).drop("delta"), wide_reach_sql("event_kinds"))
+register("bfs_external_wide", lambda spark, d: B.external_bfs(graph(spark, d, "event_kinds"), wide_queries(spark, d, "event_kinds", 10))[0].drop("delta"), wide_reach_sql("event_kinds", 10))
+register("bfs_memory_wide", lambda spark, d: B.memory_bfs(graph(spark, d, "event_kinds"), wide_queries(spark, d, "event_kinds")).drop("delta"), wide_reach_sql("event_kinds"))
 register("reach_single_pass", lambda spark, d: sweep.reach_batch(index(spark, d, "page_links"), queries(spark, d, "page_links"), "single_pass"), reach_sql("page_links"))
 register("reach_cones", lambda spark, d: sweep.reach_batch(index(spark, d, "page_links"), queries(spark, d, "page_links"), "cones"), reach_sql("page_links"))
 register("reach_layer_skip", lambda spark, d: sweep.reach_batch(index(spark, d, "page_links"), queries(spark, d, "page_links"), prune_layers=False), reach_sql("page_links"))

@@ -49,6 +49,15 @@ def event_flow(spark: SparkSession, sf_dir: str) -> DataFrame:
     return user.union(key).filter("dst IS NOT NULL")
 
 
+def event_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Event to next event of the same user, labelled by type and key, and of the same key, labelled by type: some 500
+    labels, beyond what one word of a mask holds."""
+    events = load(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type", F.get_json_object("props", "$.k").alias("k"))
+    following = lambda c: F.lead("event_id").over(Window.partitionBy(c).orderBy("ts", "event_id"))
+    user = events.select(F.col("event_id").alias("src"), following("user_id").alias("dst"), F.concat("event_type", F.lit("_"), F.coalesce("k", F.lit("none"))).alias("label"))
+    return user.union(events.select("event_id", following("k"), "event_type")).filter("dst IS NOT NULL")
+
+
 def trade_net(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Typed entities of the trade tables under eight natural relations."""
     t = lambda name: load(spark, sf_dir, name)
@@ -132,6 +141,7 @@ VIEWS = {
     "part_chain4": lambda spark, d: part_chain(spark, d, 4),
     "part_chain32": lambda spark, d: part_chain(spark, d, 32),
     "event_flow": event_flow,
+    "event_kinds": event_kinds,
     "trade_net": trade_net,
     "page_links": page_links,
     "dialog_flow": dialog_flow,
@@ -159,6 +169,8 @@ VIEW_SQL = {
     "part_chain32": _part_chain_sql(32),
     "event_flow": """SELECT src, dst, label FROM (SELECT event_id AS src, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst, event_type AS label FROM events
   UNION ALL SELECT event_id, lead(event_id) OVER (PARTITION BY CAST(props->>'$.k' AS INT) ORDER BY ts, event_id), 'k' || (event_id % 3) FROM events) WHERE dst IS NOT NULL""",
+    "event_kinds": """SELECT src, dst, label FROM (SELECT event_id AS src, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS dst, event_type || '_' || coalesce(props->>'$.k', 'none') AS label FROM events
+  UNION ALL SELECT event_id, lead(event_id) OVER (PARTITION BY props->>'$.k' ORDER BY ts, event_id), event_type FROM events) WHERE dst IS NOT NULL""",
     "trade_net": f"""SELECT o_custkey AS src, {ORDER} + o_orderkey AS dst, 'placed' AS label FROM orders
 UNION SELECT {ORDER} + l_orderkey, {PART} + l_partkey, 'contains' FROM lineitem JOIN orders ON l_orderkey = o_orderkey
 UNION SELECT {ORDER} + l_orderkey, {SUPPLIER} + l_suppkey, 'first_shipper' FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_linenumber = 1

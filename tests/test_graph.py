@@ -189,3 +189,35 @@ def test_workloads(spark, sf):
     h = hierarchy.build_index(g, 24 * g.edges.count() // 2, max_layers=1)
     runs = W.run_methods(g, h, far, "x", methods=("sweep", "semi_external"))
     assert len({r["positives"] for r in runs}) == 1 and all(r["status"] == "ok" for r in runs)
+
+
+def test_many_labels_agree_with_the_closure(spark):
+    """80 labels: graph, contraction, pruning in every form, index, sweep in every mode and baselines against plain search."""
+    mix = random.Random(5)
+    rows = sorted({(s, d, f"x{label:02d}") for s, d, label in ((mix.randrange(12), mix.randrange(12), mix.randrange(80)) for _ in range(24)) if s != d})
+    rows += [(100, 101, f"x{i:02d}") for i in range(80)]
+    raw = V.constant(spark, rows)
+    r = Reachability(raw).index(0, tie="id", max_layers=2)
+    bit = {x: i for i, x in enumerate(sorted({x for _, _, x in rows}))}
+    truth = closure([(s, d, 1 << bit[x]) for s, d, x in rows])
+    ends = sorted({v for s, d, _ in rows for v in (s, d)})
+    asked = [(i, s, t, sorted(mix.sample(range(80), 60))) for i, (s, t) in enumerate(itertools.product(ends[:12], ends[:12]))]
+    want = {i: s == t or any(m & ~sum(1 << b for b in bits) == 0 for m in truth.get((s, t), ())) for i, s, t, bits in asked}
+    assert 20 < sum(want.values()) < len(want)
+    queries = spark.createDataFrame([(i, s, t, M.bits_mask(bits, 80)) for i, s, t, bits in asked], "qid bigint, s bigint, t bigint, delta array<bigint>")
+    answers = lambda df: {x["qid"]: x["reachable"] for x in df.collect()}
+    assert r.hierarchy.k > 0
+    for mode in ("layers", "single_pass", "cones"):
+        assert answers(r.reach_batch(queries, mode)) == want, mode
+    g = r.graph.settled("many")
+    assert answers(B.external_bfs(g, queries)[0]) == want
+    assert answers(B.semi_external_bfs(g, queries)[0]) == want
+    assert answers(B.memory_bfs(g, queries)) == want
+    assert answers(B.HubLabels.build(g).query(queries)) == want
+    assert r.reach(100, 101, ["x79"]) and r.reach(100, 101, None) and not r.reach(100, 101, [])
+    assert r.reach_expr(100, 101, "(x03|x64)*")
+    least = lambda found: {p: {m for m in ms if not any(o != m and o & ~m == 0 for o in ms)} for p, ms in found.items() if p[0] != p[1]}
+    for pruned in (P.prune(g, mode="rounds")[0], P.prune_batched(g, 1000)[0]):
+        left = [(x["src"], x["dst"], M.whole(m)) for x in pruned.edges.collect() for m in x["phi"]]
+        assert least(closure(left)) == least(truth)
+    assert hierarchy.file_order_violations(r.hierarchy).first().asDict() == {"up_rows": 0, "down_rows": 0, "twice": 0}
