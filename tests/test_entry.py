@@ -9,7 +9,7 @@ import __spark_entry__ as E
 from labelreach.queries import core, surroundings
 from labelreach.sources.tables import NAMES
 
-PICKED = ["mask_cross", "mask_wide", "degrees", "graph_page_links", "graph_trade_net", "greedy_mis_id", "contract_set", "prune_round_id", "reach_batch_page_links", "reach_cones", "two_hop_query", "methods_agree", "sweep_blocks", "exp5_case", "event_prev_asof", "events_within_minutes", "sql_functions", "udtf_reach_from", "stream_previous_event", "stream_edge_buffer", "io_saved_index", "fn_map", "fn_string", "fn_date"]
+PICKED = ["mask_cross", "mask_wide", "wide_graph", "contract_wide", "bfs_memory_wide", "degrees", "graph_page_links", "graph_trade_net", "greedy_mis_id", "contract_set", "prune_round_id", "reach_batch_page_links", "reach_cones", "two_hop_query", "methods_agree", "sweep_blocks", "exp5_case", "event_prev_asof", "events_within_minutes", "sql_functions", "udtf_reach_from", "stream_previous_event", "stream_edge_buffer", "io_saved_index", "fn_map", "fn_string", "fn_date"]
 
 
 @pytest.fixture(scope="module")
