@@ -8,13 +8,16 @@ bucket share too little: the sum of the lesser counts is no less than the true o
 whole sets.
 
 As links serve connected components, a shingle that more than ``FEW`` texts share links all of them to its smallest text
-first; once those candidates are verified, only its pairs of different components are left, and all of them are tried.
-So a large group of copies costs some pairs for each text, and no pair that could join two components is left out.
+first; once those candidates are verified, only its pairs of different components are left. Their counts are compared
+where they meet, and of those that stay possible a turn verifies a forest over the components, one link for each text at
+most. When a turn joins nothing, or after ``TURNS`` of them, every possible pair of different components is verified. So
+a large group costs some pairs for each text, and no pair that could join two components is left out.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -33,6 +36,8 @@ FEW = 4
 FILTER, KEPT, ROWS = 1 << 18, 500_000, 200_000
 #: Buckets of a text's own shingle counts.
 CELLS = 256
+#: Turns over forests before all that is left is verified, and pairs whose counts are compared at once.
+TURNS, TESTED = 3, 20_000
 
 
 class WordHashes(dict):
@@ -133,26 +138,29 @@ def _postings(texts: DataFrame, counts: np.ndarray) -> DataFrame:
     return texts.select("text").mapInArrow(work, "token long, key long, n int, at int, cells binary")
 
 
-def _by_token(width: int, pairs: Callable[[np.ndarray], tuple[np.ndarray, np.ndarray, np.ndarray]]):
+def _by_token(width: int, pairs: Callable, celled: bool = False):
     """A worker over rows sorted by token (their first column): whole tokens at once go to ``pairs``, which gives arrays
-    a, b and token."""
+    a, b and token. ``celled``: the column after the others has the texts' counts, which ``pairs`` takes as well."""
 
     def work(batches):
-        held = [np.zeros((width, 0), np.int64)]
+        held, cells, size = [np.zeros((width, 0), np.int64)], [np.zeros((0, CELLS), np.uint32)], 0
         for b in batches:
             held.append(np.stack([b.column(i).to_numpy().astype(np.int64) for i in range(width)]))
-            if sum(h.shape[1] for h in held) < ROWS:
+            if celled:
+                cells.append(np.frombuffer(b"".join(b.column(width).to_pylist()), "<u4").reshape(-1, CELLS))
+            size += b.num_rows
+            if size < (ROWS // 10 if celled else ROWS):
                 continue
-            table = np.concatenate(held, 1)
+            table, counts = np.concatenate(held, 1), np.concatenate(cells)
             cuts = np.flatnonzero(np.diff(table[0])) + 1
             last = cuts[-1] if len(cuts) else 0
-            held = [table[:, last:]]
-            yield from out(table[:, :last])
-        yield from out(np.concatenate(held, 1))
+            held, cells, size = [table[:, last:]], [counts[last:]], 0
+            yield from out(table[:, :last], counts[:last])
+        yield from out(np.concatenate(held, 1), np.concatenate(cells))
 
-    def out(table):
+    def out(table, counts):
         if table.shape[1]:
-            for got in pairs(table):
+            for got in pairs(table, counts) if celled else pairs(table):
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in got], names=["a", "b", "token"])
 
     return work
@@ -165,11 +173,16 @@ def _possible(table: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
     return 9 * most >= 4 * (n + m)
 
 
-def _lists(table: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The table without repeated keys of a token, and first and last row of each token that several keys share."""
+def _fresh(table: np.ndarray) -> np.ndarray:
+    """Rows but those that repeat a key of a token."""
     fresh = np.ones(table.shape[1], bool)
     fresh[1:] = (table[0, 1:] != table[0, :-1]) | (table[1, 1:] != table[1, :-1])
-    table = table[:, fresh]
+    return fresh
+
+
+def _lists(table: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The table without repeated keys of a token, and first and last row of each token that several keys share."""
+    table = table[:, _fresh(table)]
     edge = np.flatnonzero(np.diff(table[0])) + 1
     start, end = np.concatenate([[0], edge]), np.concatenate([edge, [table.shape[1]]])
     many = end - start > 1
@@ -199,24 +212,38 @@ def _first_pairs(table: np.ndarray):
     yield table[0, big], table[0, big], np.ones(len(big), np.int64)
 
 
-def _cross_pairs(table: np.ndarray):
-    """Pairs of a token's texts that stand in different components. Rows: token, key, n, at, root."""
+def _shares_enough(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Whether shingle counts by bucket, a row for each text, leave a similarity of 0.8 possible."""
+    return 9 * np.minimum(x, y).sum(1, dtype=np.int64) >= 4 * (x.sum(1, dtype=np.int64) + y.sum(1, dtype=np.int64))
+
+
+def _cross_pairs(table: np.ndarray, counts: np.ndarray, every: bool = False):
+    """Possible pairs of a token's texts that stand in different components: a forest over the components, or all of them.
+    Rows: token, key, n, at, root."""
+    counts = counts[_fresh(table)]
     table, start, end = _lists(table)
-    seen: list[np.ndarray] = []
+    out: list[np.ndarray] = []
     for s, e in zip(start.tolist(), end.tolist(), strict=True):
-        if (table[4, s:e] == table[4, s]).all():
-            continue
+        own = np.unique(table[4, s:e], return_inverse=True)[1]
         for i in range(s, e - 1):
+            if not every and (own == own[0]).all():
+                break
             j = np.arange(i + 1, e)
-            j = j[table[4, j] != table[4, i]]
+            j = j[own[j - s] != own[i - s]]
             j = j[_possible(table, np.full(len(j), i), j)]
-            seen.append(np.stack([np.full(len(j), table[1, i]), table[1, j]]))
-            if sum(x.shape[1] for x in seen[-1:]) and len(seen) > 2048:
-                got = np.unique(np.concatenate(seen, 1), axis=1)
-                yield got[0], got[1], np.zeros(got.shape[1], np.int64)
-                seen = []
-    if seen:
-        got = np.unique(np.concatenate(seen, 1), axis=1)
+            some = [j[k : k + TESTED] for k in range(0, len(j), TESTED)]
+            j = np.concatenate([np.zeros(0, np.int64), *[part[_shares_enough(counts[i : i + 1].repeat(len(part), 0), counts[part])] for part in some]])
+            if not every:  # one text of each component, which is then joined to this one
+                j = j[np.unique(own[j - s], return_index=True)[1]]
+                own[np.isin(own, own[j - s])] = own[i - s]
+            if len(j):
+                out.append(np.stack([np.full(len(j), table[1, i]), table[1, j]]))
+        if sum(x.shape[1] for x in out) > ROWS:
+            got = np.unique(np.concatenate(out, 1), axis=1)
+            yield got[0], got[1], np.zeros(got.shape[1], np.int64)
+            out = []
+    if out:
+        got = np.unique(np.concatenate(out, 1), axis=1)
         yield got[0], got[1], np.zeros(got.shape[1], np.int64)
 
 
@@ -255,8 +282,7 @@ def _hopeful(postings: DataFrame, pairs: DataFrame) -> DataFrame:
 
     def work(batches):
         for b in batches:
-            x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), "<u4").reshape(-1, CELLS).astype(np.int64) for i in (2, 3))
-            ok = 9 * np.minimum(x, y).sum(1) >= 4 * (x.sum(1) + y.sum(1))
+            ok = _shares_enough(*(np.frombuffer(b"".join(b.column(i).to_pylist()), "<u4").reshape(-1, CELLS) for i in (2, 3)))
             yield pa.RecordBatch.from_arrays([b.column(i).filter(pa.array(ok)) for i in (0, 1)], names=["a", "b"])
 
     cells = postings.filter("cells IS NOT NULL").select("key", "cells").dropDuplicates(["key"])
@@ -294,10 +320,27 @@ def similar_links(texts: DataFrame, components: Callable[[DataFrame], DataFrame]
     crowded = first.filter("token = 1").select(F.col("a").alias("token"))
     if crowded.isEmpty():
         return links
-    roots = settle(components(links if known is None else links.union(known)), "roots")
-    left = postings.join(crowded, "token").join(roots, postings["key"] == roots["node"], "left")
-    left = left.select("token", "key", "n", "at", F.coalesce("root", "key").alias("root"))
-    left = settle(order(left, "key").mapInArrow(_by_token(5, _cross_pairs), "a long, b long, token long").select("a", "b").distinct(), "pairs")
-    if left.isEmpty():
-        return links
-    return links.union(settle(_verified(texts, postings, left), "links"))
+    cells = postings.filter("cells IS NOT NULL").select("key", "cells")
+    crowd = settle(postings.drop("cells").join(crowded, "token"), "crowd")
+    turn = 0
+    while True:
+        turn += 1
+        roots = settle(components(links if known is None else links.union(known)), "roots")
+        rooted = crowd.join(roots, crowd["key"] == roots["node"], "left").select("token", "key", "n", "at", F.coalesce("root", "key").alias("root"))
+        # A token within one component has nothing to test.
+        apart = rooted.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high")).filter("low <> high").select("token")
+        left = settle(rooted.join(apart, "token"), "apart")
+        if left.isEmpty():
+            return links
+        mine = cells.join(left.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"])
+        left = left.join(mine, "key").select("token", "key", "n", "at", "root", "cells")
+        seek = lambda every, rows=left: settle(order(rows, "key").mapInArrow(_by_token(5, partial(_cross_pairs, every=every), True), "a long, b long, token long").select("a", "b").distinct(), "pairs")
+        pairs = seek(turn > TURNS)
+        if pairs.isEmpty():
+            return links
+        found = settle(_verified(texts, postings, pairs), "links")
+        if turn <= TURNS and found.isEmpty():
+            turn, found = TURNS + 1, settle(_verified(texts, postings, seek(True)), "links")
+        links = links.union(found)
+        if turn > TURNS:
+            return links

@@ -222,6 +222,38 @@ def test_cut_and_extended_copies_equal_brute_force(spark, monkeypatch):
     assert simhash.copies(frame.limit(0)).count() == 0
 
 
+def test_crowded_shingle_gives_a_forest_and_loses_no_link():
+    rng = np.random.default_rng(9)
+    base = rng.integers(0, 3, overlap.CELLS).astype(np.uint32)
+    n = int(base.sum())
+    # Forty like texts under one shingle, each its own component, and a large one that is like none of them.
+    counts = np.stack([base + 50, *[base] * 40])
+    table = np.array([[7] * 41, range(41), [n + 50 * overlap.CELLS, *[n] * 40], [0] * 41, range(41)], np.int64)
+    pairs = lambda every: {p for a, b, _ in overlap._cross_pairs(table, counts, every) for p in zip(a.tolist(), b.tolist(), strict=True)}
+    assert pairs(True) == {(i, j) for i in range(1, 41) for j in range(i + 1, 41)}
+    assert len(pairs(False)) == 39
+    label = np.arange(41)
+    simhash.link(label, *np.array(sorted(pairs(False))).T)
+    assert label.tolist() == [0, *[1] * 40]
+
+
+def test_turns_go_on_where_a_forest_joins_nothing(spark, monkeypatch):
+    monkeypatch.setattr(overlap, "FEW", 2)
+    # With one bucket every pair of like size is possible, so that forests hold pairs that fail.
+    monkeypatch.setattr(overlap, "_shares_enough", lambda x, y: np.ones(len(x), bool))
+    monkeypatch.setattr(overlap, "_counts", lambda texts: np.arange(overlap.BUCKETS, dtype=np.uint32))
+    rng = np.random.default_rng(10)
+    shared, words = [f"s{i}" for i in range(30)], [f"w{i}" for i in range(3000)]
+    tails = [list(rng.choice(words, 40)) for _ in range(8)]
+    texts = [" ".join([*shared, *t[:-k]]) for t in tails for k in (1, 3)]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").repartition(3)
+    keys = {overlap.text_key(simhash.words_of(t)): i for i, t in enumerate(texts)}
+    label = np.arange(len(texts))
+    got = [(keys[a], keys[b]) for a, b in overlap.similar_links(frame, simhash.components).collect()]
+    simhash.link(label, *np.array(got).T)
+    assert label.tolist() == [i - i % 2 for i in range(len(texts))]
+
+
 def test_equal_fingerprints_keep_all_links(spark, monkeypatch):
     monkeypatch.setattr(simhash, "SUBTRIE", 8)
     monkeypatch.setattr(simhash, "BLOCK", 4)
