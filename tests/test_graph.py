@@ -221,3 +221,17 @@ def test_many_labels_agree_with_the_closure(spark):
         left = [(x["src"], x["dst"], M.whole(m)) for x in pruned.edges.collect() for m in x["phi"]]
         assert least(closure(left)) == least(truth)
     assert hierarchy.file_order_violations(r.hierarchy).first().asDict() == {"up_rows": 0, "down_rows": 0, "twice": 0}
+
+
+def test_sliding_windows_round_times_as_their_twin(spark, tmp_path):
+    import duckdb
+
+    from labelreach.queries import surroundings
+
+    rows = [(i, f"2024-01-0{1 + i} {t}", "view") for i, t in enumerate(("05:59:59.4", "05:59:59.5", "17:59:59.75", "12:00:00"))]
+    spark.createDataFrame(rows, "event_id bigint, at string, event_type string").selectExpr("event_id", "CAST(at AS timestamp_ntz) AS ts", "1L AS user_id", "event_type", "1.0D AS value", "'' AS props").coalesce(1).write.parquet(str(tmp_path / "made"))
+    next((tmp_path / "made").glob("*.parquet")).rename(tmp_path / "events.parquet")
+    duckdb.sql(f"CREATE OR REPLACE VIEW events AS FROM '{tmp_path}/events.parquet'")
+    want = sorted((str(a), b, c) for a, b, c in duckdb.sql(surroundings.SQL["stream_sliding"]).fetchall())
+    got = surroundings.QUERIES["stream_sliding"](spark, str(tmp_path)).collect()
+    assert sorted((str(r["start"]), r["label"], r["n"]) for r in got) == want
