@@ -223,6 +223,32 @@ def test_many_labels_agree_with_the_closure(spark):
     assert hierarchy.file_order_violations(r.hierarchy).first().asDict() == {"up_rows": 0, "down_rows": 0, "twice": 0}
 
 
+def test_search_of_a_graph_beyond_a_task_answers_all(spark):
+    rng = random.Random(12)
+    g = build(spark, [(rng.randrange(40), rng.randrange(40), rng.choice("abcd")) for _ in range(90)])
+    q = W.mixed_queries(g, 30, 4, 2)
+    answers = lambda df: sorted((r["qid"], r["delta"], r["reachable"]) for r in df.collect())
+    assert answers(B.memory_bfs(g, q, resident=5)) == answers(B.memory_bfs(g, q))
+    index, state = B.two_hop(g, q, 1000)
+    assert state == "over_memory" and answers(index) == answers(B.memory_bfs(g, q)) == answers(B.two_hop(g, q)[0])
+
+
+def test_no_edge_passes_the_driver(spark, monkeypatch):
+    rng = random.Random(13)
+    g = build(spark, [(i, i + 1, "abc"[i % 3]) for i in range(20)] + [(rng.randrange(20), rng.randrange(20), "d") for _ in range(10)])
+
+    def refused(*_):
+        raise AssertionError("edges came to the driver")
+
+    monkeypatch.setattr(type(g.edges), "toPandas", refused)
+    q = W.by_distance(g, 4, groups=(2, 3), count=5, bounded=True)
+    found = {r["qid"]: r["hops"] for r in B.hops(g, q).collect()}
+    assert found and all(found[r["qid"]] == r["distance"] for r in q.collect())
+    assert all(r["reachable"] for df in (q, W.by_labels(g, 4, sizes=(2, 3), count=5)) for r in B.memory_bfs(g, df).collect())
+    seeds = q.select("qid", F.col("s").alias("v"), "delta")
+    assert sorted(sweep.core_reach(g, seeds).collect()) == sorted(sweep.core_reach(g, seeds, resident=0).collect())
+
+
 def test_sliding_windows_round_times_as_their_twin(spark, tmp_path):
     import duckdb
 
