@@ -261,3 +261,18 @@ def test_sliding_windows_round_times_as_their_twin(spark, tmp_path):
     want = sorted((str(a), b, c) for a, b, c in duckdb.sql(surroundings.SQL["stream_sliding"]).fetchall())
     got = surroundings.QUERIES["stream_sliding"](spark, str(tmp_path)).collect()
     assert sorted((str(r["start"]), r["label"], r["n"]) for r in got) == want
+
+
+def test_nearest_vectors_come_from_blocks(spark, tmp_path, monkeypatch):
+    import numpy as np
+
+    monkeypatch.setattr(V, "KNN_BLOCK", 16)
+    rng = np.random.default_rng(14)
+    x = rng.normal(size=(90, 8)).astype(np.float32)
+    x[40:60] = x[:20]  # copies, so that cosines tie
+    spark.createDataFrame([(i, e.tolist(), i % 3) for i, e in enumerate(x)], "vec_id bigint, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    y = x.astype(float)
+    cos = np.round(y @ y.T / np.linalg.norm(y, axis=1)[:, None] / np.linalg.norm(y, axis=1)[None], 6)
+    want = sorted((i, j, f"c{j % 3}") for i in range(90) for j in sorted((j for j in range(90) if j != i), key=lambda j, i=i: (-cos[i, j], j))[:3])
+    plan = V.vector_knn(spark, str(tmp_path))
+    assert sorted(map(tuple, plan.collect())) == want
