@@ -43,3 +43,11 @@ def test_query_equals_twin(spark, sf, con, name):
     columns = sorted(got.columns)
     assert columns == sorted(want.columns)
     assert sorted(tuple(plain(r[c]) for c in columns) for r in got.collect()) == sorted(tuple(map(plain, r)) for r in want.project(", ".join(f'"{c}"' for c in columns)).fetchall())
+
+
+@pytest.mark.parametrize("name", ["closure_pairs", "frontier", "graph_paper12", "io_edge_json", "io_edge_list", "io_triples", "path_label", "path_posexplode"])
+def test_query_reads_a_given_table(spark, sf, con, name):
+    test_query_equals_twin(spark, sf, con, name)
+    assert any(t in E.oracle_sql()[name] for t in NAMES)
+    with pytest.raises(Exception, match="(?i)path_not_found|does not exist"):
+        E.queries()[name](spark, f"{sf}/none").collect()
