@@ -2,6 +2,7 @@
 
 import itertools
 import random
+import time
 
 import pytest
 from pyspark.sql import functions as F
@@ -276,3 +277,14 @@ def test_nearest_vectors_come_from_blocks(spark, tmp_path, monkeypatch):
     want = sorted((i, j, f"c{j % 3}") for i in range(90) for j in sorted((j for j in range(90) if j != i), key=lambda j, i=i: (-cos[i, j], j))[:3])
     plan = V.vector_knn(spark, str(tmp_path))
     assert sorted(map(tuple, plan.collect())) == want
+
+
+def test_batched_pruning_of_hub(spark):
+    """A hub's edges are compared with the few edges at their other end."""
+    rows = [(0, i, [1]) for i in range(1, 20_001)] + [(i, 0, [1]) for i in range(1, 20_001)] + [(1, 2, [1]), (2, 3, [2])]
+    edges = spark.createDataFrame(rows, "src bigint, dst bigint, phi array<bigint>")
+    g = G.LabelGraph(edges.select(F.col("src").alias("v")).distinct(), edges)
+    began = time.perf_counter()
+    _, batches, gone = P.prune_batched(g, 1 << 30)
+    assert batches == 1 and sorted((r["src"], r["dst"]) for r in gone.collect()) == [(0, 2), (1, 0)]
+    assert time.perf_counter() - began < 30
