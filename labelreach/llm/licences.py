@@ -4,7 +4,8 @@ A block is a line of a text, or, where a text has several lines and words enough
 its lines, so that wrapped notices count: windows are twice as long as the longest template and a half, and start at
 each half, so every run of that many words lies in one. Tokens are ordered by how many texts of the corpus have them, rarest first. A template of
 n distinct tokens meets a block when at least need = ceil(threshold * n) of them are in it, so one of its first
-n - need + 1 tokens must be: the join runs on those prefix tokens. A block with fewer than ``need`` words goes by the
+n - need + 1 tokens must be. Texts and lines that lack ``need`` of a template's words, sought as plain text, are passed
+over before any is cut into words: the join runs on those prefix tokens. A block with fewer than ``need`` words goes by the
 length filter, one with too few template tokens from the matched one on by the positional filter, and what is left is
 verified. Base phrases, runs of words anywhere in the text, are found beside it.
 
@@ -87,6 +88,22 @@ def containment_join(blocks: DataFrame, keys: list[str], templates: list[tuple[s
     return met.filter(first & enough).filter(shared >= F.col("_need")).select(*keys, "label", (shared / F.size("_ranks")).alias("containment"))
 
 
+def hopeful(rows: DataFrame, col: str, templates: list[tuple[str, str]], threshold: float = THRESHOLD) -> DataFrame:
+    """The rows whose lowered text holds words enough of some template, within other words or by themselves: all that can
+    meet one are among them. Of any n - need + 1 words of a template such a text has one, so the longest ones are sought
+    first, as plain text."""
+    sets = [tokens(text) for _, text in templates]
+    need = [math.ceil(threshold * len(ws) - 1e-9) for ws in sets]
+    sought = {w for ws, n in zip(sets, need, strict=True) for w in sorted(ws, key=lambda w: (-len(w), w))[: len(ws) - n + 1]}
+    literal = lambda ws: F.array(*[F.lit(w) for w in ws])
+    either = lambda cs: reduce(lambda a, b: a | b, cs)
+    # A filter works an expression out again for each use; the lambda of an exists over one element has it once.
+    once = lambda value, test: F.exists(F.array(value), test)
+    enough = lambda held: either([F.size(F.array_intersect(held, literal(ws))) >= n for ws, n in zip(sets, need, strict=True)])
+    held = lambda t: F.filter(literal(sorted({w for ws in sets for w in ws})), lambda w: F.contains(t, w))
+    return rows.filter(once(F.col(col), lambda t: either([F.contains(t, F.lit(w)) for w in sorted(sought)]) & once(held(t), enough)))
+
+
 def windows(texts: DataFrame, keys: list[str], templates: list[tuple[str, str]], threshold: float = THRESHOLD) -> DataFrame:
     """(keys, words) of windows over the words of ``texts`` (``_words``, in order)."""
     literal = lambda ws: F.array(*[F.lit(w) for w in ws])
@@ -116,16 +133,12 @@ def license_scan(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
         labels.append(F.when(has, F.lit(label)))
     joined = lambda c: F.array_join(F.array_sort(F.array_distinct(c)), ",")
     base = padded.select(id_col, "_text", "n_words", sum(places[1:], places[0]).cast("long").alias("n_base"), F.least(*firsts).cast("long").alias("first_word"), F.greatest(*lasts).cast("long").alias("last_word"), F.array_compact(F.array(*labels)).alias("_base"))
-    lines = lowered.select(id_col, "_text", F.explode(F.split("_low", "\n")).alias("_line"))
+    # Neither a line nor a window has words that its text lacks.
+    some = hopeful(lowered, "_low", TEMPLATES)
+    lines = hopeful(some.select(id_col, "_text", F.explode(F.split("_low", "\n")).alias("_line")), "_line", TEMPLATES)
     blocks = lines.select(id_col, "_text", F.array_distinct(F.array_remove(F.split(normal(F.col("_line")), " "), "")).alias("words"))
     corpus = lowered.select(F.split(normal(F.col("_low")), " ").alias("words"))
-    # Of any n - need + 1 words of a template a window has one, so texts without the longest ones are passed over.
-    sought = set()
-    for _, template in TEMPLATES:
-        ws = sorted(tokens(template), key=lambda w: (-len(w), w))
-        sought |= set(ws[: len(ws) - math.ceil(THRESHOLD * len(ws) - 1e-9) + 1])
-    hint = reduce(lambda a, b: a | b, [F.col("_low").contains(w) for w in sorted(sought)])
-    wrapped = lowered.filter(F.col("_low").contains("\n") & hint).select(id_col, "_text", F.split(normal(F.col("_low")), " ").alias("_words"))
+    wrapped = some.filter(F.col("_low").contains("\n")).select(id_col, "_text", F.split(normal(F.col("_low")), " ").alias("_words"))
     blocks = blocks.union(windows(wrapped, [id_col, "_text"], TEMPLATES))
     found = containment_join(blocks, [id_col, "_text"], TEMPLATES, corpus=corpus).groupBy(id_col, "_text").agg(F.collect_set("label").alias("_found"), F.max("containment").alias("_best"))
     found = found.withColumnRenamed(id_col, "_id").withColumnRenamed("_text", "_same")

@@ -236,3 +236,13 @@ def test_wrapped_license_notices(spark):
     frame = spark.createDataFrame(rows, "doc_id bigint, text string, label string")
     got = {r["doc_id"]: r["labels"].split(",") for r in licences.license_scan(frame).collect()}
     assert all(label in got[i] for i, _, label in rows) and got[len(rows) - 1] == [""]
+
+
+def test_license_texts_passed_over(spark):
+    """Only texts with enough words of a template are cut into lines and windows; of these, only such lines."""
+    rows = [(1, "nothing of the kind\nhere"), (2, "released under a license"), (3, "x\nreleased under the\nmit license"), (4, "unreleased, underneath, thematic, mitigate, licensee"), (5, "licensed under cc by nc 4.0"), (6, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, low string")
+    some = licences.hopeful(docs, "low", licences.TEMPLATES)
+    assert sorted(r["doc_id"] for r in some.collect()) == [3, 4, 5]
+    got = {r["doc_id"]: r["labels"] for r in licences.license_scan(docs, text="low").collect()}
+    assert got == {1: "", 2: "", 3: "mit", 4: "", 5: "cc-by-nc", 6: ""}
