@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..storage import settle
 
-__all__ = ["lower_ascii", "released", "settle", "table"]
+__all__ = ["framed", "lower_ascii", "released", "settle", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,6 +25,27 @@ def lower_ascii(text: Column) -> Column:
     return F.when(F.octet_length(text) == F.length(text), F.lower(text)).otherwise(each)
 
 
+#: Rows of a batch that ``framed`` gives.
+FRAME_ROWS = 1000
+
+
+def framed(work: Callable[[Iterator], Iterator], schema: str) -> Callable[[Iterator], Iterator]:
+    """A mapper of Arrow batches out of one of frames, which gives rows of ``schema``. A column that Arrow makes in several
+    chunks leaves as several batches; the mapper of frames that Spark has fails there."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    fields = to_arrow_schema(StructType.fromDDL(schema))
+
+    def run(batches):
+        for frame in work(b.to_pandas() for b in batches):
+            for i in range(0, len(frame), FRAME_ROWS):
+                part = frame.iloc[i : i + FRAME_ROWS]
+                yield from pa.Table.from_arrays([pa.array(part[f.name], f.type) for f in fields], schema=fields).to_batches()
+
+    return run
+
+
 def released(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
     """A mapper that gives its memory back to the system at its end, as workers live on between stages."""
 

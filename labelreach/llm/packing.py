@@ -20,7 +20,6 @@ from dataclasses import dataclass, field
 from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import regex
 from pyspark import TaskContext
@@ -186,7 +185,7 @@ def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_W
     while tasks > 1:
         step += 1
         last, group = tasks <= fan, F.floor(F.col("task") / fan).cast("long")
-        level = settle(level.filter("not closed").withColumn("task", group).groupBy("task").applyInPandas(_merger(step, last, length, windows), schema), "merged")
+        level = settle(level.filter("not closed").withColumn("task", group).groupBy("task").applyInArrow(_merger(step, last, length, windows), schema), "merged")
         done.append(level.filter("closed"))
         tasks = -(-tasks // fan)
     done.append(level.filter("not closed"))
@@ -197,18 +196,23 @@ def pack(docs: DataFrame, path: str, length: int = LENGTH, windows: int = OPEN_W
 
 
 def _merger(step: int, last: bool, length: int, windows: int):
-    def merge(rows: pd.DataFrame) -> pd.DataFrame:
-        task = int(rows["task"].iloc[0])
-        rows = rows.sort_values(["length", "doc_id", "start", "sequence_id", "offset"], ascending=[False, True, True, True, True], kind="stable").reset_index(drop=True)
+    def merge(rows: pa.Table) -> pa.Table:
+        task = rows.column("task")[0].as_py()
+        order = [("length", "descending"), *((c, "ascending") for c in ("doc_id", "start", "sequence_id", "offset"))]
+        rows = rows.sort_by(order)
         packer, sequence, offset, closed = OnlinePacker(length, len(rows) if last else 4 * windows), [0] * len(rows), [0] * len(rows), [True] * len(rows)
         done = []
-        for i, size in enumerate(rows["length"].tolist()):
+        for i, size in enumerate(rows.column("length").to_pylist()):
             done += packer.put(size, i)
         left = packer.open  # by rising fill; all but the emptiest windows are full enough to go
         for w, ends in [*((w, True) for w in done), *((w, last or i >= windows) for i, w in enumerate(left))]:
             for i, at in w.held:
                 sequence[i], offset[i], closed[i] = (step << 56) + (task << 32) + w.number, at, ends
-        return rows.assign(task=task, sequence_id=sequence, offset=offset, closed=closed)
+        made = {"task": [task] * len(rows), "sequence_id": sequence, "offset": offset, "closed": closed}
+        for name, values in made.items():
+            at = rows.schema.get_field_index(name)
+            rows = rows.set_column(at, rows.schema.field(at), [pa.array(values, rows.schema.field(at).type)])
+        return rows
 
     return merge
 

@@ -36,7 +36,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import released, settle
+from .common import framed, released, settle
 
 #: Labelled rows that are learned from, at most.
 SAMPLE_ROWS = 12_000
@@ -296,7 +296,8 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
                     seen.clear()
         yield counted(seen)
 
-    once = sample.mapInPandas(released(sign), "text string, toxic int, " + ", ".join(f"sign{k} long" for k in range(TURNS)))
+    signed = "text string, toxic int, " + ", ".join(f"sign{k} long" for k in range(TURNS))
+    once = sample.mapInArrow(released(framed(sign, signed)), signed)
     for k in range(TURNS):  # texts that share any signature are copies; the smallest of them stays
         first = Window.partitionBy(f"sign{k}", "toxic").orderBy(*[f"sign{j}" for j in range(TURNS)], F.xxhash64("text"), "text")
         once = once.withColumn("nth", F.row_number().over(first)).filter("nth = 1").drop("nth")
@@ -305,14 +306,15 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
     if not 0 < bad < n:
         return Model([], PRIOR.copy())
     rate = bad / n
-    counts = settle(once.select("text", "toxic").mapInPandas(released(count), "term string, stem boolean, toxic long, clean long").groupBy("term", "stem").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")), "terms")
+    held = "term string, stem boolean, toxic long, clean long"
+    counts = settle(once.select("text", "toxic").mapInArrow(released(framed(count, held)), held).groupBy("term", "stem").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")), "terms")
     limit = math.log(0.5 / max(counts.filter("toxic + clean >= 4").count(), 1))
 
     def beyond_chance(frames):
         for f in frames:
             yield f[[tail_log(a, b, rate) < limit for a, b in zip(f["toxic"].tolist(), f["clean"].tolist(), strict=True)]]
 
-    good = counts.filter("toxic >= 4 AND toxic >= clean").mapInPandas(released(beyond_chance), counts.schema)
+    good = counts.filter("toxic >= 4 AND toxic >= clean").mapInArrow(released(framed(beyond_chance, held)), held)
     words = counts.filter("NOT stem AND toxic > 0")
     prefixes = F.explode(F.array_distinct(F.array(*[F.substring("term", 1, k) for k in STEMS]))).alias("term")
     best = words.select("toxic", prefixes).groupBy("term").agg(F.max("toxic").alias("best"))
@@ -336,7 +338,7 @@ def met_terms(sample: DataFrame, terms: list) -> pd.Series:
         for f in frames:
             yield pd.DataFrame({"met": [sorted({h[1] for h in map(hits.__getitem__, t.lower().split()) if h and not h[0]}) for t in f["text"]]})
 
-    return sample.filter("toxic = 1").select("text").mapInPandas(released(meet), "met array<int>").toPandas()["met"]
+    return sample.filter("toxic = 1").select("text").mapInArrow(released(framed(meet, "met array<int>")), "met array<int>").toPandas()["met"]
 
 
 def near_words(sample: DataFrame, terms: list) -> pd.DataFrame:
@@ -348,7 +350,8 @@ def near_words(sample: DataFrame, terms: list) -> pd.DataFrame:
             rows = [(w, half, int(bool(y)), int(not y)) for t, y, half in zip(f["text"], f["toxic"], f["half"], strict=True) for w in sorted({bare(x) for x in t.lower().split() if (hits[x] or (0, 0))[0]})]
             yield pd.DataFrame(rows, columns=["word", "half", "toxic", "clean"])
 
-    return sample.mapInPandas(released(meet), "word string, half int, toxic int, clean int").groupBy("word", "half").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")).toPandas()
+    held = "word string, half int, toxic int, clean int"
+    return sample.mapInArrow(released(framed(meet, held)), held).groupBy("word", "half").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")).toPandas()
 
 
 def ordinary(near: pd.DataFrame, half: int | None = None) -> frozenset[str]:
@@ -373,7 +376,8 @@ def measured(sample: DataFrame, terms: list, usual: list[frozenset[str]]) -> pd.
                         rows.append((*features(form, known[half]), int(bool(y))))
             yield pd.DataFrame(rows, columns=["a", "b", "c", "y"])
 
-    return sample.mapInPandas(released(measure), "a double, b double, c double, y int").toPandas()
+    held = "a double, b double, c double, y int"
+    return sample.mapInArrow(released(framed(measure, held)), held).toPandas()
 
 
 def needed(met: pd.Series, n_terms: int) -> list[int]:

@@ -12,7 +12,7 @@ import pytest
 pytest.importorskip("labelreach.llm")
 from pyspark.sql import functions as F  # noqa: E402
 
-from labelreach.llm import bpe, chat, licences, packing, quality, registry  # noqa: E402
+from labelreach.llm import bpe, chat, common, licences, packing, quality, registry  # noqa: E402
 
 LONG = " ".join(f"w{i % 977}x{i % 13}" for i in range(60_000))
 TEXTS = [None, "", " \n\t ", "a", "a b", "a a a a", "x y z x y z q", "the of and " * 40, LONG, "Released under the MIT License.\ncc by nc cc by nc", "É É <|endoftext|> don't\n\nx", "line\nline\n \nline", "# | & x", "a", "a"]
@@ -246,3 +246,26 @@ def test_license_texts_passed_over(spark):
     assert sorted(r["doc_id"] for r in some.collect()) == [3, 4, 5]
     got = {r["doc_id"]: r["labels"] for r in licences.license_scan(docs, text="low").collect()}
     assert got == {1: "", 2: "", 3: "mit", 4: "", 5: "cc-by-nc", 6: ""}
+
+
+def test_frames_of_chunked_columns(spark):
+    """A column of several chunks leaves a worker whole; with Spark's mapper of frames it is an error."""
+    import pandas as pd
+
+    def twice(frames):
+        for f in frames:
+            text = f["text"].astype("string[pyarrow]")
+            yield pd.DataFrame({"text": pd.concat([text, text], ignore_index=True)})
+
+    rows = spark.createDataFrame([("a",), ("b",), (None,)], "text string").repartition(1)
+    got = rows.mapInArrow(common.framed(twice, "text string"), "text string").collect()
+    assert sorted(r["text"] or "" for r in got) == ["", "", "a", "a", "b", "b"]
+    with pytest.raises(Exception, match="ChunkedArray"):
+        rows.mapInPandas(twice, "text string").collect()
+
+
+def test_packing_keeps_large_ids_beside_null_ones(spark):
+    docs = spark.createDataFrame([(2**60 + 1, "one two"), (None, "three"), (2**60 + 3, "four")], "doc_id long, text string").repartition(3)
+    got = packing.pack(docs, registry.tokenizer_path("word_bpe_49k.json")).collect()
+    assert sorted(r["doc_id"] or 0 for r in got) == [0, 2**60 + 1, 2**60 + 3]
+    assert len({r["sequence_id"] for r in got}) == 1
