@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..storage import settle
 
-__all__ = ["framed", "lower_ascii", "released", "settle", "table"]
+__all__ = ["cut", "framed", "lower_ascii", "released", "settle", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,8 +25,15 @@ def lower_ascii(text: Column) -> Column:
     return F.when(F.octet_length(text) == F.length(text), F.lower(text)).otherwise(each)
 
 
-#: Rows of a batch that ``framed`` gives.
-FRAME_ROWS = 1000
+#: Rows of a batch that ``framed`` gives, and of the parts that ``cut`` makes.
+FRAME_ROWS, CUT_ROWS = 1000, 500
+
+
+def cut(batches: Iterator) -> Iterator:
+    """Batches in parts of few rows: Spark's may have all texts of a task, whose Python values are then never there at once."""
+    for b in batches:
+        for i in range(0, b.num_rows, CUT_ROWS):
+            yield b.slice(i, CUT_ROWS)
 
 
 def framed(work: Callable[[Iterator], Iterator], schema: str) -> Callable[[Iterator], Iterator]:

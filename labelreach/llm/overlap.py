@@ -25,26 +25,26 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import cut, released, settle
 
 SHINGLE, SEED = 5, 42
 #: Hash buckets of the counts, and the share of texts they are taken from (one of so many).
 BUCKETS, SAMPLE = 1 << 16, 16
 #: Texts under one shingle that are compared pair by pair at once.
 FEW = 4
-#: Words of the filter on candidates (64 bits each), words kept hashed by a worker, rows of a batch.
-FILTER, KEPT, ROWS = 1 << 18, 500_000, 200_000
+#: Words of the filter on candidates (64 bits each), texts and hashed words that a worker remembers, rows of a batch.
+FILTER, KEPT, KEPT_WORDS, ROWS = 1 << 18, 500_000, 100_000, 200_000
 #: Buckets of a text's own shingle counts.
 CELLS = 256
 #: Turns over forests before all that is left is verified, and pairs whose counts are compared at once.
-TURNS, TESTED = 3, 20_000
+TURNS, TESTED = 3, 2_000
 
 
 class WordHashes(dict):
     """Hashes of words, computed once while they are kept."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > KEPT:
+        if len(self) > KEPT_WORDS:
             self.clear()
         got = self[word] = xxhash.xxh64_intdigest(word, SEED)
         return got
@@ -91,7 +91,7 @@ def _counts(texts: DataFrame) -> np.ndarray:
 
     def work(batches):
         hashes, total = WordHashes(), np.zeros(BUCKETS, np.int64)
-        for b in batches:
+        for b in cut(batches):
             for t in b.column(0).to_pylist():
                 total += np.bincount((shingle_set(_words(t), hashes) >> np.uint64(48)).astype(np.int64), minlength=BUCKETS)
         at = np.flatnonzero(total)
@@ -100,7 +100,7 @@ def _counts(texts: DataFrame) -> np.ndarray:
     sample = texts.filter(F.pmod(F.xxhash64("doc_id"), F.lit(SAMPLE)) == 0).select("text")
     out = np.zeros(BUCKETS, np.int64)
     # At most BUCKETS rows come back.
-    for r in sample.mapInArrow(work, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
+    for r in sample.mapInArrow(released(work), "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
         out[r["bucket"]] = r["n"]
     return out.astype(np.uint32)
 
@@ -116,7 +116,7 @@ def _postings(texts: DataFrame, counts: np.ndarray) -> DataFrame:
 
     def work(batches):
         hashes, seen, held, size = WordHashes(), set(), [], 0
-        for b in batches:
+        for b in cut(batches):
             for t in b.column(0).to_pylist():
                 words = _words(t)
                 key = text_key(words)
@@ -135,7 +135,7 @@ def _postings(texts: DataFrame, counts: np.ndarray) -> DataFrame:
         if held:
             yield batch(held)
 
-    return texts.select("text").mapInArrow(work, "token long, key long, n int, at int, cells binary")
+    return texts.select("text").mapInArrow(released(work), "token long, key long, n int, at int, cells binary")
 
 
 def _by_token(width: int, pairs: Callable, celled: bool = False):
@@ -232,7 +232,7 @@ def _cross_pairs(table: np.ndarray, counts: np.ndarray, every: bool = False):
             j = j[own[j - s] != own[i - s]]
             j = j[_possible(table, np.full(len(j), i), j)]
             some = [j[k : k + TESTED] for k in range(0, len(j), TESTED)]
-            j = np.concatenate([np.zeros(0, np.int64), *[part[_shares_enough(counts[i : i + 1].repeat(len(part), 0), counts[part])] for part in some]])
+            j = np.concatenate([np.zeros(0, np.int64), *[part[_shares_enough(counts[i : i + 1], counts[part])] for part in some]])
             if not every:  # one text of each component, which is then joined to this one
                 j = j[np.unique(own[j - s], return_index=True)[1]]
                 own[np.isin(own, own[j - s])] = own[i - s]
@@ -259,7 +259,7 @@ def _sets(texts: DataFrame, pairs: DataFrame) -> DataFrame:
 
     def work(batches):
         hashes, seen = WordHashes(), set()
-        for b in batches:
+        for b in cut(batches):
             keys, sets = [], []
             for t in b.column(0).to_pylist():
                 words = _words(t)
@@ -273,7 +273,7 @@ def _sets(texts: DataFrame, pairs: DataFrame) -> DataFrame:
                 sets.append(shingle_set(words, hashes).view(np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["key", "shingles"])
 
-    found = texts.select("text").mapInArrow(work, "key long, shingles array<long>")
+    found = texts.select("text").mapInArrow(released(work), "key long, shingles array<long>")
     return found.join(ends.distinct().hint("merge"), "key", "left_semi").dropDuplicates(["key"])
 
 
@@ -281,7 +281,7 @@ def _hopeful(postings: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs whose shingle counts leave a similarity of 0.8 possible."""
 
     def work(batches):
-        for b in batches:
+        for b in cut(batches):
             ok = _shares_enough(*(np.frombuffer(b"".join(b.column(i).to_pylist()), "<u4").reshape(-1, CELLS) for i in (2, 3)))
             yield pa.RecordBatch.from_arrays([b.column(i).filter(pa.array(ok)) for i in (0, 1)], names=["a", "b"])
 
@@ -289,7 +289,7 @@ def _hopeful(postings: DataFrame, pairs: DataFrame) -> DataFrame:
     left = cells.select(F.col("key").alias("a"), F.col("cells").alias("x"))
     right = cells.select(F.col("key").alias("b"), F.col("cells").alias("y"))
     both = pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b")
-    return both.select("a", "b", "x", "y").mapInArrow(work, "a long, b long")
+    return both.select("a", "b", "x", "y").mapInArrow(released(work), "a long, b long")
 
 
 def _verified(texts: DataFrame, postings: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -308,7 +308,7 @@ def similar_links(texts: DataFrame, components: Callable[[DataFrame], DataFrame]
     counts = _counts(texts)
     postings = settle(_postings(texts, counts), "postings")
     order = lambda df, *by: df.repartition("token").sortWithinPartitions("token", *by)
-    first = settle(order(postings.drop("cells"), "key").mapInArrow(_by_token(4, _first_pairs), "a long, b long, token long"), "first")
+    first = settle(order(postings.drop("cells"), "key").mapInArrow(released(_by_token(4, _first_pairs)), "a long, b long, token long"), "first")
     pairs = first.filter("token = 0").select("a", "b").distinct()
     if known is not None:
         # What is one component already needs no test.
@@ -334,7 +334,7 @@ def similar_links(texts: DataFrame, components: Callable[[DataFrame], DataFrame]
             return links
         mine = cells.join(left.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"])
         left = left.join(mine, "key").select("token", "key", "n", "at", "root", "cells")
-        seek = lambda every, rows=left: settle(order(rows, "key").mapInArrow(_by_token(5, partial(_cross_pairs, every=every), True), "a long, b long, token long").select("a", "b").distinct(), "pairs")
+        seek = lambda every, rows=left: settle(order(rows, "key").mapInArrow(released(_by_token(5, partial(_cross_pairs, every=every), True)), "a long, b long, token long").select("a", "b").distinct(), "pairs")
         pairs = seek(turn > TURNS)
         if pairs.isEmpty():
             return links

@@ -30,14 +30,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import released, settle
+from .common import cut, released, settle
 from .overlap import similar_links, text_key
 
 BUDGET, SHINGLE, SEED = 2, 3, 42
 #: Fingerprints under a root, about; a root with more than SUBTRIE is cut again, and so many times at most.
 ROOT, SUBTRIE, CUTS = 1024, 4096, 4
 #: Node pairs walked at once, and most member pairs of a leaf.
-PAIRS_AT_ONCE, LEAF = 400_000, 64
+PAIRS_AT_ONCE, LEAF = 100_000, 64
 #: Rows of two equal fingerprints that are compared at once.
 BLOCK = 512
 
@@ -89,7 +89,7 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id"
     """(doc_id, fp long)."""
 
     def work(batches):
-        for b in batches:
+        for b in cut(batches):
             fps = np.array([simhash(t or "", shingle) for t in b.column(1).to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps.view(np.int64))], names=["doc_id", "fp"])
 
@@ -351,7 +351,7 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataF
     the exact ones add copies with cut or added passages, whose word sets differ nearly as much as their shingles."""
 
     def work(batches):
-        for b in batches:
+        for b in cut(batches):
             table = np.array([copy_prints(t or "", TURNS) for t in b.column(2).to_pylist()], np.uint64).reshape(-1, TURNS + 2).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), *[pa.array(c) for c in table.T.copy()]], names=["doc_id", "same", "key", *names])
 

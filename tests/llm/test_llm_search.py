@@ -3,10 +3,12 @@
 import base64
 import hashlib
 import struct
+import tracemalloc
 import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 pytest.importorskip("labelreach.llm")
@@ -254,6 +256,42 @@ def test_turns_go_on_where_a_forest_joins_nothing(spark, monkeypatch):
     assert label.tolist() == [i - i % 2 for i in range(len(texts))]
 
 
+def test_near_dedup_workers_hold_little(monkeypatch):
+    """Walks of a full subtrie, count tests of a crowded shingle, and texts that come in one batch each stay within a bound."""
+
+    def peak(run):
+        tracemalloc.start()
+        for _ in run:
+            pass
+        at = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        return at / 1e6
+
+    rng = np.random.default_rng(5)
+    values = np.unique(rng.integers(0, 2**64, simhash.SUBTRIE, np.uint64))
+    assert peak(simhash.trie_pairs(values, 5)) < 60
+
+    n = 6000
+    table = np.stack([np.zeros(n, np.int64), np.arange(n), np.full(n, 20), np.zeros(n, np.int64), np.arange(n)])
+    counts = rng.integers(0, 2, (n, overlap.CELLS)).astype(np.uint32)
+    # A copy of the table and of its counts, and the test of one row.
+    assert peak(overlap._cross_pairs(table, counts)) < 3 * counts.nbytes / 1e6
+
+    class Taken:
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, work, schema):  # noqa: N802
+            return work
+
+    texts = pa.RecordBatch.from_arrays([pa.array([" ".join(map(str, rng.integers(0, 1000, 300))) for _ in range(6000)])], names=["text"])
+    monkeypatch.setattr(overlap, "ROWS", 20_000)
+    work = overlap._postings(Taken(), np.zeros(overlap.BUCKETS, np.uint32))
+    rows = []
+    assert peak(rows.append(b.num_rows) for b in work(iter([texts]))) < 7
+    assert sum(rows) == sum(b.num_rows for i in range(0, 6000, 1000) for b in work(iter([texts.slice(i, 1000)])))
+
+
 def test_equal_fingerprints_keep_all_links(spark, monkeypatch):
     monkeypatch.setattr(simhash, "SUBTRIE", 8)
     monkeypatch.setattr(simhash, "BLOCK", 4)
