@@ -288,3 +288,37 @@ def test_batched_pruning_of_hub(spark):
     _, batches, gone = P.prune_batched(g, 1 << 30)
     assert batches == 1 and sorted((r["src"], r["dst"]) for r in gone.collect()) == [(0, 2), (1, 0)]
     assert time.perf_counter() - began < 30
+
+
+@pytest.mark.parametrize("labels", [4, 80])
+def test_detours_are_those_of_every_third_vertex(spark, labels):
+    r = random.Random(labels)
+    names = [f"l{i:02d}" for i in range(labels)]
+    rows = sorted({(a, b, r.choice(names[:6])) for a, b in ((r.randrange(14), r.randrange(14)) for _ in range(150)) if a != b} | {(20, 21, x) for x in names})
+    g = build(spark, rows)
+    phi = {(x["src"], x["dst"]): [M.whole(m) for m in x["phi"]] for x in g.edges.collect()}
+    covered = lambda ways, goal: all(any(m & ~y == 0 for m in ways) for y in goal)
+    want = {(u, v, w) for u, v in phi for w in range(14) if (u, w) in phi and (w, v) in phi and covered([a | b for a in phi[u, w] for b in phi[w, v]], phi[u, v])}
+    assert want and {tuple(x) for x in P.detours(g).collect()} == want
+    near = g.edges.filter("(src + dst) % 3 = 0").select("src", "dst")
+    assert {tuple(x) for x in P.detours(g, touched=near).collect()} == {x for x in want if any((a + b) % 3 == 0 for a, b in ((x[0], x[1]), (x[0], x[2]), (x[2], x[1])))}
+
+
+def test_stalled_round_is_not_pruned(spark, monkeypatch):
+    """A round that no pruning can make small enough ends the build before its detours are all sought."""
+    r = random.Random(5)
+    ends = {(a, b) for a in range(40) for b in r.sample(range(40), 8) if a != b}
+    g = build(spark, [(a, b, f"l{(3 * a + 5 * b) % 8}") for a, b in sorted(ends)])
+    calls = []
+
+    def counted(*args):
+        calls.append(args)
+        return P.prune(*args)
+
+    monkeypatch.setattr(hierarchy, "prune", counted)
+    h = hierarchy.build_index(g, 0)
+    assert h.stopped == "stalled" and len(calls) == h.k
+    monkeypatch.setattr(hierarchy, "stays_beyond", lambda *_: False, raising=False)
+    plain = hierarchy.build_index(g, 0)
+    assert len(calls) == 2 * h.k + 1 and plain.stopped == h.stopped
+    assert [x | {"seconds": 0} for x in plain.trace_rows] == [x | {"seconds": 0} for x in h.trace_rows] and rows_of(plain.core.edges) == rows_of(h.core.edges)
