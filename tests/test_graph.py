@@ -311,9 +311,9 @@ def test_stalled_round_is_not_pruned(spark, monkeypatch):
     g = build(spark, [(a, b, f"l{(3 * a + 5 * b) % 8}") for a, b in sorted(ends)])
     calls = []
 
-    def counted(*args):
+    def counted(*args, **more):
         calls.append(args)
-        return P.prune(*args)
+        return P.prune(*args, **more)
 
     monkeypatch.setattr(hierarchy, "prune", counted)
     h = hierarchy.build_index(g, 0)
@@ -322,3 +322,12 @@ def test_stalled_round_is_not_pruned(spark, monkeypatch):
     plain = hierarchy.build_index(g, 0)
     assert len(calls) == 2 * h.k + 1 and plain.stopped == h.stopped
     assert [x | {"seconds": 0} for x in plain.trace_rows] == [x | {"seconds": 0} for x in h.trace_rows] and rows_of(plain.core.edges) == rows_of(h.core.edges)
+
+
+def test_set_is_the_same_where_a_task_ends_the_rounds(spark):
+    r = random.Random(9)
+    g = build(spark, sorted({(r.randrange(60), r.randrange(60), "a") for _ in range(160)}))
+    rank = I.visit_rank(g, "hash")
+    pairs, vertices = I.orient(g, rank).localCheckpoint(), g.vertices
+    sets = [sorted(x["v"] for x in I._rounds(pairs, vertices, size).collect()) for size in (0, 1 << 20)]
+    assert sets[0] == sets[1] == sorted(x["v"] for x in I.greedy_mis(g, "hash", mode="forward").collect())
