@@ -331,3 +331,23 @@ def test_set_is_the_same_where_a_task_ends_the_rounds(spark):
     pairs, vertices = I.orient(g, rank).localCheckpoint(), g.vertices
     sets = [sorted(x["v"] for x in I._rounds(pairs, vertices, size).collect()) for size in (0, 1 << 20)]
     assert sets[0] == sets[1] == sorted(x["v"] for x in I.greedy_mis(g, "hash", mode="forward").collect())
+
+
+def test_disk_search_keeps_a_row_for_many_queries(spark, monkeypatch):
+    """70 queries over a chain of 30: answers, rounds and visited pairs, with visited tables of a row for each vertex and word."""
+    g = build(spark, [(i, i + 1, "ab"[i % 7 == 0]) for i in range(30)])
+    asked = [(q, q % 10, (3 * q) % 31, 1 + 2 * (q % 2)) for q in range(70)]
+    sizes, settle = [], B.settle
+
+    def seen(df, label="part"):
+        table = settle(df, label)
+        if label in ("front", "visited"):
+            sizes.append(table.count())
+        return table
+
+    monkeypatch.setattr(B, "settle", seen)
+    answers, run = B.external_bfs(g, spark.createDataFrame(asked, "qid bigint, s bigint, t bigint, delta bigint"))
+    admits = lambda i, d: d == 3 or i % 7 != 0
+    want = {q: s == t or s < t and all(admits(i, d) for i in range(s, t)) for q, s, t, d in asked}
+    assert {r["qid"]: r["reachable"] for r in answers.collect()} == want
+    assert max(sizes) <= 2 * 31
