@@ -1,6 +1,7 @@
 """Golden worked example, counter-examples, random graphs against the closure, invariants."""
 
 import itertools
+import os
 import random
 import time
 
@@ -351,3 +352,22 @@ def test_disk_search_keeps_a_row_for_many_queries(spark, monkeypatch):
     want = {q: s == t or s < t and all(admits(i, d) for i in range(s, t)) for q, s, t, d in asked}
     assert {r["qid"]: r["reachable"] for r in answers.collect()} == want
     assert max(sizes) <= 2 * 31
+
+
+def test_disk_search_reads_few_tables_at_a_level(spark, monkeypatch):
+    """A chain of 14 levels, also where all that a level visits is put to the rest at once: answers, rounds, visited pairs, and
+    no level reads a table for each of those before it."""
+    g = build(spark, [(i, i + 1, "ab"[i % 7 == 0]) for i in range(14)])
+    asked = spark.createDataFrame([(0, 0, 14, 3), (1, 1, 6, 1), (2, 1, 9, 1), (3, 25, 3, 3), (4, 4, 4, 3)], "qid bigint, s bigint, t bigint, delta bigint")
+    read, settle = [], B.settle
+
+    def seen(df, label="part"):
+        read.append(len({os.path.dirname(x) for x in df.inputFiles()}))
+        return settle(df, label)
+
+    monkeypatch.setattr(B, "settle", seen)
+    for rows in (50_000, 3):
+        monkeypatch.setattr(B, "RECENT_ROWS", rows, raising=False)
+        answers, run = B.external_bfs(g, asked)
+        assert {r["qid"]: r["reachable"] for r in answers.collect()} == {0: True, 1: True, 2: False, 3: False, 4: True}
+        assert (run.rounds, run.visited) == (14, 15 + 6 + 7 + 1 + 11) and max(read) <= 4
