@@ -19,6 +19,7 @@ from labelreach.plans import cost, hierarchy, sweep
 from labelreach.plans import workloads as W
 from labelreach.plans.search import OutOfBudget
 from labelreach.sources import views as V
+from labelreach.storage import scratch_dir
 
 
 def build(spark, rows, extra=()):
@@ -371,3 +372,15 @@ def test_disk_search_reads_few_tables_at_a_level(spark, monkeypatch):
         answers, run = B.external_bfs(g, asked)
         assert {r["qid"]: r["reachable"] for r in answers.collect()} == {0: True, 1: True, 2: False, 3: False, 4: True}
         assert (run.rounds, run.visited) == (14, 15 + 6 + 7 + 1 + 11) and max(read) <= 4
+
+
+def test_set_by_rounds_is_the_scan_and_leaves_no_old_pairs(spark):
+    r = random.Random(4)
+    g = build(spark, sorted({(r.randrange(60), r.randrange(60), "a") for _ in range(160)}))
+    assert sorted(map(tuple, I.oriented(g, "hash").collect())) == sorted(map(tuple, I.orient(g, I.visit_rank(g, "hash")).collect()))
+    tables = f"{scratch_dir(spark)}/tables".removeprefix("file:")
+    before = set(os.listdir(tables))
+    rounds = sorted(x["v"] for x in I.greedy_mis(g, "hash", mode="rounds").collect())
+    made = [x.split("-")[0] for x in set(os.listdir(tables)) - before]
+    assert rounds == sorted(x["v"] for x in I.greedy_mis(g, "hash", mode="forward").collect())
+    assert made.count("decided") >= 2 and made.count("pairs") == 1 and "neighbours" not in made
